@@ -9,7 +9,7 @@ at the exact word.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from orbits.storage import store
@@ -43,7 +43,8 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: fl
         .withColumn("stopped", F.coalesce(F.sum("most").over(by_fill.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0.0)))
         .withColumn("level", (F.col("whole") - F.col("stopped")) / F.sum("weight").over(lasting))
     )
-    level = F.min(F.when(F.col("level") <= F.col("fill"), F.col("level"))).over(everything)
+    # past the first source that the level does not fill, levels only fall
+    level = F.max(F.when(F.col("level") <= F.col("fill"), F.col("level"))).over(everything)
     target = F.least("most", F.coalesce(level, F.col("fill")) * F.col("weight"))
     return (
         sized.withColumn("target", target)
@@ -52,6 +53,11 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: fl
     )
 
 
+def random_key() -> Column:
+    text = F.coalesce(F.col("text"), F.lit(""))
+    return F.md5(F.encode(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(" "), F.md5(F.encode(text, "utf-8"))), "utf-8"))
+
+
 def sized(docs: DataFrame) -> DataFrame:
     """doc_id, source, words and hash-random key of every document."""
     text = F.coalesce(F.col("text"), F.lit(""))
@@ -60,7 +66,7 @@ def sized(docs: DataFrame) -> DataFrame:
         F.col("source").isNull().alias("source_null"),
         F.coalesce("source", F.lit("")).alias("source"),
         F.size(F.regexp_extract_all(text, F.lit(WORD), F.lit(0))).cast("long").alias("size"),
-        F.md5(F.encode(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(" "), F.md5(F.encode(text, "utf-8"))), "utf-8")).alias("key"),
+        random_key().alias("key"),
     )
 
 
@@ -95,6 +101,28 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: float =
     )
 
 
+def mixed_documents(docs: DataFrame, **options) -> DataFrame:
+    """The mix itself: the documents with their own columns, a row for every time a document is taken whole and one,
+    cut after the last word of the budget, where a source's last pass ends inside it.
+
+    Rows that agree in id, text and source count as one document taken as often as all of them together."""
+    taken = mix(docs, **options)
+    part = F.col("taken") - F.col("passes") * F.col("size")
+    full = F.col("passes") + F.when((part == F.col("size")) & (part > 0), 1).otherwise(0)
+    plan = taken.groupBy("mix_key", "source").agg(
+        F.sum(full).alias("full"), F.collect_list(F.when((part > 0) & (part < F.col("size")), part)).alias("cuts")  # a source has one cut at most
+    )
+    plan = plan.select(F.col("mix_key").alias("__key"), F.col("source").alias("__source"), "full", "cuts").where("full > 0 or size(cuts) > 0")
+    copies = F.concat(F.when(F.col("full") > 0, F.transform(F.sequence(F.lit(1), F.greatest("full", F.lit(1))), lambda _: F.lit(None).cast("long"))).otherwise(F.array().cast("array<bigint>")), F.col("cuts"))
+    keyed = docs.withColumn("__mix", random_key()).dropDuplicates(["__mix", "source"])
+    rows = keyed.join(plan, (keyed["__mix"] == plan["__key"]) & keyed["source"].eqNullSafe(plan["__source"])).withColumn("__cut", F.explode(copies))
+    head = F.expr(r"regexp_extract(text, concat('^[ \t-\r]*+(?:[^ \t-\r]++[ \t-\r]*+){', __cut, '}+'), 0)")
+    rows = rows.withColumn("text", F.when(F.col("__cut").isNull(), F.col("text")).otherwise(F.rtrim(head)))
+    if "n_chars" in docs.columns:
+        rows = rows.withColumn("n_chars", F.when(F.col("__cut").isNull(), F.col("n_chars")).otherwise(F.char_length("text").cast(docs.schema["n_chars"].dataType)))
+    return rows.select(*docs.columns)
+
+
 #: DuckDB's form of mix() with its defaults.
 SQL = """
 WITH d AS (
@@ -115,7 +143,7 @@ WITH d AS (
             / sum(weight) OVER (ORDER BY fill, source IS NULL, source ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS level
   FROM f
 ), t AS (
-  SELECT source, source_size, least(most, coalesce(min(level) FILTER (WHERE level <= fill) OVER (), fill) * weight) AS target
+  SELECT source, source_size, least(most, coalesce(max(level) FILTER (WHERE level <= fill) OVER (), fill) * weight) AS target
   FROM l
 ), b AS (
   SELECT *, round(target)::BIGINT AS budget,

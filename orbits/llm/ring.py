@@ -66,7 +66,7 @@ def overflow(loads: dict[int, int], bounds: list[int], virtual: int = VIRTUAL_NO
     return out
 
 
-def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VIRTUAL_NODES, cells: int = CELLS) -> DataFrame:
+def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VIRTUAL_NODES, cells: int = CELLS, carry: bool = False) -> DataFrame:
     """One row per document: doc_id, size, text_crc32, law, shard, slot, grown_shard.
 
     law ``rows``: each shard's bound is its even share of the rows, so counts are at most one apart.
@@ -75,22 +75,23 @@ def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VI
 
     A null text has no bytes and the checksum of the empty text; a null id is a value like any other. Rows that agree
     in id and text share a cell and take consecutive places. Extra columns are ignored. An empty table gives no rows.
+
+    carry: the documents' own columns come along, in front; none of them may be named like those above but doc_id.
     """
     if law not in LAWS or shards < 1:
         raise ValueError(f"law must be one of {LAWS} and shards at least 1")
     spark = docs.sparkSession
     text = F.coalesce(F.col("text"), F.lit(""))
     ring = F.xxhash64(F.col("doc_id"), digest(F.col("text")))
-    rows = store(
-        docs.select(
-            "doc_id",
-            (F.octet_length(text).cast("long") + 1).alias("size"),
-            F.crc32(F.encode(text, "utf-8")).alias("text_crc32"),
-            ring.alias("pos"),
-            F.pmod(ring, F.lit(cells)).cast("int").alias("cell"),
-        ),
-        "ring",
+    own = docs.columns if carry else ["doc_id"]
+    rows = docs.select(
+        *own,
+        (F.octet_length(text).cast("long") + 1).alias("size"),
+        F.crc32(F.encode(text, "utf-8")).alias("text_crc32"),
+        ring.alias("pos"),
+        F.pmod(ring, F.lit(cells)).cast("int").alias("cell"),
     )
+    rows = rows if carry else store(rows, "ring")  # short rows are kept, whole documents are read again
     order = [F.col(c).asc_nulls_first() for c in ("pos", "doc_id", "text_crc32", "size")]
     if law == "key":
         grown, ring_now, ring_next = owners(shards + 1, virtual, cells), nodes(shards, virtual, cells), nodes(shards + 1, virtual, cells)
@@ -124,5 +125,5 @@ def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VI
         at[s] = at.get(s, 0) + n
     offsets = spark.createDataFrame(starts, "shard int, cell int, start long")
     return placed.join(F.broadcast(offsets), ["shard", "cell"]).select(
-        "doc_id", "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("start") + F.col("nth") - 1).alias("slot"), "grown_shard"
+        *own, "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("start") + F.col("nth") - 1).alias("slot"), "grown_shard"
     )
