@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orbits.functions.columns import power_of_two
+from orbits.functions.columns import power_of_two, shift_right
 from orbits.plans import prefix
 from orbits.storage import store
 
@@ -28,7 +28,7 @@ class BitVector:
         points = self.words.select("one", "w", F.struct("w", "bits", "ones_before").alias("m"))
         found = prefix.last_before(asked, points, ["one"], "w", "m", self.n // 64 + 1, "m")
         width = F.pmod("pos", F.lit(64)).cast("int")
-        mask = power_of_two(width) - 1
+        mask = F.when(width == 0, F.lit(0).cast("long")).otherwise(shift_right(F.lit(-1).cast("long"), 64 - width))
         inside = F.when(F.col("m.w") == F.col("w"), F.bit_count(F.col("m.bits").bitwiseAND(mask))).otherwise(F.bit_count("m.bits"))
         ones = F.coalesce(F.col("m.ones_before") + inside, F.lit(0)).cast("long")
         return found.select("qid", (ones if bit else F.col("pos") - ones).alias("cnt"))

@@ -146,7 +146,7 @@ def label_entropy(fn: DataFrame) -> DataFrame:
 def added_nodes(coords: DataFrame) -> DataFrame:
     """One row (n, leaves, copies, unrolled): nodes that the cut tree and the unrolled tree add; unrolled is at most
     2 n + 1."""
-    one = coords.agg(F.count(F.lit(1)).alias("n"), F.count_if("depth = 0").alias("leaves"), F.count_if("on_cycle and pos < c - 1").alias("copies"))
+    one = coords.agg(F.count(F.lit(1)).alias("n"), F.count_if(F.expr("depth = 0")).alias("leaves"), F.count_if(F.expr("on_cycle and pos < c - 1")).alias("copies"))
     return one.withColumn("unrolled", F.col("n") + F.col("copies") + 1)
 
 

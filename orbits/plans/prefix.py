@@ -70,4 +70,4 @@ def last_before(probes: DataFrame, points: DataFrame, by: list[str], at: str, ta
     both = v.unionByName(u).withColumn("__f", found).where(~F.col("__is"))
     on = [both[c] == carried[f"__{c}"] for c in by] + [both["__blk"] == carried["__b"]]
     both = both.join(carried, on, "left")
-    return both.select("__row.*", F.coalesce("__f.__take", "__carry").alias(out))
+    return both.select("__row.*", F.when(F.col("__f").isNotNull(), F.col("__f.__take")).otherwise(F.col("__carry")).alias(out))

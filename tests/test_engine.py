@@ -13,10 +13,19 @@ from orbits.functions import costs
 from orbits.operators import baselines, layout, perm, tree
 from orbits.operators.extraction import clusters, extract
 from orbits.operators.summaries import Count, Elements, Majority, Max, Min, Report, Select, Size, TopR
+from orbits.plans import prefix
 from orbits.plans.api import FunctionIndex
 from orbits.sources.workloads import WORKED_7, WORKED_24
 
 
+@pytest.fixture(scope="module", autouse=True)
+def short_blocks():
+    """Blocks of a few positions, so that small inputs cross them."""
+    held, prefix.LEAST_BLOCK = prefix.LEAST_BLOCK, 8
+    yield
+    prefix.LEAST_BLOCK = held
+
+
 def forward(f, i, k1, k2):
     out, x = [], i
     for k in range(k2 + 1):
