@@ -99,7 +99,9 @@ def power_then_aggregate(coords: DataFrame, queries: DataFrame, summary) -> Data
 
 def all_answers(levels: list[DataFrame], kmax: int) -> DataFrame:
     """(i, k, elem, least): every positive path from each element, k = 0..kmax, with its least label: as many rows as
-    elements times steps. levels: the doubling table."""
+    elements times steps. levels: the doubling table, of at least as many levels as kmax has bits."""
+    if kmax >= 1 << len(levels):
+        raise ValueError("the doubling table is too short for kmax")
     first = levels[0].select("i", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(kmax).cast("long"))).alias("k"))
     at = positive.power_steps(levels, first.select("i", F.col("i").alias("at"), "k")).select("i", "k", F.col("at").alias("elem"))
     label = levels[0].select(F.col("i").alias("elem"), F.col("least.label").alias("label"))

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from orbits import domain, oracles
 from orbits.functions import costs
 from orbits.functions.bits import BitVector
-from orbits.operators import arrays, baselines, layout, negative, perm, positive, tree
+from orbits.operators import arrays, baselines, cycles, layout, negative, perm, positive, tree
 from orbits.operators.extraction import extract, pre_count, pre_rank, pre_select
 from orbits.operators.grids import GridIndex
 from orbits.operators.summaries import Count, Elements, Majority, Max, Min, Report, Select, Size, TopR, summarise
@@ -263,7 +263,7 @@ _SHORT_NEG = "SELECT i AS qid, i, 1 + i % 3 AS k1, 1 + i % 3 + i % 9 AS k2 FROM
 add("base_iterate_pos", lambda s, d: (x := index(s, d, "part_hop")).positive(batch(x, _SHORT, 50), Min(), "iterate"), oracles.path("part_hop", "positive", "min", _SHORT))
 add("base_iterate_neg", lambda s, d: (x := index(s, d, "part_hop")).negative(batch(x, _SHORT_NEG, 50), Min(), "iterate"), oracles.path("part_hop", "negative", "min", _SHORT_NEG))
 add("base_power_then_aggregate", lambda s, d: baselines.power_then_aggregate((x := index(s, d, "part_hop")).coords, batch(x, wl.POSITIVE, 50), Min()), oracles.path("part_hop", "positive", "min", wl.POSITIVE))
-add("base_all_answers", lambda s, d: baselines.all_answers(index(s, d, "sim_states").jumps, 12), f"WITH RECURSIVE fn AS ({WORKLOADS['sim_states'].duck()}), w(i, x, k) AS (SELECT i, i, CAST(0 AS BIGINT) FROM fn UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.x WHERE k < 12) SELECT w.i, k, x AS elem, min(label) OVER (PARTITION BY w.i ORDER BY k) AS least FROM w JOIN fn ON fn.i = x")
+add("base_all_answers", lambda s, d: baselines.all_answers(cycles.jumps(index(s, d, "sim_states").coords, 4), 12), f"WITH RECURSIVE fn AS ({WORKLOADS['sim_states'].duck()}), w(i, x, k) AS (SELECT i, i, CAST(0 AS BIGINT) FROM fn UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.x WHERE k < 12) SELECT w.i, k, x AS elem, min(label) OVER (PARTITION BY w.i ORDER BY k) AS least FROM w JOIN fn ON fn.i = x")
 add("label_entropy", lambda s, d: costs.label_entropy(WORKLOADS["part_hop"].frame(s, d)), f"WITH c AS (SELECT label, count(*) AS k FROM ({WORKLOADS['part_hop'].duck()}) x GROUP BY label), t AS (SELECT sum(k)::BIGINT AS n, count(*) AS labels, sum(k * log2(k)) AS s FROM c) SELECT n, labels, round(log2(n) - s / n, 6) AS entropy FROM t")
 add("space_bits_table", lambda s, d: costs.bounds_table(s, (x := index(s, d, "part_hop")).n, x.sigma, costs.label_entropy(x.coords).first()["entropy"]))
 add("inverse_ackermann_table", lambda s, d: s.createDataFrame([(n, m, costs.inverse_ackermann(m, n)) for n in (2, 16, 1024, 10**6, 10**12) for m in (n, 4 * n)], "n long, m long, alpha int"))
