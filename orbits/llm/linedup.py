@@ -10,7 +10,6 @@ fingerprint.
 
 from __future__ import annotations
 
-import hashlib
 import sys
 from collections.abc import Iterator
 
@@ -27,9 +26,10 @@ from orbits.storage import store
 cloudpickle.register_pickle_by_value(sys.modules[__name__])
 
 LEAST_CHARS = 10
-#: Lines that one shard is meant to hold, and in how many parts a shard's probes are dealt at most.
-SHARD_LINES = 200_000
-PROBE_ROWS = 20_000
+#: Lines that one shard is meant to hold, probes that it is meant to answer, and the most shards.
+SHARD_LINES = 100_000
+PROBE_ROWS = 100_000
+MAX_SHARDS = 1 << 16
 _GAMMA = 2.0
 _BLANK = " \t\n\x0b\x0c\r"
 _UP = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -176,14 +176,18 @@ def dropped_lines(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
     keys = store(keys, "lines")
     seen = keys.groupBy("hi", "lo").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"), F.count(F.lit(1)).alias("docs"))
     shared = store(seen.where("first < last").select("hi", "lo", "docs", "first"), "shared")
-    shards = shared.count() // SHARD_LINES + 1
-    in_shard = F.pmod(F.col("hi"), F.lit(shards)).cast("int")
+    n = keys.count()
+    shards = min(MAX_SHARDS, max(shared.count() // SHARD_LINES, n // PROBE_ROWS) + 1)
+    in_shard = F.pmod(F.col("hi"), F.lit(shards)).cast("int").alias("shard")
     arrays = shared.withColumn("shard", in_shard).groupBy("shard").applyInPandas(_index, "shard int, arrays array<binary>")
-    parts = min(1 << 14, keys.count() // (shards * PROBE_ROWS) + 1)
-    part = F.pmod(F.xxhash64("doc_id", "text_key"), F.lit(parts)).cast("int")
-    probes = keys.select("*", in_shard.alias("shard"), part.alias("part"), F.lit(None).cast("array<binary>").alias("arrays"))
-    copies = arrays.select(*[F.lit(0).cast("long").alias(c) for c in ("doc_id", "text_key", "hi", "lo")], "shard", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part"), "arrays")
-    width = max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(shards * parts, 1 << 15))
+    # a shard with a line of very many documents is answered in several parts, each with its own copy of the arrays
+    fair = max(PROBE_ROWS, 2 * n // shards)
+    loads = keys.groupBy(in_shard).count().select("shard", (F.floor(F.col("count") / fair) + 1).cast("int").alias("parts"))
+    loads = F.broadcast(loads)  # one row a shard
+    part = F.pmod(F.xxhash64("doc_id", "text_key"), F.col("parts")).cast("int").alias("part")
+    probes = keys.withColumn("shard", in_shard).join(loads, "shard").select(*keys.columns, "shard", part, F.lit(None).cast("array<binary>").alias("arrays"))
+    copies = arrays.join(loads, "shard").select(*[F.lit(0).cast("long").alias(c) for c in keys.columns], "shard", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), "arrays")
+    width = max(int(spark.conf.get("spark.sql.shuffle.partitions")), min(shards, 1 << 15))
     dealt = probes.unionByName(copies).repartition(width, "shard", "part").sortWithinPartitions("shard", "part", F.col("arrays").isNull())
     return dealt.select("doc_id", "text_key", "hi", "lo", "shard", "arrays").mapInPandas(_probe, "doc_id long, text_key long, hi long, lo long")
 
@@ -201,20 +205,20 @@ def dedup_lines(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
     both = rows.join(lost, (rows["doc_id"] == lost["lost_id"]) & (rows["text_key"] == lost["lost_key"]), "left")
     both = both.select("doc_id", "text", F.transform("lost", lambda x: x["hi"]).alias("hi"), F.transform("lost", lambda x: x["lo"]).alias("lo"))
 
-    def cut(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            out = []
-            for text, hi, lo in zip(batch["text"], batch["hi"], batch["lo"], strict=True):
-                if hi is None or isinstance(hi, float):
-                    out.append(((text or "").count("\n") + 1, 0, text or ""))
-                    continue
-                gone = set(zip(map(int, hi), map(int, lo), strict=True))
-                lines, h = line_hashes(text, least)
-                kept = [x for x, k in zip(lines, h.tolist(), strict=True) if tuple(k) not in gone]
-                out.append((len(lines), len(lines) - len(kept), "\n".join(kept)))
-            yield pd.DataFrame({"doc_id": batch["doc_id"], "n_lines": [x[0] for x in out], "n_dropped": [x[1] for x in out], "text": [x[2] for x in out]})
+    def cut(texts: pd.Series, highs: pd.Series, lows: pd.Series) -> pd.DataFrame:
+        out = []
+        for text, hi, lo in zip(texts, highs, lows, strict=True):
+            if hi is None or isinstance(hi, float):
+                out.append(((text or "").count("\n") + 1, 0, text or ""))
+                continue
+            gone = set(zip(map(int, hi), map(int, lo), strict=True))
+            lines, h = line_hashes(text, least)
+            kept = [x for x, k in zip(lines, h.tolist(), strict=True) if tuple(k) not in gone]
+            out.append((len(lines), len(lines) - len(kept), "\n".join(kept)))
+        return pd.DataFrame(out, columns=["n_lines", "n_dropped", "text"])
 
-    return both.mapInPandas(cut, "doc_id long, n_lines long, n_dropped long, text string")
+    left = F.pandas_udf(cut, "n_lines long, n_dropped long, text string")
+    return both.select("doc_id", left("text", "hi", "lo").alias("x")).select("doc_id", "x.n_lines", "x.n_dropped", "x.text")
 
 
 def summary(docs: DataFrame) -> DataFrame:
@@ -222,10 +226,6 @@ def summary(docs: DataFrame) -> DataFrame:
     return dedup_lines(docs).select("doc_id", "n_lines", "n_dropped", F.sha2("text", 256).alias("kept_sha256"))
 
 
-def text_digest(text: str) -> str:
-    return hashlib.sha256(text.encode("utf-8", "surrogatepass")).hexdigest()
-
-
 #: DuckDB's form of summary().
 SQL = """
 WITH d AS (
