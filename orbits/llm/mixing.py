@@ -18,8 +18,8 @@ WEIGHTS = (3, 1, 2)
 SHARE = 1.5
 REPEATS = 2.0
 #: Documents that one range of keys is meant to hold.
-RANGE_ROWS = 2_000
-MAX_BITS = 16
+RANGE_ROWS = 256
+MAX_BITS = 20
 
 WORD = r"[^\x20\x09-\x0D]+"
 
