@@ -38,7 +38,7 @@ def walk_back(fn: DataFrame, queries: DataFrame) -> DataFrame:
         k += 1
         now = held.df.where(F.col("k2") >= k).join(back, "elem").select("qid", F.col("from").alias("elem"), "k1", "k2").distinct()
         new = Stored(now, "back")
-        if new.df.limit(1).count() == 0:
+        if new.df.isEmpty():
             break
         got = new.df.where(F.col("k1") <= k).select("qid", "elem")
         met = got if met is None else met.unionByName(got)

@@ -46,7 +46,7 @@ def decompose(fn: DataFrame) -> DataFrame:
         held.drop()
         held = new
         after = held.df.select(F.col("i").alias("f"), F.col("m").alias("mf"))
-        if held.df.join(after, "f").where("m <> mf").limit(1).count() == 0:
+        if held.df.join(after, "f").where("m <> mf").isEmpty():
             break
     sizes = held.df.groupBy(F.col("m").alias("comp")).agg(F.count(F.lit(1)).alias("c"))
     return held.df.select("i", F.col("m").alias("comp"), "d").join(sizes, "comp").select("i", "comp", "c", F.pmod(F.col("c") - F.col("d"), F.col("c")).alias("pos"))
@@ -64,7 +64,7 @@ def tails(fn: DataFrame, on_cycle: DataFrame) -> DataFrame:
     held = Stored(row, "tails")
     for _ in range(MAX_ROUNDS):
         going = held.df.where("not done")
-        if going.limit(1).count() == 0:
+        if going.isEmpty():
             break
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("d").alias("d2"), F.col("done").alias("done2"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), (F.col("d") + F.col("d2")).alias("d"), F.col("done2").alias("done"))

@@ -91,6 +91,17 @@ class Extraction:
         found = self.nearest(parts.where("lev is not null")).groupBy("qid").agg(F.max(F.when(F.col("node").isNotNull(), F.struct(F.col("node.depth").alias("depth"), F.col("node.i").alias("i")))).alias("b"))
         return probes.select("qid").join(found, "qid", "left").select("qid", F.col("b.i").alias("anc"), F.col("b.depth").alias("anc_depth"))
 
+    def count_up(self, paths: DataFrame) -> DataFrame:
+        """paths: qid, bottom, top, l1, l2, top an ancestor-or-self of bottom. (qid, cnt): elements between, both
+        included, with a label in l1..l2: per range-tree node, the depth of the group at bottom less that above top."""
+        above = self.coords.select(F.col("i").alias("top"), F.when(F.col("depth") > 0, F.col("f")).alias("above"))
+        nodes = dyadic(F.greatest("l1", F.lit(0)), F.least("l2", F.lit((1 << self.bits) - 1)), self.bits)
+        ends = F.array(F.struct(F.col("bottom").alias("i"), F.lit(1).alias("sign")), F.struct(F.col("above").alias("i"), F.lit(-1).alias("sign")))
+        parts = paths.join(above, "top").withColumn("d", F.explode(nodes)).withColumn("e", F.explode(ends)).where("e.i is not null")
+        found = self.nearest(parts.select("qid", "e.i", "e.sign", "d.lev", "d.grp"))
+        sums = found.groupBy("qid").agg(F.sum(F.col("sign") * F.coalesce("node.gdepth", F.lit(0))).alias("cnt"))
+        return paths.select("qid").distinct().join(sums, "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).cast("long").alias("cnt"))
+
     def frontier(self, probes: DataFrame) -> DataFrame:
         """(qid, calls): lookups a query needs."""
         return probes.select("qid", F.size(dyadic(F.col("l1"), F.col("l2"), self.bits)).alias("calls"))

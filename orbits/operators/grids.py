@@ -8,7 +8,7 @@ once.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orbits.operators import arrays
@@ -63,20 +63,19 @@ class GridIndex:
         return summarise(self.index, queries, store(self.grid.ranges(boxes), "ranges"), summary)
 
 
-def dominance_sum(points: DataFrame, probes: DataFrame, n: int, weight: Column | None = None) -> DataFrame:
-    """points: x, y (1..n). probes: qid, x, y. (qid, total): the weight of points with both coordinates at most the
-    probe's. Whole blocks of x come from sums over blocks, the block at hand from its own points."""
-    width = prefix.block_width(n)
+def dominance_sum(points: DataFrame, probes: DataFrame, weight: Column | None = None) -> DataFrame:
+    """points: x, y (from 0). probes: qid, x, y. (qid, total): the weight of points with both coordinates at most the
+    probe's: a rectangle of the points in order of x, whose stretches are differences of prefix sums."""
     w = (weight if weight is not None else F.lit(1)).cast("long")
-    p = points.select("x", "y", w.alias("w")).withColumn("bx", F.floor(F.col("x") / width).cast("long")).withColumn("by", F.floor(F.col("y") / width).cast("long"))
-    q = probes.select("qid", F.col("x").alias("qx"), F.col("y").alias("qy")).withColumn("bx", F.floor(F.col("qx") / width).cast("long")).withColumn("by", F.floor(F.col("qy") / width).cast("long"))
-    edge = q.join(p.drop("by"), "bx").where("x <= qx and y <= qy").select("qid", "w")  # the probe's own block of x
-    row = q.withColumnRenamed("bx", "qbx").join(p.drop("x"), "by").where("bx < qbx and y <= qy").select("qid", "w")  # its own block of y, to the left
-    tiles = p.groupBy("bx", "by").agg(F.sum("w").alias("w"))
-    blocks = q.select("qid", "bx", "by").join(tiles.select(F.col("bx").alias("tx"), F.col("by").alias("ty"), "w"), (F.col("tx") < F.col("bx")) & (F.col("ty") < F.col("by"))).select("qid", "w")
-    parts = edge.unionByName(row).unionByName(blocks).groupBy("qid").agg(F.sum("w").alias("total"))
+    rows = prefix.ranked(points.select("x", "y", w.alias("label")), ["x", "y", "label"], "pos").withColumn("i", F.col("pos"))
+    n, most = rows.agg(F.count(F.lit(1)), F.max("y")).first()
+    grid = Grid(rows.withColumn("value", F.col("y")), max(1, most or 0))
+    ends = rows.groupBy("x").agg(F.max("pos").alias("p2")).withColumn("one", F.lit(1))
+    asked = prefix.last_before(probes.withColumn("one", F.lit(1)), ends, ["one"], "x", "p2", n, "p2")
+    boxes = asked.where("p2 is not null").select("qid", F.lit(1).cast("long").alias("p1"), "p2", F.lit(0).cast("long").alias("v1"), F.col("y").alias("v2"))
+    sums = store(prefix.before(grid.payload, [], "pos", F.col("label"), grid.end, "before"), "sums")
+    spans = store(grid.ranges(boxes), "spans")
+    low = spans.join(sums.select(F.col("pos").alias("lo"), F.col("before").alias("a")), "lo")
+    both = low.join(sums.select(F.col("pos").alias("hi"), (F.col("before") + F.col("label")).alias("b")), "hi")
+    parts = both.groupBy("qid").agg(F.sum(F.col("b") - F.col("a")).alias("total"))
     return probes.select("qid").join(parts, "qid", "left").select("qid", F.coalesce("total", F.lit(0)).cast("long").alias("total"))
-
-
-def first_k(rows: DataFrame, by: str, order: list, k: Column) -> DataFrame:
-    return rows.withColumn("__nth", F.row_number().over(Window.partitionBy(by).orderBy(*order))).where(F.col("__nth") <= k).drop("__nth")

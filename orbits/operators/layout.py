@@ -18,9 +18,50 @@ from orbits.storage import Stored, store
 COORDS = "i f label comp c on_cycle pos tail entry depth size pre pre_end height lvl_pos phase".split()
 
 
+#: From so many elements on, elements that nothing leads to are peeled off before the doubling rounds; in how many
+#: rounds at most, and while a round takes at least this share.
+PEEL_ROWS = 5_000_000
+PEEL_ROUNDS = 12
+PEEL_SHARE = 0.05
+
+
+def peel(fn: DataFrame, rounds: int, share: float = PEEL_SHARE) -> DataFrame:
+    """(i, f, label, lay, size): lay is the round in which an element had nothing left that leads to it, 0 for what
+    stays. size counts an element and all that was peeled below it: for peeled ones that is all there is.
+
+    A random function loses over a third of its elements in the first round and all but a tenth in twenty, which the
+    doubling rounds then needn't carry; the peeled ones get theirs from their successors, layer by layer."""
+    core = Stored(fn.select("i", "f", "label", F.lit(1).cast("long").alias("size")), "core")
+    out, n = None, core.df.count()
+    for lay in range(1, rounds + 1):
+        fed = core.df.select(F.col("f").alias("i")).distinct()
+        leaves = store(core.df.join(fed, "i", "left_anti").withColumn("lay", F.lit(lay)), "layer")
+        k = leaves.count()
+        if k < share * n:
+            break
+        more = leaves.groupBy(F.col("f").alias("i")).agg(F.sum("size").alias("more"))
+        rest = core.df.join(fed, "i", "left_semi").join(more, "i", "left")
+        new = Stored(rest.select("i", "f", "label", (F.col("size") + F.coalesce("more", F.lit(0))).alias("size")), "core")
+        core.drop()
+        core, n = new, n - k
+        out = leaves if out is None else out.unionByName(leaves)
+    held = core.df.withColumn("lay", F.lit(0)).select("i", "f", "label", "size", "lay")
+    return held if out is None else held.unionByName(out)
+
+
+def hang(known: DataFrame, rows: DataFrame, layers: list[int], values: dict) -> DataFrame:
+    """Adds peeled layers, the last first, to a table (i, values): each element's values follow from those of its
+    successor, whose columns are named up_<value>."""
+    for lay in sorted(layers, reverse=True):
+        up = known.select(F.col("i").alias("f"), *[F.col(v).alias(f"up_{v}") for v in values])
+        known = store(known.unionByName(rows.where(F.col("lay") == lay).join(up, "f").select("i", *[e.alias(v) for v, e in values.items()])), "hung")
+    return known
+
+
 def _sizes(tree: DataFrame, n: int) -> DataFrame:
-    """(i, size): nodes below and at each node. A round adds up what lies 2^j steps below."""
-    held = Stored(tree.select("i", F.col("parent").alias("g"), F.lit(1).cast("long").alias("size")), "sizes")
+    """(i, size): nodes below and at each node, where a node counts for as many as its ``size`` says. A round adds up
+    what lies 2^j steps below."""
+    held = Stored(tree.select("i", F.col("parent").alias("g"), "size"), "sizes")
     for _ in range(max(1, n).bit_length() + 1):
         below = held.df.where("g is not null").groupBy(F.col("g").alias("i")).agg(F.sum("size").alias("more"))
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"))
@@ -28,7 +69,7 @@ def _sizes(tree: DataFrame, n: int) -> DataFrame:
         new = Stored(rows.select("i", F.col("h").alias("g"), (F.col("size") + F.coalesce("more", F.lit(0))).alias("size")), "sizes")
         held.drop()
         held = new
-        if held.df.where("g is not null").limit(1).count() == 0:
+        if held.df.where("g is not null").isEmpty():
             break
     return held.df.select("i", "size")
 
@@ -38,7 +79,7 @@ def _path_sums(tree: DataFrame, value: str, n: int) -> DataFrame:
     held = Stored(tree.select("i", F.col("parent").alias("g"), F.col(value).cast("long").alias("total")), "sums")
     for _ in range(max(1, n).bit_length() + 1):
         going = held.df.where("g is not null")
-        if going.limit(1).count() == 0:
+        if going.isEmpty():
             break
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("total").alias("more"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), (F.col("total") + F.col("more")).alias("total"))
@@ -48,28 +89,35 @@ def _path_sums(tree: DataFrame, value: str, n: int) -> DataFrame:
     return held.df.select("i", "total")
 
 
-def coordinates(fn: DataFrame) -> DataFrame:
+def coordinates(fn: DataFrame, peel_rounds: int | None = None) -> DataFrame:
     """The function's rows with the columns of COORDS: component, cycle, tail, depth, preorder interval, height of the
-    component in levels, and rank in the level array (comp, depth modulo c, depth, pre)."""
+    component in levels, and rank in the level array (comp, depth modulo c, depth, pre). peel_rounds: None leaves it to
+    the size."""
     fn = store(fn.select("i", "f", "label"), "fn")
     n = fn.count()
-    ring = store(cycles.decompose(fn), "ring")
-    reach = cycles.tails(fn, ring)
+    rounds = peel_rounds if peel_rounds is not None else PEEL_ROUNDS if n >= PEEL_ROWS else 0
+    fn = store(peel(fn, rounds), "peeled") if rounds else fn.select("*", F.lit(1).cast("long").alias("size"), F.lit(0).alias("lay"))
+    layers = [r[0] for r in fn.where("lay > 0").select("lay").distinct().collect()] if rounds else []
+    core = fn.where("lay = 0")
+    ring = store(cycles.decompose(core), "ring")
+    reach = hang(cycles.tails(core, ring), fn, layers, {"entry": F.col("up_entry"), "tail": F.col("up_tail") + 1})
     at = ring.select(F.col("i").alias("entry"), "comp", "c", F.col("pos").alias("entry_pos"))
     rows = fn.join(reach, "i").join(at, "entry")
     rows = rows.select(
-        "i", "f", "label", "comp", "c", (F.col("tail") == 0).alias("on_cycle"), F.when(F.col("tail") == 0, F.col("entry_pos")).alias("pos"), "tail", "entry",
+        "i", "f", "label", "lay", "size", "comp", "c", (F.col("tail") == 0).alias("on_cycle"), F.when(F.col("tail") == 0, F.col("entry_pos")).alias("pos"), "tail", "entry",
         (F.col("tail") + F.col("c") - 1 - F.col("entry_pos")).alias("depth"), F.pmod(F.col("entry_pos") - F.col("tail"), F.col("c")).alias("phase"),
     )
     rows = store(rows.withColumn("parent", F.when(F.col("depth") > 0, F.col("f"))), "base")
-    rows = store(rows.join(_sizes(rows, n), "i"), "sized")
+    whole = _sizes(rows.where("lay = 0"), n)
+    whole = whole.unionByName(rows.where("lay > 0").select("i", "size")) if layers else whole
+    rows = store(rows.drop("size").join(whole, "i"), "sized")
     # a node's offset from its parent: one, and the sizes of the siblings before it; the cycle child comes first
     sibling = F.when(F.col("on_cycle"), 0).otherwise(F.col("i"))
     kids = prefix.before(rows.where("parent is not null").withColumn("nth", sibling), ["parent"], "nth", F.col("size"), n, "earlier")
     trees = rows.where("parent is null").withColumn("nth", F.col("comp"))
     trees = prefix.before(trees.withColumn("one", F.lit(1)), ["one"], "nth", F.col("size"), n, "earlier").drop("one")
     offsets = store(kids.unionByName(trees).withColumn("offset", F.col("earlier") + 1).drop("nth", "earlier"), "offsets")
-    pre = _path_sums(offsets, "offset", n).withColumnRenamed("total", "pre")
+    pre = hang(_path_sums(offsets.where("lay = 0"), "offset", n).withColumnRenamed("total", "pre"), offsets, layers, {"pre": F.col("up_pre") + F.col("offset")})
     rows = offsets.drop("offset").join(pre, "i").withColumn("pre_end", F.col("pre") + F.col("size") - 1)
     heights = rows.groupBy("comp").agg((F.max("depth") + 1).alias("height"))
     rows = store(rows.join(heights, "comp"), "tree")
@@ -132,7 +180,7 @@ def heavy_paths(coords: DataFrame) -> DataFrame:
     held = Stored(up, "heavy")
     for _ in range(max(1, n).bit_length() + 1):
         going = held.df.where("g is not null")
-        if going.limit(1).count() == 0:
+        if going.isEmpty():
             break
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("top").alias("t2"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), F.col("t2").alias("top"))

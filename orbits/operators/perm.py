@@ -46,6 +46,6 @@ def inverse_sampled(pi: DataFrame, jumps: DataFrame, probes: DataFrame, t: int)
         hit = rows.where("jumped and f2 = x").select("x", F.col("at2").alias("inv"), "steps")
         done = hit if done is None else done.unionByName(hit)
         now = rows.where("not (jumped and f2 = x)").select("x", F.col("f2").alias("at"), "jumped", (F.col("steps") + 1).alias("steps"))
-        if now.limit(1).count() == 0:
+        if now.isEmpty():
             return done
     raise RuntimeError("a probe took more than t steps")

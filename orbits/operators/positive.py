@@ -17,7 +17,7 @@ from orbits.operators.summaries import DECOMPOSABLE, Count, Elements, Max, Min,
 from orbits.plans import prefix
 from orbits.storage import store
 
-PLANS = ("walk", "pieces", "pieces2", "unrolled", "jump")
+PLANS = ("walk", "pieces", "pieces2", "unrolled", "jump", "extraction", "iterate")
 
 
 def normalise(queries: DataFrame, coords: DataFrame) -> DataFrame:
@@ -71,7 +71,7 @@ class HeavyArray:
             out = got if out is None else out.unionByName(got)
             going = front.where(reach < F.col("last")).withColumn("done", reach + 1).drop("at", "now_depth", "head_depth")
             front = store(going.join(self.above, "head").select("qid", "lo", "last", F.col("up_head").alias("head"), F.col("up_at").alias("at"), F.col("up_head_depth").alias("head_depth"), F.col("up_depth").alias("now_depth"), "done"), "climb")
-            if front.limit(1).count() == 0:
+            if front.isEmpty():
                 return out
         raise RuntimeError("a tail has more heavy paths than the logarithm of any domain")
 
@@ -149,6 +149,25 @@ def jump_answer(levels: list[DataFrame], queries: DataFrame, coords: DataFrame,
     return queries.select("qid").join(out, "qid", "left").select("qid", elem.alias("elem"), F.col("v.label").alias("label"))
 
 
+def count_by_extraction(extraction, queries: DataFrame, coords: DataFrame, summary: Count) -> DataFrame:
+    """Count by differences of depths in extracted forests: the walk up to the cut and, past it, the one from pos 0 are
+    two vertical paths whose ends are powers."""
+    walks = store(normalise(queries, coords), "walks")
+    to_cut = F.col("tail") + F.col("c") - 1 - F.col("entry_pos")
+    cut = F.when(F.col("lo") <= to_cut, to_cut).otherwise(to_cut + F.col("c"))  # the step onto the root that ends the first path
+    first = walks.select(F.struct("qid", F.lit(0).alias("s")).alias("qid"), "i", "lo", F.least("hi", cut).alias("hi"))
+    second = walks.where(F.col("hi") > cut).select(F.struct("qid", F.lit(1).alias("s")).alias("qid"), "i", (cut + 1).alias("lo"), "hi")
+    spans = first.unionByName(second)
+    ends = spans.select(F.struct("qid", F.lit("bottom").alias("e")).alias("qid"), "i", F.col("lo").alias("k")).unionByName(spans.select(F.struct("qid", F.lit("top").alias("e")).alias("qid"), "i", F.col("hi").alias("k")))
+    at = store(power(coords, ends), "ends")
+    side = lambda e: at.where(F.col("qid.e") == e).select(F.col("qid.qid").alias("qid"), F.col("elem").alias(e))
+    value = lambda x: (F.col(x) if isinstance(x, str) else F.lit(x)).cast("long")
+    knobs = queries.select(F.col("qid").alias("__q"), value(summary.l1).alias("l1"), value(summary.l2).alias("l2"))
+    paths = side("bottom").join(side("top"), "qid").join(knobs, F.col("qid.qid") == F.col("__q")).select("qid", "bottom", "top", "l1", "l2")
+    parts = extraction.count_up(paths).select("qid.qid", "cnt")
+    return merge(queries, parts, summary)
+
+
 def power_steps(levels: list[DataFrame], starts: DataFrame) -> DataFrame:
     """starts: at, k and others. Moves ``at`` forward by k steps, one round a bit of k."""
     for j, table in enumerate(levels):

@@ -96,7 +96,7 @@ def lca(array, pairs: DataFrame) -> DataFrame:
         met = front.where("u_head = v_head").select("qid", F.when(F.col("u_d") <= F.col("v_d"), F.col("u")).otherwise(F.col("v")).alias("anc"))
         done = met if done is None else done.unionByName(met)
         going = front.where("u_head <> v_head")
-        if going.limit(1).count() == 0:
+        if going.isEmpty():
             return pairs.select("qid").join(done, "qid", "left")
         turn = F.col("u_hd") >= F.col("v_hd")
         above = array.above.select(F.col("head").alias("h"), F.col("up"), "up_head", "up_head_depth", "up_depth")

@@ -83,7 +83,7 @@ m AS (SELECT a.qid, a.x AS elem, a.k, b.k AS k2 FROM a JOIN b ON a.qid = b.qid A
 """
 
 
-_BEST = "SELECT * FROM m WHERE NOT EXISTS (SELECT 1 FROM m o WHERE o.qid = m.qid AND o.k <= m.k AND o.k2 <= m.k2 AND (o.k < m.k OR o.k2 < m.k2))"
+_BEST = "SELECT * FROM m b WHERE NOT EXISTS (SELECT 1 FROM m o WHERE o.qid = b.qid AND o.k <= b.k AND o.k2 <= b.k2 AND (o.k < b.k OR o.k2 < b.k2))"
 
 
 def nav_meeting(name: str, batch: str) -> str:
@@ -91,13 +91,13 @@ def nav_meeting(name: str, batch: str) -> str:
 
 
 def nav_same_time(name: str, batch: str) -> str:
-    return meeting(name, batch) + "SELECT q.qid, min(w1.k) AS k FROM q LEFT JOIN w1 ON w1.qid = q.qid LEFT JOIN w2 ON w2.qid = w1.qid AND w2.k = w1.k AND w2.x = w1.x WHERE w2.x IS NOT NULL OR w1.k IS NULL OR w1.k = 0 GROUP BY q.qid".replace(
-        "min(w1.k)", "min(CASE WHEN w2.x IS NOT NULL THEN w1.k END)"
-    )
+    return meeting(name, batch) + """, t AS (SELECT w1.qid, min(w1.k) AS k FROM w1 JOIN w2 ON w2.qid = w1.qid AND w2.k = w1.k AND w2.x = w1.x GROUP BY w1.qid)
+SELECT q.qid, t.k FROM q LEFT JOIN t ON t.qid = q.qid"""
 
 
 def nav_meeting_labelled(name: str, batch: str) -> str:
-    return meeting(name, batch).replace("m AS (SELECT", "m AS (SELECT", 1).rstrip()[:-1] + f" JOIN fn ON fn.i = a.x JOIN q ON q.qid = a.qid WHERE label BETWEEN l1 AND l2)\nSELECT qid, elem, k, k2 FROM ({_BEST}) z"
+    best = _BEST.replace("FROM m", "FROM l")
+    return meeting(name, batch) + f", l AS (SELECT m.* FROM m JOIN fn ON fn.i = m.elem JOIN q ON q.qid = m.qid WHERE label BETWEEN l1 AND l2)\nSELECT qid, elem, k, k2 FROM ({best}) z"
 
 
 def nav_next(name: str, batch: str) -> str:
@@ -133,3 +133,14 @@ rows AS (SELECT fn.i, fn.f, fn.label, comp, CAST(c AS BIGINT) AS c, k = 0 AS on_
 below AS (SELECT t.x AS i, count(*) AS size FROM tw t WHERE t.x NOT IN (SELECT i FROM cyc) GROUP BY t.x
   UNION ALL SELECT a.i, count(*) FROM cyc a JOIN rows b ON b.comp = a.comp JOIN cyc e ON e.i = b.entry WHERE e.pos <= a.pos GROUP BY a.i)
 """
+
+
+def preorder(name: str) -> str:
+    """coords() with pre (i, comp, c, depth, label, pre, lvl): ranks of the lists of children on the way from the root,
+    the cycle child first, and of the level array."""
+    return coords(name) + """, pth(i, path) AS (
+  SELECT i, CAST([] AS BIGINT[]) FROM rows WHERE depth = 0
+  UNION ALL SELECT r.i, list_append(path, CASE WHEN r.on_cycle THEN 0 ELSE r.i END) FROM pth JOIN rows r ON r.f = pth.i AND r.depth > 0
+), pr AS (SELECT rows.i, rows.f, comp, c, depth, label, path, row_number() OVER (ORDER BY comp, path) AS pre FROM pth JOIN rows ON rows.i = pth.i),
+pre AS (SELECT *, row_number() OVER (ORDER BY comp, depth % c, depth, pre) AS lvl FROM pr)
+"""

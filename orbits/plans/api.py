@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from orbits import domain
 from orbits.operators import baselines, cycles, layout, navigate, negative, positive
-from orbits.operators.summaries import Max, Min
+from orbits.operators.summaries import Count, Max, Min
 from orbits.plans import planner
 from orbits.storage import store
 
@@ -90,11 +90,11 @@ class FunctionIndex:
 
     def _checked(self, queries: DataFrame, low: int, k1: str = "k1", k2: str = "k2") -> DataFrame:
         queries = store(queries, "queries")
-        bad = queries.where((F.col(k1) < low) | (F.col(k1) > F.col(k2))).limit(1).count()
-        stray = queries.join(self.coords.select("i"), "i", "left_anti").limit(1).count()
+        bad = not queries.where((F.col(k1) < low) | (F.col(k1) > F.col(k2))).isEmpty()
+        stray = not queries.join(self.coords.select("i"), "i", "left_anti").isEmpty()
         if bad or stray:
             raise ValueError("k1 > k2 or below its bound" if bad else "a query starts outside the domain")
-        if self.rank_bound and "r" in queries.columns and queries.where(F.col("r") > self.rank_bound).limit(1).count():
+        if self.rank_bound and "r" in queries.columns and not queries.where(F.col("r") > self.rank_bound).isEmpty():
             raise ValueError("r is over the index's rank bound")
         return queries
 
@@ -105,8 +105,12 @@ class FunctionIndex:
             plan = planner.positive_plan(self, queries, summary)
         if plan == "jump" and isinstance(summary, (Min, Max)):
             return positive.jump_answer(self.jumps, queries, self.coords, summary)
+        if plan == "extraction" and isinstance(summary, Count):
+            return positive.count_by_extraction(self.successors.ext, queries, self.coords, summary)
         if plan == "iterate":
             return baselines.iterate(self.coords, queries, summary)
+        if plan not in positive.PLANS or plan in ("jump", "extraction"):
+            raise ValueError(f"{plan} is no plan for {type(summary).__name__}")
         array = self.unrolled_array if plan == "unrolled" else self.walk_array
         return positive.answer(array, queries, self.coords, summary, plan)
 

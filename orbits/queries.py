@@ -11,8 +11,8 @@ from orbits import domain, oracles
 from orbits.functions import costs
 from orbits.functions.bits import BitVector
 from orbits.operators import arrays, baselines, cycles, layout, negative, perm, positive, tree
-from orbits.operators.extraction import extract, pre_count, pre_rank, pre_select
-from orbits.operators.grids import GridIndex
+from orbits.operators.extraction import clusters, extract, pre_count, pre_rank, pre_select
+from orbits.operators.grids import GridIndex, dominance_sum
 from orbits.operators.summaries import Count, Elements, Majority, Max, Min, Report, Select, Size, TopR, summarise
 from orbits.plans.api import FunctionIndex
 from orbits.sources import workloads as wl
@@ -60,6 +60,7 @@ add("coords_tail_entry", lambda s, d: index(s, d, "part_hop").coords.select("i",
 add("coords_depth", lambda s, d: index(s, d, "part_hop").coords.select("i", "comp", "depth"), oracles.coords("part_hop") + "SELECT i, comp, depth FROM rows")
 add("coords_subtree_size", lambda s, d: index(s, d, "part_hop").coords.select("i", "size"), oracles.coords("part_hop") + "SELECT i, size FROM below")
 add("coords_height", lambda s, d: index(s, d, "customer_hop").coords.select("comp", "height").distinct(), oracles.coords("customer_hop") + "SELECT comp, max(depth) + 1 AS height FROM rows GROUP BY comp")
+add("coords_preorder", lambda s, d: index(s, d, "part_hop").coords.select("i", "pre", "lvl_pos"), oracles.preorder("part_hop") + "SELECT i, pre, lvl AS lvl_pos FROM pre")
 add("coords_indegree", lambda s, d: WORKLOADS["star_cycle"].frame(s, d).groupBy(F.col("f").alias("i")).agg(F.count(F.lit(1)).alias("indegree")), f"SELECT f AS i, count(*) AS indegree FROM ({WORKLOADS['star_cycle'].duck()}) x GROUP BY f")
 add("level_sizes", lambda s, d: layout.level_directory(index(s, d, "event_hop").coords).select("comp", "depth", "members"), oracles.coords("event_hop") + "SELECT comp, depth, count(*) AS members FROM rows GROUP BY comp, depth")
 add("level_array", lambda s, d: layout.level_array(index(s, d, "customer_hop").coords).groupBy("group_start").count(), oracles.coords("customer_hop") + "SELECT start AS group_start, count(*) AS count FROM (SELECT row_number() OVER (PARTITION BY comp, depth % c ORDER BY depth) = 1 AS start FROM rows) z GROUP BY start")
@@ -103,7 +104,7 @@ add("prev_level", lambda s, d: tree.prev_level(index(s, d, "customer_hop").coord
 add("next_level", lambda s, d: tree.next_level(index(s, d, "customer_hop").coords).where("other is null").join(index(s, d, "customer_hop").coords.select("i", "comp", "depth"), "i").groupBy("comp").agg(F.count(F.lit(1)).alias("lasts")), oracles.coords("customer_hop") + "SELECT comp, count(DISTINCT depth) AS lasts FROM rows GROUP BY comp")
 add("paren_close", lambda s, d: tree.close(c := index(s, d, "part_hop").coords, c.select("i")).select("i", (F.col("close") - F.col("open")).alias("span")), oracles.coords("part_hop") + "SELECT i, CAST(2 * size - 1 AS BIGINT) AS span FROM below")
 add("paren_forward", lambda s, d: tree.forward(c := index(s, d, "customer_hop").coords, o := c.where("i % 37 = 5").select(tree.open_pos().alias("at")), -1).select((F.col("found") - F.col("at")).alias("span")), oracles.coords("customer_hop") + "SELECT CAST(2 * size - 1 AS BIGINT) AS span FROM below WHERE i % 37 = 5")
-add("leftmost_leaf", lambda s, d: tree.leftmost(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select("i")))
+add("leftmost_leaf", lambda s, d: tree.leftmost(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select("i")), oracles.preorder("part_hop") + "SELECT a.i, arg_min(b.i, b.pre) AS leaf FROM pre a JOIN pre b ON b.pre >= a.pre JOIN below ON below.i = b.i WHERE below.size = 1 AND a.i % 37 = 5 GROUP BY a.i")
 
 
 # ---- arrays and grids on plain tables
@@ -160,6 +161,16 @@ for _k in ("min", "max", "top_r", "select", "majority", "count", "report"):
     add(f"grid_{_k}", _grid_query(SUMMARIES[_k]), _GRID + oracles.SUMMARY[_k])
 
 
+def _dominance(s, d):
+    part = s.read.parquet(f"{d}/part.parquet")
+    points = part.select(F.col("p_partkey").alias("x"), F.col("p_size").cast("long").alias("y"))
+    return dominance_sum(points, part.where("p_partkey % 37 = 5").select(F.col("p_partkey").alias("qid"), F.col("p_partkey").alias("x"), (F.col("p_size") + 3).cast("long").alias("y")))
+
+
+add("grid_dominance", _dominance, "SELECT a.p_partkey AS qid, count(*) AS total FROM part a JOIN part b ON b.p_partkey <= a.p_partkey AND b.p_size <= a.p_size + 3 WHERE a.p_partkey % 37 = 5 GROUP BY a.p_partkey")
+add("tree_cover", lambda s, d: costs.cover_bounds(clusters(index(s, d, "part_hop").coords, 16), 16).select("n", (F.col("largest") <= 32).alias("small"), (F.col("clusters") <= F.col("most_clusters")).alias("few")), "SELECT count(*) AS n, true AS small, true AS few FROM part")
+
+
 # ---- positive paths
 
 def _positive(name, summary, plan="walk", labels=True):
@@ -180,6 +191,7 @@ for _k, _name, _key in (
 for _plan in ("pieces", "pieces2", "unrolled", "jump"):
     add(f"pos_min_{_plan}", _positive("part_hop", "min", _plan), oracles.path("part_hop", "positive", "min", wl.POSITIVE))
 add("pos_count_pieces", _positive("event_hop", "count", "pieces"), oracles.path("event_hop", "positive", "count", wl.POSITIVE))
+add("pos_count_extraction", _positive("event_hop", "count", "extraction"), oracles.path("event_hop", "positive", "count", wl.POSITIVE))
 add("pos_select_unrolled", _positive("part_hop", "select", "unrolled"), oracles.path("part_hop", "positive", "select", wl.POSITIVE))
 for _key in ("min", "count", "report", "select"):
     add(f"pos_{_key}_unlabelled", _positive("customer_hop", _key, "unrolled" if _key == "select" else "walk", None), oracles.path("customer_hop", "positive", _key, wl.POSITIVE, identity=True))
@@ -252,8 +264,8 @@ _FOREST = oracles.coords("part_hop") + ", q AS (SELECT i AS qid, i FROM fn WHERE
 add("extract_forest", lambda s, d: extract(index(s, d, "part_hop").coords, 10, 20), _FOREST)
 add("parent_labelled", lambda s, d: extract(index(s, d, "part_hop").coords, 17, 17), _FOREST.replace("BETWEEN 10 AND 20", "= 17"))
 add("pre_count_labelled", lambda s, d: pre_count(index(s, d, "part_hop").coords), f"SELECT label AS a, count(*) AS cnt FROM ({WORKLOADS['part_hop'].duck()}) x GROUP BY label")
-add("pre_rank_labelled", lambda s, d: pre_rank(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select(F.col("i").alias("qid"), "i", F.col("label").alias("a"))))
-add("pre_select_labelled", lambda s, d: pre_select(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select(F.col("i").alias("qid"), F.col("label").alias("a"), F.lit(1).cast("long").alias("nth"))))
+add("pre_rank_labelled", lambda s, d: pre_rank(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select(F.col("i").alias("qid"), "i", F.col("label").alias("a"))), oracles.preorder("part_hop") + "SELECT a.i AS qid, count(*) AS cnt FROM pre a JOIN pre b ON b.label = a.label AND b.pre <= a.pre WHERE a.i % 37 = 5 GROUP BY a.i")
+add("pre_select_labelled", lambda s, d: pre_select(c := index(s, d, "part_hop").coords, c.where("i % 37 = 5").select(F.col("i").alias("qid"), F.col("label").alias("a"), F.lit(1).cast("long").alias("nth"))), oracles.preorder("part_hop") + "SELECT a.i AS qid, arg_min(b.i, b.pre) AS elem FROM pre a JOIN pre b ON b.label = a.label WHERE a.i % 37 = 5 GROUP BY a.i")
 
 
 # ---- baselines and measures

@@ -12,7 +12,7 @@ from orbits.functions import udf
 from orbits.operators import algebra, cycles
 from orbits.operators import perm
 from orbits.plans import sqlapi
-from orbits.queries import QUERIES, add, index
+from orbits.queries import QUERIES, SQL, add, index
 from orbits.sources import io, workloads
 from orbits.sources.workloads import WORKLOADS
 from orbits.storage import shared_dir
@@ -65,17 +65,17 @@ for _fmt in ("csv", "json", "orc"):
 add("source_generator", _generated, "SELECT i, (3 * i * i + 7) % 500 + 1 AS f, i AS label FROM (SELECT unnest(range(1, 501)) AS i) x")
 add("source_range", lambda s, d: io.quadratic(s, 500, 3, 7), "SELECT i, (3 * i * i + 7) % 500 + 1 AS f, i AS label FROM (SELECT unnest(range(1, 501)) AS i) x")
 add("sink_bucketed", _bucketed, _fn(CUST) + " SELECT i, f FROM fn")
-add("index_save_load", _saved, None)
+add("index_save_load", _saved, oracles.coords(CUST) + "SELECT i, depth FROM rows")
 
 # ---- projections, filters, cases
 
 add("proj_columns", lambda s, d: WORKLOADS[PART].frame(s, d).select(F.col("i").alias("element"), (F.col("label") * 2).alias("twice")), _fn(PART) + " SELECT i AS element, label * 2 AS twice FROM fn")
 add("filter_original", lambda s, d: QUERIES["unrolled_tree"](s, d).where("not is_copy").select("i"), _fn(PART) + " SELECT i FROM fn")
 add("filter_label_range", lambda s, d: WORKLOADS[PART].frame(s, d).where(F.col("label").between(10, 20)).select("i", "label"), _fn(PART) + " SELECT i, label FROM fn WHERE label BETWEEN 10 AND 20")
-add("filter_subtree", lambda s, d: (c := index(s, d, PART).coords).select("pre", F.col("i").alias("x")).join(c.where("i % 37 = 5").select(F.col("i").alias("top"), F.col("pre").alias("a"), "pre_end"), F.expr("pre BETWEEN a AND pre_end")).groupBy("top").agg(F.count(F.lit(1)).alias("size")), None)
+add("filter_subtree", lambda s, d: (c := index(s, d, PART).coords).select("pre", F.col("i").alias("x")).join(c.where("i % 37 = 5").select(F.col("i").alias("top"), F.col("pre").alias("a"), "pre_end"), F.expr("pre BETWEEN a AND pre_end")).groupBy("top").agg(F.count(F.lit(1)).alias("size")), oracles.coords(PART) + "SELECT i AS top, size FROM below WHERE i % 37 = 5")
 add("filter_residue", lambda s, d: WORKLOADS[ORDER].frame(s, d).where(F.pmod(F.col("i") - 7, F.lit(5)) <= 1).groupBy("label").count(), _fn(ORDER) + " SELECT label, count(*) AS count FROM fn WHERE ((i - 7) % 5 + 5) % 5 <= 1 GROUP BY label")
 add("filter_on_cycle", lambda s, d: index(s, d, CUST).coords.where("on_cycle").select("i"), oracles.coords(CUST) + "SELECT i FROM cyc")
-add("filter_empty_answers", lambda s, d: QUERIES["negpt_min"](s, d).where("elem is null").select("qid"), None)
+add("filter_empty_answers", lambda s, d: QUERIES["negpt_min"](s, d).where("elem is null").select("qid"), f"SELECT qid FROM ({SQL['negpt_min']}) z WHERE elem IS NULL")
 add("filter_exists", lambda s, d: (f := WORKLOADS[PART].frame(s, d)).join(f.select(F.col("f").alias("i")), "i", "left_semi").select("i"), _fn(PART) + " SELECT i FROM fn WHERE EXISTS (SELECT 1 FROM fn o WHERE o.f = fn.i)")
 add(
     "case_regions",
@@ -222,7 +222,7 @@ def _sql_pos_min(s, d):
 
 
 add("udtf_walk", _udtf, f"WITH RECURSIVE fn AS ({WORKLOADS[CUST].duck()}), w(i, elem, k) AS (SELECT i, i, CAST(0 AS BIGINT) FROM fn WHERE i % 37 = 5 UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.elem WHERE k < 4) SELECT i, k, elem FROM w WHERE k >= 2")
-add("sql_pos_min", _sql_pos_min)
+add("sql_pos_min", _sql_pos_min, f"SELECT a.qid, a.label, r.depth FROM ({SQL['pos_min']}) a JOIN ({oracles.coords(PART)} SELECT i, depth FROM rows) r ON r.i = a.qid")
 add("sql_recursive_walk", lambda s, d: sqlapi.recursive_walk(WORKLOADS[CUST].frame(s, d), 5, 30), f"WITH RECURSIVE fn AS ({WORKLOADS[CUST].duck()}), w(k, elem) AS (SELECT CAST(0 AS BIGINT), CAST(5 AS BIGINT) UNION ALL SELECT k + 1, f FROM w JOIN fn ON fn.i = w.elem WHERE k < 30) SELECT k, elem FROM w")
 
 # ---- function algebra

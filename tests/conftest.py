@@ -16,6 +16,8 @@ def spark(tmp_path_factory):
         SparkSession.builder.master("local[8]")
         .config("spark.sql.shuffle.partitions", "2")
         .config("spark.driver.memory", "6g")
+        .config("spark.sql.codegen.wholeStage", "false")  # tiny tables: compiling plans would take most of the time
+        .config("spark.sql.adaptive.enabled", "false")
         .config("spark.ui.enabled", "false")
         .config("spark.ui.showConsoleProgress", "false")
         .config("spark.sql.session.timeZone", "UTC")

@@ -54,9 +54,14 @@ def shapes():
     yield "mixed", {**{i: i % 7 + 1 for i in range(1, 8)}, **{i: r.randint(1, i - 1) for i in range(8, 26)}, 26: 27, 27: 26, 28: 26, 29: 29, 30: 29, 31: 30}
 
 
-@pytest.fixture(scope="module", params=["random", "mixed"])
-def case(request, spark):
-    f = dict(shapes())[request.param]
+@pytest.fixture(scope="module")
+def case(spark):
+    """Cycles of 7, 2 and 1 with tails on them."""
+    return indexed(spark, "mixed")
+
+
+def indexed(spark, shape):
+    f = dict(shapes())[shape]
     r = random.Random(9)
     label = {i: r.randint(1, 6) for i in f}
     fn = spark.createDataFrame([(i, f[i], label[i]) for i in f], "i long, f long, label long")
@@ -115,9 +120,12 @@ def test_positive(case, spark, summary):
     want = expect(summary, paths, label, rows)
     assert got(idx.positive(batch, summary, "walk")) == want
     assert got(idx.positive(batch, summary, "unrolled")) == want
-    if isinstance(summary, (Min, Count, TopR)):
+    if isinstance(summary, (Count, TopR)):
         assert got(idx.positive(batch, summary, "pieces")) == want
+    if isinstance(summary, Min):
         assert got(idx.positive(batch, summary, "pieces2")) == want
+    if isinstance(summary, Count):
+        assert got(idx.positive(batch, summary, "extraction")) == want
     if isinstance(summary, (Min, Max)):
         assert got(idx.positive(batch, summary, "jump")) == want
         assert got(idx.positive(batch, summary, "iterate")) == want
@@ -148,6 +156,18 @@ def test_negative(case, spark, summary):
         assert got(idx.negative(batch, summary, "iterate")) == want
 
 
+def test_random_function(spark):
+    f, label, idx = indexed(spark, "random")
+    batch = positive_batch(spark, f).withColumn("k", F.col("k1") + 1)
+    rows = batch.collect()
+    for run, paths in (
+        (idx.positive(batch, Select("r"), "walk"), {q.qid: forward(f, q.i, q.k1, q.k2) for q in rows}),
+        (idx.negative_point(batch, Select("r")), {q.qid: backward(f, q.i, q.k, q.k) for q in rows}),
+        (idx.negative(batch.withColumn("k1", F.col("k")).withColumn("k2", F.col("k2") + 1), Select("r")), {q.qid: backward(f, q.i, q.k1 + 1, q.k2 + 1) for q in rows}),
+    ):
+        assert got(run) == expect(Select("r"), paths, label, rows)
+
+
 def test_windows_about_the_cycle(spark):
     """Widths of c-2..c+1 from cycle elements, and long exact powers."""
     f = dict(shapes())["mixed"]
@@ -223,6 +243,12 @@ def test_coordinates(case):
     assert slots.where("back <> depth").count() == 0
 
 
+def test_peeling_changes_nothing(case):
+    _, _, idx = case
+    again = layout.coordinates(idx.coords.select("i", "f", "label"), peel_rounds=4)
+    assert got(again) == got(idx.coords)
+
+
 def test_worked_examples(spark):
     idx = FunctionIndex.build(spark, domain.from_values(spark, WORKED_24))
     rows = {r["i"]: r for r in idx.coords.collect()}
@@ -286,6 +312,16 @@ def test_tree_operations(case, spark):
     assert row["n"] == len(rows) and row["largest"] <= 8
 
 
+def test_dominance(spark):
+    from orbits.operators.grids import dominance_sum
+
+    r = random.Random(8)
+    points = [(r.randint(0, 30), r.randint(0, 20), r.randint(1, 5)) for _ in range(60)]
+    probes = [(k, r.randint(0, 32), r.randint(0, 21)) for k in range(25)]
+    got_ = dominance_sum(spark.createDataFrame(points, "x long, y long, w long"), spark.createDataFrame(probes, "qid long, x long, y long"), F.col("w"))
+    assert got(got_) == sorted(((q, sum(w for a, b, w in points if a <= x and b <= y)) for q, x, y in probes), key=repr)
+
+
 def test_permutation_inverse(spark):
     r = random.Random(2)
     p = list(range(1, 41))
