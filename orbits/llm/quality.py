@@ -34,7 +34,9 @@ _UPPER = string.ascii_uppercase.encode()
 _LETTER = string.ascii_letters.encode()
 _DIGIT = string.digits.encode()
 _STOP = b".,;:?!'\"()-"
-_MARK = b"%$&#*|~^_=+<>{}[]\\/@"
+_MARK = b"%$&#*|~^<>{}[]\\"
+#: So many words of ordinary text count in with every text: shares in a text of a few words say little.
+_PRIOR_WORDS = 8
 _KEEP = bytes(range(128, 256))
 _SHOUT = re.compile(rb"[!?]{2,}")
 FEATURES = 17
@@ -52,19 +54,22 @@ def features(text: str | None) -> list[float]:
     k = len(found)
     kinds = len(set(found))
     twice = sum(map(bytes.__eq__, found, found[1:]))
+    sure = k / (k + _PRIOR_WORDS)
     letters = share(_LETTER) + share(_KEEP)
-    upper = share(_UPPER) / max(letters, 0.05)
-    marks = share(_MARK)
+    solid = sum(map(len, found)) / n  # what isn't white space
+    upper = sure * share(_UPPER) / max(letters, 0.05)
+    marks = sure * share(_MARK)
     lines = [x for x in raw.split(b"\n") if x.strip()]
-    odd = 1 - len(set(lines)) / len(lines) if lines else 0.0
-    spread = math.log1p(kinds) / math.log1p(k) if k else 0.0
-    again = twice / max(k - 1, 1)
-    shout = len(_SHOUT.findall(raw)) / max(k, 1)
-    mean = len(b"".join(found)) / k if k else 0.0
+    odd = sure * (1 - len(set(lines)) / len(lines)) if lines else 0.0
+    spread = 1 - sure * (1 - math.log1p(kinds) / math.log1p(k)) if k else 1.0
+    again = sure * twice / max(k - 1, 1)
+    shout = sure * len(_SHOUT.findall(raw)) / max(k, 1)
+    mean = sure * solid * n / k + (1 - sure) * 5 if k else 5.0
+    foreign = sure * (1 - letters / max(solid, 0.05)) if k else 0.0
     return [
-        upper, min(upper / 0.15, 1.0), marks, min(marks / 0.03, 1.0), share(_DIGIT), share(_STOP),
+        upper, min(upper / 0.15, 1.0), marks, min(marks / 0.03, 1.0), sure * share(_DIGIT), sure * share(_STOP),
         spread, min(max(0.9 - spread, 0) / 0.2, 1.0), again, min(again / 0.1, 1.0), odd, min(odd / 0.2, 1.0),
-        min(shout, 1.0), min(mean / 20, 2.0), math.log1p(k) / 10, float(k == 0), letters,
+        min(shout, 1.0), min(mean / 20, 2.0), math.log1p(k) / 10, float(k == 0), foreign,
     ]
 
 
