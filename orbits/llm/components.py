@@ -11,8 +11,8 @@ MAX_ROUNDS = 60
 
 
 def _mark(edges: DataFrame) -> tuple[int, int]:
-    """Count and an order-free sum over edges: equal marks end the rounds."""
-    row = edges.agg(F.count(F.lit(1)), F.sum(F.shiftrightunsigned(F.xxhash64("a", "b"), 20))).first()
+    """Count and an order-free mix of distinct edges, which no number of them overflows: equal marks end the rounds."""
+    row = edges.agg(F.count(F.lit(1)), F.bit_xor(F.xxhash64("a", "b"))).first()
     return row[0], row[1] or 0
 
 
