@@ -6,6 +6,7 @@ that its result can be compared with the same aggregate of a batch.
 
 from __future__ import annotations
 
+import time
 import uuid
 from collections.abc import Callable, Iterator
 
@@ -25,9 +26,17 @@ def read(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
 
 
 def _folder(spark: SparkSession, path: str) -> str:
-    """File streams read folders: a single file is written into one."""
+    """File streams read folders, oldest file first: the table is written as files that follow each other in time."""
     name = f"{shared_dir(spark)}/orbits-stream-{uuid.uuid4().hex}"
-    spark.read.parquet(path).write.parquet(name)
+    rows = spark.read.parquet(path)
+    order = ["ts", "event_id"]
+    rows.repartitionByRange(max(1, rows.rdd.getNumPartitions()), *order).sortWithinPartitions(*order).write.parquet(name)
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(name)
+    store_of = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    files = sorted((f.getPath() for f in store_of.listStatus(where) if f.getPath().getName().endswith(".parquet")), key=lambda f: f.getName())
+    first = int(time.time() - len(files)) * 1000
+    for k, f in enumerate(files):
+        store_of.setTimes(f, first + 1000 * k, -1)
     return name
 
 
@@ -65,21 +74,27 @@ def sessions(events: DataFrame, gap: str = "2 days") -> DataFrame:
 
 def transitions(stream: DataFrame) -> DataFrame:
     """Per user the counts of event types that follow each other, by state kept between micro-batches: (user_id, pair,
-    n), where the last micro-batch's rows of a user hold its totals."""
+    n), a user's totals so far in every micro-batch that has events of it; latest() takes the last. Micro-batches must
+    follow each other in time, as read() hands them over; rows within one may come in any order."""
 
     def learn(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
         last, counts = (state.get[0], dict(zip(state.get[1].split("|"), state.get[2], strict=True)) if state.get[1] else {}) if state.exists else ("", {})
-        for batch in batches:
-            for kind in batch.sort_values(["ts", "event_id"])["event_type"]:
-                if last:
-                    counts[f"{last}>{kind}"] = counts.get(f"{last}>{kind}", 0) + 1
-                last = kind
+        rows = pd.concat([b[["ts", "event_id", "event_type"]] for b in batches])  # a large group comes in several frames, in no order
+        for kind in rows.sort_values(["ts", "event_id"])["event_type"]:
+            if last:
+                counts[f"{last}>{kind}"] = counts.get(f"{last}>{kind}", 0) + 1
+            last = kind
         state.update((last, "|".join(counts), list(counts.values())))
         yield pd.DataFrame({"user_id": [key[0]] * len(counts), "pair": list(counts), "n": list(counts.values())})
 
     return stream.groupBy("user_id").applyInPandasWithState(learn, "user_id long, pair string, n long", "last string, pairs string, counts array<long>", "append", GroupStateTimeout.NoTimeout)
 
 
+def latest(totals: DataFrame) -> DataFrame:
+    """The last totals of what transitions() put out: they only grow."""
+    return totals.groupBy("user_id", "pair").agg(F.max("n").alias("n"))
+
+
 def transitions_batch(events: DataFrame) -> DataFrame:
     from pyspark.sql import Window
 

@@ -243,7 +243,7 @@ add("stream_tumbling", lambda s, d: ev.run(ev.tumbling(ev.read(s, d)), "complete
 add("stream_sliding", lambda s, d: ev.run(ev.sliding(ev.read(s, d)), "complete"), "SELECT start, count(*) AS n FROM (SELECT time_bucket(INTERVAL '7 days', ts, TIMESTAMP '1970-01-01') - x * INTERVAL '7 days' AS start FROM events, (SELECT unnest([0, 1]) AS x) v) z GROUP BY start")
 add("stream_session", lambda s, d: ev.run(ev.sessions(ev.read(s, d)), "complete"), "SELECT user_id, min(ts) AS start, count(*) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL '2 days' THEN 0 ELSE 1 END AS fresh FROM events) a) b GROUP BY user_id, g")
 add("stream_late", lambda s, d: ev.run(ev.late(ev.read(s, d))))
-add("stream_transitions", lambda s, d: ev.run(ev.transitions(ev.read(s, d))), "SELECT user_id, pair, count(*) AS n FROM (SELECT user_id, event_type || '>' || lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pair FROM events) x WHERE pair IS NOT NULL GROUP BY 1, 2")
+add("stream_transitions", lambda s, d: ev.latest(ev.run(ev.transitions(ev.read(s, d)))), "SELECT user_id, pair, count(*) AS n FROM (SELECT user_id, event_type || '>' || lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS pair FROM events) x WHERE pair IS NOT NULL GROUP BY 1, 2")
 add("stream_dedup", lambda s, d: ev.run(ev.dedup(ev.read(s, d))).select("event_id"), "SELECT event_id FROM events")
 add("stream_static_join", lambda s, d: ev.run(ev.answer_stream(ev.read(s, d).select((F.col("event_id") + 1).alias("i")), index(s, d, "user_ring").coords)).groupBy("comp").count(), "SELECT min(event_id) + 1 AS comp, count(*) AS count FROM events GROUP BY user_id")
 add("stream_stream_join", lambda s, d: ev.run(ev.pairs_within(ev.read(s, d))), "SELECT a.user_id, a.event_id AS click, b.event_id AS purchase FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL '1 day'")
