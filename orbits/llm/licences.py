@@ -71,6 +71,25 @@ http://www.apache.org/licenses/LICENSE-2.0
 
 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an "AS IS" BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.""",
 }
+# Title lines that stand above those texts in the usual licence files.
+TITLES = {
+    "MIT": ("MIT License", "The MIT License", "The MIT License (MIT)"),
+    "ISC": ("ISC License", "The ISC License", "ISC License (ISC)"),
+    "BSD-2-Clause": ("BSD 2-Clause License", "The 2-Clause BSD License", 'BSD 2-Clause "Simplified" License'),
+    "BSD-3-Clause": ("BSD 3-Clause License", "The 3-Clause BSD License", 'BSD 3-Clause "New" or "Revised" License'),
+    "Zlib": ("zlib License", "The zlib License", "The zlib/libpng License"),
+    "BSL-1.0": ("Boost Software License - Version 1.0 - August 17th, 2003", "Boost Software License 1.0"),
+    "0BSD": ("BSD Zero Clause License", "Zero-Clause BSD"),
+    "Unlicense": ("The Unlicense", "Unlicense"),
+}
+# Digests of whole licence texts as published, titles and appendices included.
+WHOLE = {
+    "3f3112fe3656909b8bf79c7ec7988f83a43b47aeadf2b7d62205aaf449d9f1be": "Apache-2.0",
+    "ceb13cdc7143ca5f58fb64136b9b542b00470d4db4dbcee1328c6250bf845b08": "GPL-2.0",
+    "f5cfbbb24ed8ef3c98f0b56ac2a9127dde55115b9e97d2a20a56c94190ba52bd": "GPL-3.0",
+    "aae2b222477171fb64e298e7965e768a9a6f85320646b266c94399ac029d42be": "LGPL-3.0",
+    "8f0473f9c917c507827dca355168119bb065ca1a9dab0e366988bcdba5fa039b": "MPL-2.0",
+}
 NOTICES = {
     "Licensed under the Apache License, Version 2.0.": "Apache-2.0",
     "Licensed under the Apache License 2.0": "Apache-2.0",
@@ -134,6 +153,14 @@ def library(spark: SparkSession, texts: dict[str, str], by_text: bool = False) -
     return F.broadcast(known.groupBy("digest").agg(F.min("licence").alias("licence")))
 
 
+def whole_texts(spark: SparkSession) -> DataFrame:
+    """(digest, licence) of whole texts, with and without a title line, and of the long licences."""
+    texts = {text: name for name, text in FULL_TEXTS.items()}
+    texts |= {f"{title}\n\n{FULL_TEXTS[name]}": name for name, titles in TITLES.items() for title in titles}
+    known = library(spark, texts, True).unionByName(spark.createDataFrame(list(WHOLE.items()), "digest string, licence string"))
+    return F.broadcast(known)
+
+
 def scan(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, digest (of the whole canonical text), licence (null: unknown), n_notices and
     notices (identifiers of licence notices standing on lines of their own, sorted, comma-joined).
@@ -142,7 +169,7 @@ def scan(docs: DataFrame) -> DataFrame:
     is kept. Extra columns are ignored; an empty table gives no rows."""
     spark = docs.sparkSession
     rows = docs.select("doc_id", digest(F.col("text")).alias("text_key"), fingerprint(F.col("text")).alias("digest"))
-    whole = rows.join(library(spark, FULL_TEXTS).withColumnRenamed("digest", "known"), F.col("digest") == F.col("known"), "left").drop("known")
+    whole = rows.join(whole_texts(spark).withColumnRenamed("digest", "known"), F.col("digest") == F.col("known"), "left").drop("known")
     # every notice holds the word, so other lines can't be one
     lines = (
         docs.where(F.col("text").rlike("(?i)licen[cs]e"))
