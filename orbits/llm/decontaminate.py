@@ -13,23 +13,25 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from orbits.llm.text import NO_WORD, digest, lower_ascii, tokens
+from orbits.llm.text import NO_WORD, digest, lower_ascii, pack, row_key, settled, tokens
 from orbits.storage import store
 
 WINDOW = 13
 SHINGLE = 5
 #: Share of a document's words that must be hit, as 1 over this.
 ONE_IN = 20
-#: Above so many rows a side is joined by shuffling instead of being sent to every executor.
-BROADCAST_ROWS = 500_000
+#: A side of so many bytes at most is sent to every executor; a larger one is shuffled. Rows are of fixed width: a size
+#: and a hash, or those with a window's name, length and place.
+BROADCAST_BYTES = 32 << 20
+WANTED_WIDTH, PREFIX_WIDTH = 32, 160
 
 
 def words(text: Column) -> Column:
     return tokens(lower_ascii(text), NO_WORD)
 
 
-def _small(df: DataFrame, rows: int) -> DataFrame:
-    return F.broadcast(df) if rows <= BROADCAST_ROWS else df
+def _small(df: DataFrame, rows: int, width: int) -> DataFrame:
+    return F.broadcast(df) if rows * width <= BROADCAST_BYTES else df
 
 
 def windows(items: DataFrame, width: int = WINDOW) -> DataFrame:
@@ -41,30 +43,35 @@ def windows(items: DataFrame, width: int = WINDOW) -> DataFrame:
     return cut.select("item", F.explode_outer(spans).alias("win")).distinct()
 
 
-def _hash(win: Column, at: Column, size: int) -> Column:
-    return F.xxhash64(*[F.get(win, at + k) for k in range(size)])
+def _hashed(win: Column) -> Column:
+    return F.transform(win, lambda w: F.xxhash64(w))
 
 
 def _shingles(column: str, size: int) -> Column:
-    """Hashes of the runs of ``size`` entries of an array column, by position. The column must stand in a row of its
-    own: it is read for every position."""
+    """Hashes of the runs of ``size`` entries of an array column of word hashes, by position. The column must stand in a
+    row of its own: it is read for every position."""
     w = F.col(column)
-    return F.transform(F.slice(w, 1, F.greatest(F.size(w) - size + 1, F.lit(0))), lambda x, i: _hash(w, i, size))
+    return F.transform(F.slice(w, 1, F.greatest(F.size(w) - size + 1, F.lit(0))), lambda x, i: F.xxhash64(x, *[F.get(w, i + k) for k in range(1, size)]))
 
 
 def _document_shingles(docs: DataFrame, sizes: list[int]) -> DataFrame:
-    """(doc_id, text_key, w, size, at, shingle) for every run of words of the sizes asked for."""
-    split = docs.select("doc_id", digest(F.col("text")).alias("text_key"), words(F.col("text")).alias("w"))
-    out = None
-    for size in sizes:
-        hashed = split.select("doc_id", "text_key", "w", _shingles("w", size).alias("s"))
-        rows = hashed.select("doc_id", "text_key", "w", F.lit(size).alias("size"), F.posexplode_outer("s").alias("at", "shingle"))
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    """(doc_id, text_key, n_words, size, at, shingle) for every run of words of the sizes asked for."""
+    split = docs.select("doc_id", digest(F.col("text")).alias("text_key"), _hashed(words(F.col("text"))).alias("w"))
+    split = split.select("doc_id", settled(F.col("text_key")).alias("text_key"), settled(F.size("w").cast("long")).alias("n_words"), "w")
+    if len(sizes) == 1:
+        runs = split.select("doc_id", "text_key", "n_words", F.lit(sizes[0]).alias("size"), _shingles("w", sizes[0]).alias("s"))
+    else:
+        every = F.explode(F.array(*[F.struct(F.lit(size).alias("size"), _shingles("w", size).alias("s")) for size in sizes]))
+        runs = split.select("doc_id", "text_key", "n_words", every.alias("r")).select("doc_id", "text_key", "n_words", F.col("r.size").alias("size"), F.col("r.s").alias("s"))
+    return runs.select("doc_id", "text_key", "n_words", "size", F.posexplode("s").alias("at", "shingle"))
 
 
 def matches(docs: DataFrame, items: DataFrame, width: int = WINDOW) -> tuple[DataFrame, DataFrame]:
-    """Occurrences (doc_id, text_key, win_id, start, n) of windows in documents, and (win_id, item) of windows."""
+    """Occurrences (doc_id, text_key, win_id, start, n) of windows in documents, and (win_id, item) of windows.
+
+    One pass over the documents finds the runs of words that windows hold; their counts make the order by rarity, and
+    those that are some window's prefix the candidates. Words are compared where candidates stand, with nothing but
+    candidates carried to them."""
     spark = docs.sparkSession
     all_windows = store(windows(items, width).withColumn("win_id", F.sha2(F.array_join("win", " "), 256)), "windows")
     distinct = all_windows.select("win_id", "win").distinct().withColumn("n", F.size("win")).withColumn("size", F.least("n", F.lit(SHINGLE)))
@@ -74,25 +81,26 @@ def matches(docs: DataFrame, items: DataFrame, width: int = WINDOW) -> tuple[Dat
         return empty, all_windows.select("win_id", "item")
     parts = None
     for size in sizes:
-        own = distinct.where(F.col("size") == size).select("win_id", "win", "n", "size", _shingles("win", size).alias("s"))
-        own = own.select("win_id", "win", "n", "size", F.posexplode_outer("s").alias("offset", "shingle"))
+        own = distinct.where(F.col("size") == size).select("win_id", "n", "size", _hashed(F.col("win")).alias("w"))
+        own = own.select("win_id", "n", "size", _shingles("w", size).alias("s")).select("win_id", "n", "size", F.posexplode("s").alias("offset", "shingle"))
         parts = own if parts is None else parts.unionByName(own)
     parts = store(parts, "shingles")
     wanted = parts.select("size", "shingle").distinct()
-    occurring = _document_shingles(docs, sizes).select("size", "shingle")
-    n_wanted = wanted.count()
-    counts = occurring.join(_small(wanted, n_wanted), ["size", "shingle"]).groupBy("size", "shingle").agg(F.count(F.lit(1)).alias("seen"))
+    hits = store(_document_shingles(docs, sizes).join(_small(wanted, wanted.count(), WANTED_WIDTH), ["size", "shingle"]), "hits")
+    counts = hits.groupBy("size", "shingle").agg(F.count(F.lit(1)).alias("seen"))
     ranked = parts.join(counts, ["size", "shingle"], "left")
     # a window with a shingle that no document holds occurs nowhere
-    rarest = ranked.groupBy("win_id", "win", "n", "size").agg(
-        F.min(F.struct(F.coalesce("seen", F.lit(0)).alias("seen"), "shingle", "offset")).alias("r")
-    )
-    prefix = store(rarest.where("r.seen > 0").select("win_id", "win", "n", "size", "r.shingle", "r.offset"), "prefix")
-    candidates = _document_shingles(docs, sizes).join(_small(prefix, prefix.count()), ["size", "shingle"])
+    rarest = ranked.groupBy("win_id", "n", "size").agg(F.min(F.struct(F.coalesce("seen", F.lit(0)).alias("seen"), "shingle", "offset")).alias("r"))
+    prefix = store(rarest.where("r.seen > 0").select("win_id", "n", "size", "r.shingle", "r.offset"), "prefix")
     start = F.col("at") - F.col("offset")
-    fits = (start >= 0) & (start + F.col("n") <= F.size("w"))
-    same = F.slice("w", F.greatest(start, F.lit(0)) + 1, F.col("n")) == F.col("win")
-    found = candidates.where(fits & same).select("doc_id", "text_key", "win_id", start.alias("start"), "n")
+    fits = (start >= 0) & (start + F.col("n") <= F.col("n_words"))
+    candidates = hits.join(_small(prefix, prefix.count(), PREFIX_WIDTH), ["size", "shingle"]).where(fits)
+    places = candidates.select("doc_id", "text_key", "win_id", start.alias("start")).join(distinct.select("win_id", "win", "n"), "win_id")
+    places = places.groupBy(F.col("doc_id").alias("at_id"), F.col("text_key").alias("at_key")).agg(F.collect_set(F.struct("start", "n", "win_id", "win")).alias("x"))
+    places = store(places.withColumn("at", row_key(F.col("at_id"), F.col("at_key"))), "places")
+    split = docs.select("doc_id", digest(F.col("text")).alias("text_key"), words(F.col("text")).alias("w")).withColumn("at", row_key(F.col("doc_id"), F.col("text_key")))
+    held = split.join(places, "at").select("doc_id", "text_key", F.filter("x", lambda x: F.slice(F.col("w"), x["start"] + 1, x["n"]) == x["win"]).alias("x"))
+    found = held.select("doc_id", "text_key", F.explode("x").alias("x")).select("doc_id", "text_key", "x.win_id", "x.start", "x.n")
     return store(found, "matches"), all_windows.select("win_id", "item")
 
 
@@ -137,10 +145,11 @@ def contamination(docs: DataFrame, items: DataFrame, width: int = WINDOW, one_in
 
 
 def keep_clean(docs: DataFrame, items: DataFrame) -> DataFrame:
-    """The documents, all columns kept, without the contaminated ones."""
-    bad = contamination(docs, items).where("contaminated").select(F.col("doc_id").alias("__id"), F.col("text_key").alias("__bad")).distinct()
-    keyed = docs.withColumn("__key", digest(F.col("text")))
-    return keyed.join(bad, keyed["doc_id"].eqNullSafe(bad["__id"]) & (keyed["__key"] == bad["__bad"]), "left_anti").drop("__key")
+    """The documents, all columns kept under whatever names, without the contaminated ones; repeated rows stay or go
+    together."""
+    bad = contamination(docs, items).where("contaminated").select(row_key(F.col("doc_id"), F.col("text_key")).alias("at")).distinct()
+    packed = pack(docs).withColumn("at", row_key(F.col("row.doc_id"), digest(F.col("row.text"))))
+    return packed.join(bad, "at", "left_anti").select("row.*")
 
 
 #: DuckDB's form of contamination() with its defaults, comparing every window as a whole.

@@ -10,10 +10,12 @@ blocks carry their labels, and decoded by Viterbi's algorithm.
 
 from __future__ import annotations
 
+import functools
 import html
 import random
 import re
 import sys
+from collections import Counter
 
 import numpy as np
 import pandas as pd
@@ -42,16 +44,39 @@ _FENCE = {"li": {"ul", "ol", "menu", "dir"}, "dt": {"dl"}, "dd": {"dl"}, "tr": {
 _CLOSES_P = BLOCK - {"button", "label", "option", "optgroup", "select", "html", "head", "body", "title", "td", "th", "tr", "caption"}
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<[!?][^>]*+(?:>|\Z)|</?([a-zA-Z][^\s/>]*+)((?:[^>"']++|"[^"]*+"|'[^']*+')*+)>|</?([a-zA-Z][^\s/>]*+)([^>]*+)(?:>|\Z)|[^<]++|<""", re.S)
 _ATTR = re.compile(r"""(?:^|[\s"'/])(class|id|role|style|hidden|aria-hidden)(?=[\s=/>]|$)(?:\s*=\s*("[^"]*"|'[^']*'|[^\s>]+))?""", re.I)
+_END = {name: re.compile(rf"</{name}(?=[\s/>])[^>]*>", re.I) for name in RAW}
+#: What marks the elements of the article in pages written for training.
+KEPT = 'data-keep="1"'
 _SPLIT = re.compile(r"[^a-zA-Z]+|(?<=[a-z])(?=[A-Z])")
 
 
+class Node:
+    """An open element: its name, class words and attributes, and the features of the chain that it ends. Features of
+    chains come from fixed lists, so that a chain of any depth has a bounded number of them."""
+
+    __slots__ = ("name", "hints", "attrs", "above", "inside")
+
+    def __init__(self, name: str, hints: tuple[str, ...], attrs: str, parent: Node | None):
+        self.name, self.hints, self.attrs = name, hints, attrs
+        held = parent.above if parent else frozenset()
+        own = {f"in={name}", *(f"cls={h}" for h in hints)}
+        if parent and parent.inside:
+            own |= {f"deep={name}", *(f"deepcls={h}" for h in hints)}
+        self.above = held if own <= held else held | own
+        self.inside = bool(parent and parent.inside) or name in ("article", "main") or not _SHELL.isdisjoint(hints)
+
+
 class Block:
-    """A leaf block: its text, the characters of it inside links, and the elements above it, outermost first."""
+    """A leaf block: its text, the characters of it inside links, and the innermost element around it, if any."""
 
-    __slots__ = ("text", "linked", "path")
+    __slots__ = ("text", "linked", "node")
 
-    def __init__(self, text: str, linked: int, path: tuple):
-        self.text, self.linked, self.path = text, linked, path
+    def __init__(self, text: str, linked: int, node: Node | None):
+        self.text, self.linked, self.node = text, linked, node
+
+    @property
+    def tag(self) -> str:
+        return self.node.name if self.node else ""
 
 
 def _hints(attrs: str) -> tuple[str, ...]:
@@ -65,20 +90,23 @@ def _hints(attrs: str) -> tuple[str, ...]:
     return tuple(sorted(set(found)))
 
 
-def blocks(page: str | None, marked: bool = False) -> list[Block]:
-    """The leaf blocks of a page in order. marked: the innermost element's raw attributes close the path, for labels."""
+def blocks(page: str | None) -> list[Block]:
+    """The leaf blocks of a page in order, in one pass over it."""
     page, out, stack, parts, linked, links, at = page or "", [], [], [], 0, 0, 0
-    attrs_of: list[str] = []
-    path: tuple = ()
+    open_ones: Counter = Counter()
 
     def flush() -> None:
         nonlocal parts, linked
         if parts:
             text = " ".join(html.unescape("".join(parts)).split())
             if text:
-                out.append(Block(text, linked, (*path, attrs_of[-1] if attrs_of else "") if marked else path))
+                out.append(Block(text, linked, stack[-1] if stack else None))
         parts, linked = [], 0
 
+    def cut(keep: int) -> None:
+        while len(stack) > keep:
+            open_ones[stack.pop().name] -= 1
+
     n = len(page)
     while at < n:
         m = _TOKEN.match(page, at)
@@ -94,7 +122,7 @@ def blocks(page: str | None, marked: bool = False) -> list[Block]:
         name, attrs, closing = name.lower(), (m[2] if m[1] else m[4]) or "", piece[1] == "/"
         if name in RAW and not closing:
             if not attrs.endswith("/") or name not in ("svg", "math"):
-                end = re.compile(rf"</{re.escape(name)}(?=[\s/>])[^>]*>", re.I).search(page, at)
+                end = _END[name].search(page, at)
                 at = end.end() if end else n
             continue
         if name == "a":
@@ -107,27 +135,28 @@ def blocks(page: str | None, marked: bool = False) -> list[Block]:
             continue
         flush()
         links = 0
-        names = [s[0] for s in stack]
         if closing:
-            if name in names:
-                keep = len(names) - 1 - names[::-1].index(name)
-                del stack[keep:], attrs_of[keep:]
+            if open_ones[name]:
+                while stack[-1].name != name:
+                    cut(len(stack) - 1)
+                cut(len(stack) - 1)
         else:
             shut = _SHUT.get(name, frozenset()) | ({"p"} if name in _CLOSES_P else frozenset())
-            fence = _FENCE.get(name, frozenset())
-            for k in range(len(names) - 1, -1, -1):
-                if names[k] in fence or name == "p" and names[k] != "p":
+            fence, k = _FENCE.get(name, frozenset()), len(stack) - 1
+            while k >= 0 and any(open_ones[x] for x in shut):
+                above = stack[k].name
+                if above in fence or name == "p" and above != "p":
                     break
-                if names[k] in shut:
-                    del stack[k:], attrs_of[k:]
+                if above in shut:
+                    cut(k)
                     if name not in ("tr", "td", "th"):
                         break
                 elif name not in _SHUT:
                     break
+                k -= 1
             if name not in VOID:
-                stack.append((name, _hints(attrs) if attrs else ()))
-                attrs_of.append(attrs)
-        path = tuple(stack)
+                stack.append(Node(name, _hints(attrs) if attrs else (), attrs, stack[-1] if stack else None))
+                open_ones[name] += 1
     flush()
     return out
 
@@ -136,22 +165,11 @@ def _step(value: float, marks: tuple) -> int:
     return sum(value >= x for x in marks)
 
 
-def path_features(path: tuple) -> list[str]:
+def path_features(node: Node | None) -> list[str]:
     """Features of the chain of elements above a block."""
-    out = {f"tag={path[-1][0]}" if path else "tag="}
-    inside = False
-    for name, hints in path:
-        out.add(f"in={name}")
-        out.update(f"cls={h}" for h in hints)
-        if inside:
-            out.add(f"deep={name}")
-            out.update(f"deepcls={h}" for h in hints)
-        inside = inside or name in ("article", "main") or not _SHELL.isdisjoint(hints)
-    if path:
-        out.update(f"own={h}" for h in path[-1][1])
-    if not inside:
-        out.add("outside")
-    return sorted(out)
+    if node is None:
+        return ["tag=", "outside"]
+    return sorted({f"tag={node.name}", *node.above, *(f"own={h}" for h in node.hints), *(() if node.inside else ("outside",))})
 
 
 def text_features(b: Block) -> list[str]:
@@ -168,15 +186,19 @@ def text_features(b: Block) -> list[str]:
     return out
 
 
+def _places(page: list[Block]) -> list[tuple[str, str]]:
+    """Features of where a block stands: before or after the first heading, and as a paragraph or not."""
+    head = next((k for k, b in enumerate(page) if b.tag == "h1"), None)
+    found = ("nohead" if head is None else "before" if k < head else "after" for k in range(len(page)))
+    return [(x, f"{x},{'p' if b.tag == 'p' else 'x'}") for x, b in zip(found, page, strict=True)]
+
+
 def page_features(page: list[Block]) -> list[list[str]]:
-    heads = [k for k, b in enumerate(page) if b.path and b.path[-1][0] == "h1"]
-    out, known = [], {}
-    for k, b in enumerate(page):
-        if b.path not in known:
-            known[b.path] = path_features(b.path)
-        place = "nohead" if not heads else "before" if k < heads[0] else "after"
-        out.append([*known[b.path], *text_features(b), place, f"{place},{'p' if b.path and b.path[-1][0] == 'p' else 'x'}"])
-    return out
+    known: dict[int, list[str]] = {}
+    for b in page:
+        if id(b.node) not in known:
+            known[id(b.node)] = path_features(b.node)
+    return [[*known[id(b.node)], *text_features(b), *place] for b, place in zip(page, _places(page), strict=True)]
 
 
 class Field:
@@ -188,14 +210,12 @@ class Field:
     def decode(self, page: list[Block]) -> list[bool]:
         """The likeliest labels, by Viterbi's algorithm."""
         get, known, back = self.weight.get, {}, []
-        heads = next((k for k, b in enumerate(page) if b.path and b.path[-1][0] == "h1"), None)
         (dd, dk), (kd, kk) = self.pair
         d, k = 0.0, 0.0
-        for at, b in enumerate(page):
-            if b.path not in known:
-                known[b.path] = sum(get(f, 0.0) for f in path_features(b.path))
-            place = "nohead" if heads is None else "before" if at < heads else "after"
-            u = known[b.path] + sum(get(f, 0.0) for f in text_features(b)) + get(place, 0.0) + get(f"{place},{'p' if b.path and b.path[-1][0] == 'p' else 'x'}", 0.0)
+        for at, (b, place) in enumerate(zip(page, _places(page), strict=True)):
+            if id(b.node) not in known:
+                known[id(b.node)] = sum(get(f, 0.0) for f in path_features(b.node))
+            u = known[id(b.node)] + sum(get(f, 0.0) for f in (*text_features(b), *place))
             if at == 0:
                 d, k = self.start[0], self.start[1] + u
                 continue
@@ -223,33 +243,37 @@ def train(pages: list[tuple[list[list[str]], list[bool]]], rounds: int = 300, de
     for p, (page, labels) in enumerate(pages):
         y[p, : len(page)], live[p, : len(page)] = labels, True
     total = int(live.sum())
-    flat = np.zeros((total, len(names)), np.float32)  # the rows of live, in order
-    for row, block in zip(flat, (b for page, _ in pages for b in page), strict=True):
-        row[[where[f] for f in block]] = 1
+    kinds: dict[tuple[int, ...], int] = {}  # many blocks have the same features: sums run over distinct rows
+    kind = np.array([kinds.setdefault(tuple(sorted(where[f] for f in block)), len(kinds)) for page, _ in pages for block in page])
+    flat = np.zeros((len(kinds), len(names)), np.float32)
+    for row, found in zip(flat, kinds, strict=True):
+        row[list(found)] = 1
     w, pair, start = np.zeros(len(names)), np.zeros((2, 2)), np.zeros(2)
     seen_pair, seen_start = np.zeros((2, 2)), np.bincount(y[:, 0], minlength=2)
     both = live[:, 1:]
     np.add.at(seen_pair, (y[:, :-1][both], y[:, 1:][both]), 1)
     moments = [[np.zeros_like(v), np.zeros_like(v)] for v in (w, pair, start)]
+    on, met = np.ascontiguousarray(live.T), np.ascontiguousarray(both.T)[:, :, None]
+    ahead, behind, onward, scale = np.empty((long, many, 2)), np.empty((long, many, 2)), np.empty((long, many, 2)), np.empty((long, many, 1))
     for r in range(1, rounds + 1):
-        emit = np.zeros((many, long, 2))
-        emit[:, :, 1][live] = flat @ w.astype(np.float32)
-        ahead, behind = np.zeros((many, long, 2)), np.zeros((many, long, 2))
-        ahead[:, 0] = start + emit[:, 0]
+        u = np.zeros((many, long))
+        u[live] = (flat @ w.astype(np.float32))[kind]
+        emit = np.exp(np.stack([np.minimum(0, -u.T), np.minimum(0, u.T)], axis=-1))  # relative to the likelier label
+        step, first = np.exp(pair - pair.max()), np.exp(start - start.max()) * emit[0]
+        scale[0] = first.sum(axis=1, keepdims=True)
+        ahead[0] = first / scale[0]
         for t in range(1, long):
-            new = np.logaddexp(ahead[:, t - 1, :1] + pair[0], ahead[:, t - 1, 1:] + pair[1]) + emit[:, t]
-            ahead[:, t] = np.where(live[:, t, None], new, ahead[:, t - 1])
+            new = (ahead[t - 1] @ step) * emit[t]
+            scale[t] = np.where(on[t, :, None], new.sum(axis=1, keepdims=True), 1)
+            ahead[t] = np.where(on[t, :, None], new / scale[t], ahead[t - 1])
+        behind[-1] = 1
         for t in range(long - 2, -1, -1):
-            onward = behind[:, t + 1] + emit[:, t + 1]
-            new = np.logaddexp(onward[:, :1] + pair[:, 0], onward[:, 1:] + pair[:, 1])
-            behind[:, t] = np.where(live[:, t + 1, None], new, 0)
-        whole = np.logaddexp(ahead[:, -1, 0], ahead[:, -1, 1])
-        keep = np.exp(ahead[:, :, 1] + behind[:, :, 1] - whole[:, None]) * live
-        slope_w = (y - keep)[live].astype(np.float32) @ flat / total - decay * w
-        joint = ahead[:, :-1, :, None] + pair + (emit + behind)[:, 1:, None, :] - whole[:, None, None, None]
-        slope_pair = (seen_pair - (np.exp(np.where(both[:, :, None, None], joint, -np.inf))).sum(axis=(0, 1))) / total - decay * pair
-        first = np.exp(ahead[:, 0] + behind[:, 0] - whole[:, None]).sum(axis=0)
-        slope_start = (seen_start - first) / total - decay * start
+            onward[t + 1] = emit[t + 1] * behind[t + 1] / scale[t + 1]
+            behind[t] = np.where(on[t + 1, :, None], onward[t + 1] @ step.T, 1)
+        keep = (ahead[:, :, 1] * behind[:, :, 1]).T * live
+        slope_w = np.bincount(kind, (y - keep)[live], len(kinds)).astype(np.float32) @ flat / total - decay * w
+        slope_pair = (seen_pair - step * np.einsum("tpa,tpb->ab", ahead[:-1] * met, onward[1:])) / total - decay * pair
+        slope_start = (seen_start - (ahead[0] * behind[0]).sum(axis=0)) / total - decay * start
         for v, g, m in zip((w, pair, start), (slope_w, slope_pair, slope_start), moments, strict=True):
             m[0][...] = 0.9 * m[0] + 0.1 * g
             m[1][...] = 0.99 * m[1] + 0.01 * g**2
@@ -265,7 +289,7 @@ class Writer:
 
     def words(self, low: int, high: int) -> str:
         r = self.r
-        return " ".join("".join(r.choice("aeioustnrlmdpcghbfkvéüñ") for _ in range(r.randint(1, 9))) for _ in range(r.randint(low, high)))
+        return " ".join("".join(r.choices("aeioustnrlmdpcghbfkvéüñ", k=r.randint(1, 9))) for _ in range(r.randint(low, high)))
 
     def sentence(self, low: int = 4, high: int = 25) -> str:
         return self.words(low, high).capitalize() + self.r.choice("....!?")
@@ -343,8 +367,11 @@ class Writer:
             out.append(head)
         for _ in range(r.choice([1, 2, 3, 5, 8, 12, 20])):
             kind = r.random()
-            if kind < 0.72:
+            if kind < 0.68:
                 out.append(f"<p{k}>{self.prose(1, r.choice([1, 2, 6, 12]))}{end('p')}")
+            elif kind < 0.72:  # a list of links is part of the article, too, where nothing calls it a menu
+                tag = r.choice(["ul", "ol"])
+                out.append(f"<{tag}>" + "".join(f'<li{k}><a href="/{r.random()}">{self.words(1, 5)}</a></li>' for _ in range(r.randint(2, 5))) + f"</{tag}>")
             elif kind < 0.8:
                 out.append(f"<h{(n := r.randint(2, 4))}{k}>{self.words(1, 8)}</h{n}>")
             elif kind < 0.86:
@@ -365,6 +392,11 @@ class Writer:
                 out.insert(r.randint(1, len(out)), maker())
         return "".join(out)
 
+    def bare(self) -> str:
+        """Paragraphs without anything around them."""
+        shell = self.r.choice(["{}", "<html><body>{}</body></html>", "<body>{}", "<div>{}</div>"])
+        return shell.format("".join(f'<p data-keep="1">{self.prose()}</p>' for _ in range(self.r.randint(1, 4))))
+
     def page(self) -> str:
         r = self.r
         some = lambda chance, maker: maker() if r.random() < chance else ""
@@ -390,22 +422,28 @@ class Writer:
 def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[tuple[list[list[str]], list[bool]]]:
     """Features and labels of pages written for training."""
     writer, out = Writer(seed), []
-    for _ in range(count):
-        found = blocks(writer.page(), marked=True)
-        labels = ['data-keep="1"' in b.path[-1] for b in found]
-        for b in found:
-            b.path = b.path[:-1]
+    for k in range(count):
+        found = blocks(writer.bare() if k % 24 == 5 else writer.page())
+        if k % 48 == 11:  # no tags at all
+            found = blocks(writer.prose(1, 8))
         if found:
-            out.append((page_features(found), labels))
+            out.append((page_features(found), [b.node is None or KEPT in b.node.attrs for b in found]))
     return out
 
 
+@functools.lru_cache(maxsize=4)
+def trained(count: int = TRAINING_PAGES) -> Field:
+    """The field that pages are read with: trained once in a driver, the same in all."""
+    return train(labelled_pages(count))
+
+
 def main_texts(pages: DataFrame, field: Field | None = None) -> DataFrame:
     """One row per page: page_id, url, text, n_chars (code points).
 
-    A null or empty page has an empty text. Repeated rows and ids each keep a row. Extra columns are ignored; an empty
-    table gives no rows."""
-    field = field or train(labelled_pages())
+    A null or empty page has an empty text; a page of prose without tags is its own text. Pages of any length and depth
+    are read in one pass. Repeated rows and ids each keep a row. Extra columns are ignored; an empty table gives no
+    rows."""
+    field = field or trained()
 
     def extract(pages: pd.Series) -> pd.Series:
         return pd.Series([field.extract(p) for p in pages], dtype="object")

@@ -8,10 +8,12 @@ the library's notices.
 
 from __future__ import annotations
 
+import string
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from orbits.llm.text import NO_WORD, digest, lower_ascii
+from orbits.llm.text import NO_WORD, digest, lower_ascii, settled
 
 # Known licence texts and notices by their public identifiers, the wording as published.
 FULL_TEXTS = {
@@ -131,12 +133,22 @@ SPELLINGS = {
     "favour": "favor",
     "programme": "program",
 }
+# Signs beyond ASCII that count as punctuation or as white space: quotes, dashes, bullets, spaces.
+QUOTES = "\u2018\u2019\u201a\u201b\u201c\u201d\u201e\u201f\u00ab\u00bb\u2039\u203a\u2032\u2033"
+DASHES = "\u2010\u2011\u2012\u2013\u2014\u2015\u2212\ufe58\ufe63\uff0d"
+OTHERS = "\u2022\u25cf\u25aa\u00b7\u2026\u00a7\u00b6\u00a0\u2002\u2003\u2009\u200a\u202f\u3000\u200b\ufeff"
 COPYRIGHT_LINE = r"(^|\n)[ \t#/*;-]*(copyright|\(c\)|©|all rights reserved)[^\n]*"
 
 
+_PLAIN = "'" * len(QUOTES) + "-" * len(DASHES) + " " * len(OTHERS)
+
+
 def canonical(text: Column) -> Column:
-    """The canonical form: ASCII lower case, no copyright lines, one spelling, words parted by single spaces."""
-    out = F.regexp_replace(lower_ascii(F.coalesce(text, F.lit(""))), COPYRIGHT_LINE, "\n")
+    """The canonical form: ASCII lower case, no copyright lines, one spelling, words parted by single spaces, whatever
+    quotes, dashes and bullets stand between them."""
+    low = lower_ascii(F.coalesce(text, F.lit("")))
+    plain = F.when(F.octet_length(low) == F.char_length(low), low).otherwise(F.translate(low, QUOTES + DASHES + OTHERS, _PLAIN))
+    out = F.regexp_replace(plain, COPYRIGHT_LINE, "\n")
     for spelling, kept in SPELLINGS.items():
         out = F.replace(out, F.lit(spelling), F.lit(kept))
     return F.trim(F.regexp_replace(out, NO_WORD, " "))
@@ -153,11 +165,15 @@ def library(spark: SparkSession, texts: dict[str, str], by_text: bool = False) -
     return F.broadcast(known.groupBy("digest").agg(F.min("licence").alias("licence")))
 
 
+def titled_texts() -> dict[str, str]:
+    """Whole texts to their names, with and without each usual title line."""
+    texts = {text: name for name, text in FULL_TEXTS.items()}
+    return texts | {f"{title}\n\n{FULL_TEXTS[name]}": name for name, titles in TITLES.items() for title in titles}
+
+
 def whole_texts(spark: SparkSession) -> DataFrame:
     """(digest, licence) of whole texts, with and without a title line, and of the long licences."""
-    texts = {text: name for name, text in FULL_TEXTS.items()}
-    texts |= {f"{title}\n\n{FULL_TEXTS[name]}": name for name, titles in TITLES.items() for title in titles}
-    known = library(spark, texts, True).unionByName(spark.createDataFrame(list(WHOLE.items()), "digest string, licence string"))
+    known = library(spark, titled_texts(), True).unionByName(spark.createDataFrame(list(WHOLE.items()), "digest string, licence string"))
     return F.broadcast(known)
 
 
@@ -165,7 +181,7 @@ def scan(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, digest (of the whole canonical text), licence (null: unknown), n_notices and
     notices (identifiers of licence notices standing on lines of their own, sorted, comma-joined).
 
-    A null text has the digest of the empty one, which is no licence. Repeated rows and ids each keep a row; a null id
+    A null text has the digest of the empty one, which is no licence; texts of any length are taken whole. Repeated rows and ids each keep a row; a null id
     is kept. Extra columns are ignored; an empty table gives no rows."""
     spark = docs.sparkSession
     rows = docs.select("doc_id", digest(F.col("text")).alias("text_key"), fingerprint(F.col("text")).alias("digest"))
@@ -173,7 +189,8 @@ def scan(docs: DataFrame) -> DataFrame:
     # every notice holds the word, so other lines can't be one
     lines = (
         docs.where(F.col("text").rlike("(?i)licen[cs]e"))
-        .select("doc_id", digest(F.col("text")).alias("text_key"), F.explode(F.split("text", "\n")).alias("line"))
+        .select("doc_id", settled(digest(F.col("text"))).alias("text_key"), "text")
+        .select("doc_id", "text_key", F.explode(F.split("text", "\n")).alias("line"))
         .where(F.col("line").rlike("(?i)licen[cs]e"))
         .select("doc_id", "text_key", fingerprint(F.col("line")).alias("known"))
     )
@@ -196,7 +213,8 @@ def _quoted(text: str) -> str:
 
 
 def _sql_digest(text: str) -> str:
-    out = f"regexp_replace(translate(coalesce({text}, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), {_quoted(COPYRIGHT_LINE)}, chr(10), 'g')"
+    capitals, small = string.ascii_uppercase + QUOTES + DASHES + OTHERS, string.ascii_lowercase + _PLAIN
+    out = f"regexp_replace(translate(coalesce({text}, ''), {_quoted(capitals)}, {_quoted(small)}), {_quoted(COPYRIGHT_LINE)}, chr(10), 'g')"
     for spelling, kept in SPELLINGS.items():
         out = f"replace({out}, {_quoted(spelling)}, {_quoted(kept)})"
     return f"sha256(trim(regexp_replace({out}, {_quoted(NO_WORD)}, ' ', 'g'), ' '))"
@@ -204,10 +222,12 @@ def _sql_digest(text: str) -> str:
 
 def sql() -> str:
     """DuckDB's form of scan()."""
-    full = ", ".join(f"({_quoted(a)}, {_quoted(b)})" for a, b in FULL_TEXTS.items())
+    full = ", ".join(f"({_quoted(b)}, {_quoted(a)})" for a, b in titled_texts().items())
+    long = ", ".join(f"({_quoted(b)}, {_quoted(a)})" for a, b in WHOLE.items())
     notes = ", ".join(f"({_quoted(b)}, {_quoted(a)})" for a, b in NOTICES.items())
     return f"""
-WITH full_texts AS (SELECT min(licence) AS licence, {_sql_digest("text")} AS digest FROM (VALUES {full}) t(licence, text) GROUP BY digest),
+WITH full_texts AS (SELECT min(licence) AS licence, {_sql_digest("text")} AS digest FROM (VALUES {full}) t(licence, text) GROUP BY digest
+  UNION ALL SELECT licence, digest FROM (VALUES {long}) t(licence, digest)),
 notes AS (SELECT min(licence) AS licence, {_sql_digest("text")} AS digest FROM (VALUES {notes}) t(licence, text) GROUP BY digest),
 d AS (SELECT row_number() OVER () AS rid, doc_id, text, {_sql_digest("text")} AS digest FROM documents),
 l AS (

@@ -1,11 +1,9 @@
 """Line deduplication with a sharded minimal perfect hash.
 
-The distinct lines that stand in several documents are dealt into shards by hash.
-Each shard builds a minimal perfect hash over its line hashes, and by its slots
-three compact arrays: a fingerprint, the number of documents, and the first
-document. Documents send the hashes of their lines to the shards and read the
-arrays there; no line meets another. A probe that isn't in a shard is told by its
-fingerprint.
+All distinct lines are dealt into shards by hash. A shard builds a minimal perfect hash over its line hashes and, by its
+slots, compact arrays: a fingerprint, the first document, and the number of documents, which is counted in the arrays
+themselves from what batches of documents hand over. Documents then send the hashes of their lines to the shards and
+read the arrays there; no line meets another. Two lines of one hash are told apart by their fingerprints.
 """
 
 from __future__ import annotations
@@ -29,7 +27,9 @@ LEAST_CHARS = 10
 #: Lines that one shard is meant to hold, probes that it is meant to answer, and the most shards.
 SHARD_LINES = 100_000
 PROBE_ROWS = 100_000
-MAX_SHARDS = 1 << 16
+MAX_SHARDS = 1 << 20
+#: What a count of four bytes can tell at most.
+MOST_COUNT = (1 << 32) - 1
 _GAMMA = 2.0
 _BLANK = " \t\n\x0b\x0c\r"
 _UP = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
@@ -100,38 +100,57 @@ class PerfectHash:
         return cls(levels)
 
 
-def _index(rows: pd.DataFrame) -> pd.DataFrame:
-    """One shard's arrays from its lines' (hi, lo, docs, first)."""
-    order = np.argsort(rows["hi"].to_numpy(), kind="stable")
-    hi, lo = rows["hi"].to_numpy()[order], rows["lo"].to_numpy()[order]
-    docs, first = rows["docs"].to_numpy()[order], rows["first"].to_numpy()[order]
+def _sum_up(hi: np.ndarray, lo: np.ndarray, docs: np.ndarray, first: np.ndarray, last: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Equal (hi, lo) brought together: docs summed, the least first, the greatest last; in order of hi."""
+    order = np.lexsort((lo, hi))
+    hi, lo, docs, first, last = (v[order] for v in (hi, lo, docs, first, last))
     fresh = np.ones(len(hi), bool)
-    fresh[1:] = hi[1:] != hi[:-1]  # two lines that share the first hash: the second one goes to the plain list
-    table = PerfectHash.build(hi[fresh])
-    slot, n = table.slots(hi[fresh]), int(fresh.sum())
-    prints, counts, owner = (np.empty(n, np.int64) for _ in range(3))
-    prints[slot], counts[slot], owner[slot] = lo[fresh], docs[fresh], first[fresh]
-    rest = np.stack([hi[~fresh], lo[~fresh], docs[~fresh], first[~fresh]]).astype(np.int64)
-    blob = [table.dump(), prints.tobytes(), counts.tobytes(), owner.tobytes(), rest.tobytes()]
+    fresh[1:] = (hi[1:] != hi[:-1]) | (lo[1:] != lo[:-1])
+    at = np.flatnonzero(fresh)
+    return hi[at], lo[at], np.add.reduceat(docs, at), np.minimum.reduceat(first, at), np.maximum.reduceat(last, at)
+
+
+def _index(rows: pd.DataFrame) -> pd.DataFrame:
+    """One shard's arrays from its lines' (hi, lo, docs, first, last), of which one line may have several rows.
+
+    The hash is built over all lines of the shard; rows add themselves up at their slots. A line that a single document
+    holds, whatever its rows, counts one."""
+    hi, lo, docs, first, last = (rows[c].to_numpy(np.int64) for c in ("hi", "lo", "docs", "first", "last"))
+    table = PerfectHash.build(hi)
+    slot = table.slots(hi)
+    n = int(table.starts[-1])
+    prints = np.zeros(n, np.int64)
+    prints[slot] = lo  # of two lines that share a first hash one takes the slot, the other goes to the plain list
+    own = prints[slot] == lo
+    counts, owner, latest = np.zeros(n, np.int64), np.full(n, np.iinfo(np.int64).max), np.full(n, np.iinfo(np.int64).min)
+    np.add.at(counts, slot[own], docs[own])
+    np.minimum.at(owner, slot[own], first[own])
+    np.maximum.at(latest, slot[own], last[own])
+    counts[owner == latest] = 1
+    rest = np.zeros((4, 0), np.int64)
+    if not own.all():
+        h, v, d, f, z = _sum_up(*(x[~own] for x in (hi, lo, docs, first, last)))
+        rest = np.stack([h, v, np.where(f == z, 1, d), f])
+    blob = [table.dump(), prints.astype(np.uint32).tobytes(), np.minimum(counts, MOST_COUNT).astype(np.uint32).tobytes(), owner.tobytes(), rest.astype(np.int64).tobytes()]
     return pd.DataFrame({"shard": [rows["shard"].iloc[0]], "arrays": [blob]})
 
 
 class Index:
     def __init__(self, blob: list[bytes]):
         self.table = PerfectHash.load(bytes(blob[0]))
-        self.prints, self.counts, self.owner = (np.frombuffer(bytes(b), np.int64) for b in blob[1:4])
+        self.prints, self.counts, self.owner = (np.frombuffer(bytes(b), t) for b, t in zip(blob[1:4], (np.uint32, np.uint32, np.int64), strict=True))
         rest = np.frombuffer(bytes(blob[4]), np.int64).reshape(4, -1)
-        self.rest = {(int(a), int(b)): (int(c), int(d)) for a, b, c, d in rest.T}
+        self.rest, self.shared = {(int(a), int(b)): (int(c), int(d)) for a, b, c, d in rest.T}, rest[0]
 
     def probe(self, hi: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Number of documents (0: none known) and first document of each key."""
         slot = self.table.slots(hi)
         known = slot >= 0
-        known[known] = self.prints[slot[known]] == lo[known]
+        known[known] = self.prints[slot[known]] == lo[known].astype(np.uint32)
         count, owner = np.zeros(len(hi), np.int64), np.zeros(len(hi), np.int64)
         count[known], owner[known] = self.counts[slot[known]], self.owner[slot[known]]
-        for k in np.flatnonzero(~known) if self.rest else ():
-            count[k], owner[k] = self.rest.get((int(hi[k]), int(lo[k])), (0, 0))
+        for k in np.flatnonzero(np.isin(hi, self.shared)) if self.rest else ():  # lines whose first hash is another's, too
+            count[k], owner[k] = self.rest.get((int(hi[k]), int(lo[k])), (count[k], owner[k]))
         return count, owner
 
 
@@ -150,6 +169,14 @@ def _keys(batches: Iterator[pd.DataFrame], least: int) -> Iterator[pd.DataFrame]
             yield pd.DataFrame({"doc_id": np.concatenate(ids), "text_key": np.concatenate(tags), "hi": all_h[:, 0], "lo": all_h[:, 1]})
 
 
+def _handed_over(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    """(hi, lo, docs, first, last): a batch's lines, each once, however many documents of the batch hold it."""
+    for batch in batches:
+        if len(batch):
+            hi, lo, doc = (batch[c].to_numpy(np.int64) for c in ("hi", "lo", "doc_id"))
+            yield pd.DataFrame(dict(zip(("hi", "lo", "docs", "first", "last"), _sum_up(hi, lo, np.ones(len(hi), np.int64), doc, doc), strict=True)))
+
+
 def _probe(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
     """Rows in order of shard, each shard's arrays before its probes: the arrays at hand answer what follows."""
     shard, index = None, None
@@ -174,12 +201,11 @@ def dropped_lines(docs: DataFrame, least: int = LEAST_CHARS) -> DataFrame:
     named = docs.where("doc_id is not null").select("doc_id", digest(F.col("text")).alias("text_key"), "text")
     keys = named.mapInPandas(lambda it: _keys(it, least), "doc_id long, text_key long, hi long, lo long")
     keys = store(keys, "lines")
-    seen = keys.groupBy("hi", "lo").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"), F.count(F.lit(1)).alias("docs"))
-    shared = store(seen.where("first < last").select("hi", "lo", "docs", "first"), "shared")
+    parts = store(keys.select("hi", "lo", "doc_id").mapInPandas(_handed_over, "hi long, lo long, docs long, first long, last long"), "handed")
     n = keys.count()
-    shards = min(MAX_SHARDS, max(shared.count() // SHARD_LINES, n // PROBE_ROWS) + 1)
+    shards = min(MAX_SHARDS, max(parts.count() // SHARD_LINES, n // PROBE_ROWS) + 1)
     in_shard = F.pmod(F.col("hi"), F.lit(shards)).cast("int").alias("shard")
-    arrays = shared.withColumn("shard", in_shard).groupBy("shard").applyInPandas(_index, "shard int, arrays array<binary>")
+    arrays = store(parts.withColumn("shard", in_shard).groupBy("shard").applyInPandas(_index, "shard int, arrays array<binary>"), "arrays")
     # a shard with a line of very many documents is answered in several parts, each with its own copy of the arrays
     fair = max(PROBE_ROWS, 2 * n // shards)
     loads = keys.groupBy(in_shard).count().select("shard", (F.floor(F.col("count") / fair) + 1).cast("int").alias("parts"))

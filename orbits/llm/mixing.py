@@ -12,6 +12,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from orbits.llm.text import pack
+from orbits.plans import prefix
 from orbits.storage import store
 
 WEIGHTS = (3, 1, 2)
@@ -20,6 +22,8 @@ REPEATS = 2.0
 #: Documents that one range of keys is meant to hold.
 RANGE_ROWS = 256
 MAX_BITS = 20
+#: So many sources are ordered in one task; more are ordered in ranges.
+SOURCES_A_TASK = 1 << 18
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -53,9 +57,26 @@ def targets(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: fl
     )
 
 
-def random_key() -> Column:
-    text = F.coalesce(F.col("text"), F.lit(""))
-    return F.md5(F.encode(F.concat(F.coalesce(F.col("doc_id").cast("string"), F.lit("")), F.lit(" "), F.md5(F.encode(text, "utf-8"))), "utf-8"))
+def targets_of_many(sizes: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: float = REPEATS) -> DataFrame:
+    """targets() for more sources than one task should order, with whole weights: ranks and prefix sums in ranges."""
+    named = prefix.ranked(sizes, ["source_null", "source"], "nth")
+    weight = F.element_at(F.array(*map(F.lit, weights)), (F.pmod(F.col("nth") - 1, F.lit(len(weights))) + 1).cast("int"))
+    named = named.withColumn("weight", weight).withColumn("fill", F.col("source_size") * F.lit(float(repeats)) / F.col("weight"))
+    placed = store(prefix.ranked(named, ["fill", "source_null", "source"], "place"), "places")
+    n, size, heavy = placed.agg(F.count(F.lit(1)), F.sum("source_size"), F.sum("weight")).first()
+    whole = float(size or 0) * share
+    passed = prefix.before(prefix.before(placed, [], "place", F.col("source_size"), n, "size_before"), [], "place", F.col("weight"), n, "weight_before")
+    level = (F.lit(whole) - F.col("size_before") * F.lit(float(repeats))) / (F.lit(float(heavy or 0)) - F.col("weight_before"))
+    found = passed.select(level.alias("level"), "fill").where("level <= fill").agg(F.max("level")).first()[0]
+    most = F.col("source_size") * F.lit(float(repeats))
+    target = F.least(most, (F.lit(found) if found is not None else F.col("fill")) * F.col("weight"))
+    budget = F.least(F.round("target").cast("long"), F.floor(most).cast("long"))
+    return placed.withColumn("target", target).select("source_null", "source", "source_size", F.col("weight").cast("double").alias("weight"), "target", budget.alias("budget"))
+
+
+def random_key(row: str = "") -> Column:
+    text = F.coalesce(F.col(f"{row}text"), F.lit(""))
+    return F.md5(F.encode(F.concat(F.coalesce(F.col(f"{row}doc_id").cast("string"), F.lit("")), F.lit(" "), F.md5(F.encode(text, "utf-8"))), "utf-8"))
 
 
 def sized(docs: DataFrame) -> DataFrame:
@@ -83,8 +104,9 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: float =
     part = F.lit(0) if bits == 0 else F.shiftright(F.conv(F.substring("key", 1, digits), 16, 10).cast("int"), 4 * digits - bits)
     rows = rows.withColumn("part", part)
     keys = ["source_null", "source"]
-    parts = rows.groupBy(*keys, "part").agg(F.sum("size").alias("part_size"))
-    goals = targets(parts.groupBy(*keys).agg(F.sum("part_size").alias("source_size")), weights, share, repeats)
+    parts = store(rows.groupBy(*keys, "part").agg(F.sum("size").alias("part_size")), "parts")
+    sizes = parts.groupBy(*keys).agg(F.sum("part_size").alias("source_size"))
+    goals = (targets if sizes.count() <= SOURCES_A_TASK else targets_of_many)(sizes, weights, share, repeats)
     before = Window.partitionBy(*keys).orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     starts = parts.select(*keys, "part", F.coalesce(F.sum("part_size").over(before), F.lit(0)).alias("start"))
     order = [F.col("key"), F.col("size"), F.col("doc_id").asc_nulls_first()]
@@ -102,25 +124,27 @@ def mix(docs: DataFrame, weights=WEIGHTS, share: float = SHARE, repeats: float =
 
 
 def mixed_documents(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: the documents with their own columns, a row for every time a document is taken whole and one,
-    cut after the last word of the budget, where a source's last pass ends inside it.
+    """The mix itself: the documents with their own columns under whatever names, a row for every time a document is
+    taken whole and one, cut after the last word of the budget, where a source's last pass ends inside it.
 
-    Rows that agree in id, text and source count as one document taken as often as all of them together."""
+    Rows that agree in id, text and source count as one document taken as often as all of them together. A column n_chars
+    tells the length of what is left of a cut text."""
     taken = mix(docs, **options)
     part = F.col("taken") - F.col("passes") * F.col("size")
     full = F.col("passes") + F.when((part == F.col("size")) & (part > 0), 1).otherwise(0)
     plan = taken.groupBy("mix_key", "source").agg(
         F.sum(full).alias("full"), F.collect_list(F.when((part > 0) & (part < F.col("size")), part)).alias("cuts")  # a source has one cut at most
     )
-    plan = plan.select(F.col("mix_key").alias("__key"), F.col("source").alias("__source"), "full", "cuts").where("full > 0 or size(cuts) > 0")
+    plan = plan.select(F.col("mix_key").alias("plan_key"), F.col("source").alias("plan_source"), "full", "cuts").where("full > 0 or size(cuts) > 0")
     copies = F.concat(F.when(F.col("full") > 0, F.transform(F.sequence(F.lit(1), F.greatest("full", F.lit(1))), lambda _: F.lit(None).cast("long"))).otherwise(F.array().cast("array<bigint>")), F.col("cuts"))
-    keyed = docs.withColumn("__mix", random_key()).dropDuplicates(["__mix", "source"])
-    rows = keyed.join(plan, (keyed["__mix"] == plan["__key"]) & keyed["source"].eqNullSafe(plan["__source"])).withColumn("__cut", F.explode(copies))
-    head = F.expr(r"regexp_extract(text, concat('^[ \t-\r]*+(?:[^ \t-\r]++[ \t-\r]*+){', __cut, '}+'), 0)")
-    rows = rows.withColumn("text", F.when(F.col("__cut").isNull(), F.col("text")).otherwise(F.rtrim(head)))
+    keyed = pack(docs).select("row", random_key("row.").alias("key"), F.col("row.source").alias("source")).dropDuplicates(["key", "source"])
+    rows = keyed.join(plan, (F.col("key") == F.col("plan_key")) & F.col("source").eqNullSafe(F.col("plan_source"))).select("row", F.explode(copies).alias("cut"))
+    head = F.expr(r"regexp_extract(row.text, concat('^[ \t-\r]*+(?:[^ \t-\r]++[ \t-\r]*+){', cut, '}+'), 0)")
+    row = F.col("row").withField("text", F.when(F.col("cut").isNull(), F.col("row.text")).otherwise(F.rtrim(head)))
     if "n_chars" in docs.columns:
-        rows = rows.withColumn("n_chars", F.when(F.col("__cut").isNull(), F.col("n_chars")).otherwise(F.char_length("text").cast(docs.schema["n_chars"].dataType)))
-    return rows.select(*docs.columns)
+        kind = docs.schema["n_chars"].dataType
+        row = row.withField("n_chars", F.when(F.col("cut").isNull(), F.col("row.n_chars")).otherwise(F.char_length(F.rtrim(head)).cast(kind)))
+    return rows.select(row.alias("row")).select("row.*")
 
 
 #: DuckDB's form of mix() with its defaults.

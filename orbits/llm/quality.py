@@ -2,9 +2,10 @@
 
 Bradley and Terry's model with linear worth: the chance that document a is
 preferred to b is the logistic of w.(x_a - x_b). Pairs set an accepted document
-against a rejected one of the training rows. The decision threshold is the
-quantile of training scores at the share of rejected rows; the published score
-is a logistic of the distance to that threshold, set so that it stands at 0.3.
+against a rejected one of the training rows. A text's features are its shape and
+hashed character trigrams. The decision threshold is the quantile of training
+scores at the share of rejected rows; the published score is a logistic of the
+distance to that threshold, set so that it stands at 0.3.
 """
 
 from __future__ import annotations
@@ -20,7 +21,7 @@ from pyspark import cloudpickle
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orbits.llm.text import digest
+from orbits.llm.text import digest, pack
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])
 
@@ -39,11 +40,26 @@ _MARK = b"%$&#*|~^<>{}[]\\"
 _PRIOR_WORDS = 8
 _KEEP = bytes(range(128, 256))
 _SHOUT = re.compile(rb"[!?]{2,}")
-FEATURES = 17
+SHAPE, GRAMS = 17, 128
+FEATURES = SHAPE + GRAMS
+#: Trigrams that count in with every text, and bytes that are hashed at once.
+_PRIOR_GRAMS, _CHUNK = 40, 1 << 20
+
+
+def grams(raw: bytes) -> list[float]:
+    """Roots of the shares of lower-cased byte trigrams that fall into each of GRAMS buckets."""
+    found, total = np.zeros(GRAMS), 0
+    for at in range(0, len(raw) - 2, _CHUNK):
+        c = np.frombuffer(raw[at : at + _CHUNK + 2].lower(), np.uint8).astype(np.uint64)
+        c = (c[:-2] << np.uint64(16) | c[1:-1] << np.uint64(8) | c[2:]) * np.uint64(0x9E3779B97F4A7C15)  # wraps
+        found += np.bincount((c >> np.uint64(64 - GRAMS.bit_length() + 1)).astype(np.int64), minlength=GRAMS)
+        total += len(c)
+    return np.sqrt(found / (total + _PRIOR_GRAMS)).tolist()
 
 
 def features(text: str | None) -> list[float]:
-    """Shape of a text: shares of kinds of characters, repetition of words and lines, lengths. All lie in 0..1 or so."""
+    """Shape of a text (shares of kinds of characters, repetition of words and lines, lengths) and its trigrams. All lie
+    in 0..1 or so."""
     raw = (text or "").encode("utf-8", "surrogatepass")
     n = len(raw) or 1
 
@@ -69,7 +85,7 @@ def features(text: str | None) -> list[float]:
     return [
         upper, min(upper / 0.15, 1.0), marks, min(marks / 0.03, 1.0), sure * share(_DIGIT), sure * share(_STOP),
         spread, min(max(0.9 - spread, 0) / 0.2, 1.0), again, min(again / 0.1, 1.0), odd, min(odd / 0.2, 1.0),
-        min(shout, 1.0), min(mean / 20, 2.0), math.log1p(k) / 10, float(k == 0), foreign,
+        min(shout, 1.0), min(mean / 20, 2.0), math.log1p(k) / 10, float(k == 0), foreign, *grams(raw),
     ]
 
 
@@ -108,22 +124,8 @@ def fit(x: np.ndarray, y: np.ndarray, pairs: int = PAIRS, decay: float = 1e-3, r
         first, second = 0.9 * first + 0.1 * slope, 0.99 * second + 0.01 * slope**2
         weight = weight - 0.05 * (first / (1 - 0.9**t)) / (np.sqrt(second / (1 - 0.99**t)) + 1e-8)
     worth = z @ weight
-    rejected = len(bad) / len(y)
-    low, high = np.quantile(worth, [max(rejected - 1e-3, 0), min(rejected + 1e-3, 1)])
-    cut = _settle(worth, y, (low + high) / 2)
-    steep = _steepness(worth - cut, y)
-    return Model(mean, scale, weight, cut, steep)
-
-
-def _settle(worth: np.ndarray, y: np.ndarray, cut: float) -> float:
-    """Moves the quantile's threshold into the middle of the empty stretch around it, if there is one, where that
-    misplaces no more training rows."""
-    below, above = worth[worth < cut], worth[worth >= cut]
-    if not len(below) or not len(above):
-        return float(cut)
-    middle = (below.max() + above.min()) / 2
-    wrong = lambda c: int(((worth >= c) != (y == 1)).sum())
-    return float(middle if wrong(middle) <= wrong(cut) else cut)
+    cut = float(np.quantile(worth, (len(bad) - 0.5) / (len(y) - 1), method="midpoint"))  # between the last rejected place and the next
+    return Model(mean, scale, weight, cut, _steepness(worth - cut, y))
 
 
 def _steepness(gap: np.ndarray, y: np.ndarray) -> float:
@@ -142,26 +144,29 @@ def learn(docs: DataFrame, labels: DataFrame, limit: int = TRAINING_ROWS) -> Mod
     """Fits the model on labelled documents outside the held-out fold: at most ``limit`` of them, by a hash of id."""
     known = labels.where("quality in (0, 1) and doc_id is not null").where(remainder() != 0).select("doc_id", F.col("quality").alias("label")).distinct()
     chosen = known.orderBy(F.xxhash64("doc_id"), "label").limit(limit)
-    vector = F.pandas_udf(_vectors, "array<double>")
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select(vector("text").alias("x"), "label", "doc_id", digest(F.col("text")).alias("k"))
-    got = sorted(rows.collect(), key=lambda r: (r["doc_id"], r["k"], r["label"]))  # bounded by limit; sorted, so reruns agree
+    vector = F.pandas_udf(_vectors, "array<float>")
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "label").agg(F.min_by("text", digest(F.col("text"))).alias("text"))  # of rows with one id, one text
+    got = sorted(rows.select(vector("text").alias("x"), "label", "doc_id").collect(), key=lambda r: (r["doc_id"], r["label"]))  # bounded by limit; sorted, so reruns agree
     return fit(np.array([r["x"] for r in got]), np.array([r["label"] for r in got]))
 
 
 def classify(docs: DataFrame, labels: DataFrame, model: Model | None = None) -> DataFrame:
-    """The documents with held_out, score (0 to 1) and predicted (1 from CUT on).
+    """The documents with held_out, score (0 to 1) and predicted (1 from CUT on), in place of columns of those names.
+
+    Only the text counts for a score; a null text is scored as the empty one, and a text of any length as a whole.
+    Documents without an id are scored and count as held out. Repeated rows each keep a row; other columns stay as they
+    are. An empty table gives no rows; without labels of both kinds every score is one half. Labels other than 0 and 1
+    and labels without an id are left out; of rows that share an id, one text is learned from."""
+    return docs.withColumn("held_out", remainder() == 0).withColumn("score", _scorer(model or learn(docs, labels))("text")).withColumn("predicted", (F.col("score") >= CUT).cast("int"))
 
-    Only the text counts for a score; a null text is scored as the empty one. Documents without an id are scored and
-    count as held out. Repeated rows each keep a row; other columns stay as they are."""
-    model = model or learn(docs, labels)
 
+def _scorer(model: Model):
     def scores(texts: pd.Series) -> pd.Series:
         return pd.Series(model.score(np.array([features(t) for t in texts]).reshape(-1, FEATURES)))
 
-    score = F.pandas_udf(scores, "double")
-    return docs.withColumn("held_out", remainder() == 0).withColumn("score", score("text")).withColumn("predicted", (F.col("score") >= CUT).cast("int"))
+    return F.pandas_udf(scores, "double")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The documents that the classifier accepts, with their own columns."""
-    return classify(docs, labels).where("predicted = 1").select(*docs.columns)
+    """The documents that the classifier accepts, with their own columns under whatever names."""
+    return pack(docs).where(_scorer(learn(docs, labels))("row.text") >= CUT).select("row.*")

@@ -27,7 +27,7 @@ def op3_simhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return winnow.fingerprints(table(spark, sf_dir, "documents")).drop("hashes", "positions")
+    return winnow.fingerprints(table(spark, sf_dir, "documents"))
 
 
 def op5_ring_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,7 +17,7 @@ import hashlib
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from orbits.llm.text import digest
+from orbits.llm.text import digest, pack
 from orbits.storage import store
 
 CELLS = 1 << 14
@@ -66,33 +66,47 @@ def overflow(loads: dict[int, int], bounds: list[int], virtual: int = VIRTUAL_NO
     return out
 
 
-def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VIRTUAL_NODES, cells: int = CELLS, carry: bool = False) -> DataFrame:
+#: Rows that one cell is meant to hold where bounds hold, and the most cells: their loads reach the driver.
+CELL_ROWS, MOST_CELLS = 1 << 16, 1 << 20
+
+
+def cells_for(rows: int) -> int:
+    """Cells of a ring with bounds: CELLS, and more of them for very many rows, so that no cell outgrows a task."""
+    return min(MOST_CELLS, max(CELLS, 1 << (rows // CELL_ROWS).bit_length()))
+
+
+def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VIRTUAL_NODES, cells: int | None = None, carry: bool = False) -> DataFrame:
     """One row per document: doc_id, size, text_crc32, law, shard, slot, grown_shard.
 
     law ``rows``: each shard's bound is its even share of the rows, so counts are at most one apart.
     law ``bytes``: the bound is the even share of bytes; a document goes where its first byte falls.
-    law ``key``: no bound; id, text and shard count decide alone, and grown_shard is the place on a ring with one more.
+    law ``key``: no bound; id and shard count decide alone, and grown_shard is the place on a ring with one more.
 
-    A null text has no bytes and the checksum of the empty text; a null id is a value like any other. Rows that agree
-    in id and text share a cell and take consecutive places. Extra columns are ignored. An empty table gives no rows.
+    A null text has no bytes and the checksum of the empty text; a null id is a value like any other. Where bounds hold,
+    id and text say where on the ring a row stands; rows that agree in both share a cell and take consecutive places.
+    Extra columns are ignored. An empty table gives no rows. cells: None leaves it to the number of rows, but for law
+    ``key``, whose ring is the same for all tables.
 
-    carry: the documents' own columns come along, in front; none of them may be named like those above but doc_id.
+    carry: the documents' own columns come along, in front, whatever they are called; of two that are named alike, one
+    of a document's and one of those above, the one above stays.
     """
     if law not in LAWS or shards < 1:
         raise ValueError(f"law must be one of {LAWS} and shards at least 1")
     spark = docs.sparkSession
-    text = F.coalesce(F.col("text"), F.lit(""))
-    ring = F.xxhash64(F.col("doc_id"), digest(F.col("text")))
-    own = docs.columns if carry else ["doc_id"]
-    rows = docs.select(
-        *own,
+    text = F.coalesce(F.col("row.text"), F.lit(""))
+    ring = F.xxhash64(F.col("row.doc_id")) if law == "key" else F.xxhash64(F.col("row.doc_id"), digest(F.col("row.text")))
+    own = F.col("row") if carry else F.struct(F.col("row.doc_id").alias("doc_id")).alias("row")
+    rows = pack(docs if carry else docs.select("doc_id", "text")).select(
+        own,
+        F.col("row.doc_id").alias("id"),
         (F.octet_length(text).cast("long") + 1).alias("size"),
         F.crc32(F.encode(text, "utf-8")).alias("text_crc32"),
         ring.alias("pos"),
-        F.pmod(ring, F.lit(cells)).cast("int").alias("cell"),
     )
     rows = rows if carry else store(rows, "ring")  # short rows are kept, whole documents are read again
-    order = [F.col(c).asc_nulls_first() for c in ("pos", "doc_id", "text_crc32", "size")]
+    cells = cells or (CELLS if law == "key" else cells_for(docs.count()))
+    rows = rows.withColumn("cell", F.pmod("pos", F.lit(cells)).cast("int"))
+    order = [F.col(c).asc_nulls_first() for c in ("pos", "id", "text_crc32", "size")]
     if law == "key":
         grown, ring_now, ring_next = owners(shards + 1, virtual, cells), nodes(shards, virtual, cells), nodes(shards + 1, virtual, cells)
         places = [(c, ring_now[a][1], ring_next[b][1]) for c, (a, b) in enumerate(zip(owners(shards, virtual, cells), grown, strict=True))]
@@ -124,6 +138,8 @@ def shard(docs: DataFrame, shards: int = 8, law: str = "rows", virtual: int = VI
         starts.append((s, c, at.get(s, 0)))
         at[s] = at.get(s, 0) + n
     offsets = spark.createDataFrame(starts, "shard int, cell int, start long")
+    made = ("size", "text_crc32", "law", "shard", "slot", "grown_shard")
+    front = [F.col(f"row.`{c.replace('`', '``')}`") for c in (docs.columns if carry else ["doc_id"]) if c not in made]
     return placed.join(F.broadcast(offsets), ["shard", "cell"]).select(
-        *own, "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("start") + F.col("nth") - 1).alias("slot"), "grown_shard"
+        *front, "size", "text_crc32", F.lit(law).alias("law"), "shard", (F.col("start") + F.col("nth") - 1).alias("slot"), "grown_shard"
     )

@@ -1,15 +1,20 @@
-"""Near-duplicates by the exact Jaccard similarity of word shingles.
+"""Near copies by the exact Jaccard similarity of five-word shingles, SimHash links first.
 
-Two sets that share four fifths of their union share a shingle among the first
-fifth of each, in any order that all sets keep. So every distinct set emits that
-prefix, shingles common in a sample last, and equal shingles meet. Stars around a
-few pivots of every bucket link what is plainly one group; then all pairs of a
-bucket that still lie in different groups are compared, so that no link is lost.
+Fingerprints of the same shingles, linked by their balls, name the pairs that are compared first. A fingerprint loses
+most pairs near the bound, though, so the links are then completed: two sets that share four fifths of their union
+share a shingle among the first fifth of each, in any order that all sets keep. Shingles that many texts hold come
+last in that order, and before them those made of common words; equal shingles of such prefixes meet. Stars around a
+few pivots of every bucket link what is plainly one group; all pairs of a bucket that still lie in different groups
+are compared at the end, so that no link is lost.
+
+The order is counted over all texts: every batch of them hands over the shingles and words that recur in it. It
+decides how many pairs are compared, never which are found.
 """
 
 from __future__ import annotations
 
 import sys
+from collections import Counter
 
 import numpy as np
 import pandas as pd
@@ -19,62 +24,83 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from orbits.llm.components import components
+from orbits.llm.simhash import links, majority, only_first, run_hashes, split
 from orbits.llm.text import digest
 from orbits.storage import store
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])
 
 WORDS = 5
-SEED = 42
 #: Least similarity, as a fraction.
 NUM, DEN = 4, 5
-#: One text in SAMPLE is counted; a shingle in COMMON of those or more comes late. They set an order alone, no result.
-SAMPLE, COMMON, MOST = 8, 16, 100_000
-PIVOTS = 3
+#: A shingle that so many texts of a batch hold, and a word that stands so often in one, is counted; so many of the most
+#: frequent ones are sent to every task (12 bytes each, and some 60 a word).
+TEXTS, TIMES = 2, 32
+MOST_SHINGLES, MOST_WORDS = 1 << 20, 1 << 16
+PIVOTS = 2
 
 
-def shingles(text: str | None, words: int = WORDS, seed: int = SEED) -> np.ndarray:
-    """Distinct XXH64 of a text's word runs, as signed numbers; a text of fewer words is one run."""
-    found = (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: A-Z and ASCII white space alone
-    if not found:
-        return np.empty(0, np.int64)
-    size, run = min(words, len(found)), xxhash.xxh64_intdigest
-    n = len(found) - size + 1
-    parts = zip(*(found[k : n + k] for k in range(size)), strict=True)
-    return np.unique(np.fromiter((run(b" ".join(p), seed) for p in parts), np.uint64, n).view(np.int64))
+def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
+    """Distinct XXH64 of a text's word runs in ascending order, as signed numbers; a text of fewer words is one run."""
+    return np.unique(run_hashes(split(text), words).view(np.int64))
 
 
 def _sets(texts: pd.Series) -> pd.Series:
     return pd.Series([shingles(t) for t in texts], dtype="object")
 
 
-def _heads(common: np.ndarray, ranks: np.ndarray):
+def _name(s: np.ndarray) -> int:
+    return xxhash.xxh64_intdigest(s.tobytes()) - (1 << 63)
+
+
+def _profiles(texts: pd.Series) -> pd.DataFrame:
+    """A text's set by name and size, its fingerprint, and, with the batch's first text, what recurs in the batch."""
+    out, sets, uses = [], {}, Counter()
+    for t in texts:
+        found = split(t)
+        h = run_hashes(found, WORDS)
+        s = np.unique(h.view(np.int64))
+        name = _name(s)
+        if name not in sets:
+            sets[name] = s
+            uses.update(found)
+        out.append((name, majority(h)))
+    frame = pd.DataFrame(out, columns=["sid", "fp"])
+    values, held = np.unique(np.concatenate([*sets.values(), np.empty(0, np.int64)]), return_counts=True)
+    words = [(w, n) for w, n in uses.items() if n >= TIMES]
+    none = [[]] * (len(out) - 1)
+    for column, first in (("often", values[held >= TEXTS]), ("texts", held[held >= TEXTS].astype(np.int32)), ("words", [w for w, _ in words]), ("times", [n for _, n in words])):
+        frame[column] = pd.Series([first, *none][: len(out)], dtype="object")
+    return frame
+
+
+def _most(rows: DataFrame, value: str, count: str, most: int) -> list:
+    """The most frequent values with their counts over all batches: at most ``most``, whatever the input."""
+    both = rows.where(F.size(value) > 0).select(F.explode(F.arrays_zip(value, count)).alias("x")).groupBy(f"x.{value}").agg(F.sum(f"x.{count}").alias("n"))
+    return both.orderBy(F.desc("n"), value).limit(most).collect()
+
+
+def _heads(often: np.ndarray, ranks: np.ndarray, common: dict[bytes, int]):
     def heads(texts: pd.Series) -> pd.DataFrame:
         out = []
         for t in texts:
-            s = shingles(t)
+            found = split(t)
+            h = run_hashes(found, WORDS).view(np.int64)
+            s, at = np.unique(h, return_index=True)
             n = len(s)
+            size = min(WORDS, len(found))
+            use = np.concatenate([[0], np.cumsum([common.get(w, 0) for w in found], dtype=np.int64)])
+            usual = (use[size:] - use[: len(use) - size])[at] if n else np.empty(0, np.int64)
             late = np.zeros(n, np.int64)
-            if len(common):
-                at = np.minimum(np.searchsorted(common, s), len(common) - 1)
-                late = np.where(common[at] == s, ranks[at], 0)
-            first = s[np.lexsort((s, late))][: n - -(-NUM * n // DEN) + 1]
-            out.append((xxhash.xxh64_intdigest(s.tobytes()) - (1 << 63), n, first))
+            if len(often) and n:
+                spot = np.minimum(np.searchsorted(often, s), len(often) - 1)
+                late = np.where(often[spot] == s, ranks[spot], 0)
+            out.append((_name(s), n, s[np.lexsort((s, usual, late))][: n - -(-NUM * n // DEN) + 1]))
         return pd.DataFrame(out, columns=["sid", "n", "prefix"])
 
     return F.pandas_udf(heads, "sid long, n int, prefix array<long>")
 
 
-def _common(docs: DataFrame) -> tuple[np.ndarray, np.ndarray]:
-    """Common shingles in ascending order, and the rank of each by how many sampled texts hold it."""
-    some = docs.select("text").where(F.pmod(F.xxhash64("text"), F.lit(SAMPLE)) == 0).distinct()
-    counted = some.select(F.explode(F.pandas_udf(_sets, "array<long>")("text")).alias("shingle")).groupBy("shingle").count().where(F.col("count") >= COMMON)
-    top = counted.orderBy(F.desc("count"), "shingle").limit(MOST).collect()
-    values = np.array([r["shingle"] for r in top], np.int64)
-    order = np.argsort(values)
-    return values[order], np.arange(len(top), 0, -1, dtype=np.int64)[order]
-
-
 def _similar(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     """The pairs (a, b) whose sets are similar enough."""
     both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("sid").alias("b"), F.col("s").alias("sb")), "b")
@@ -82,54 +108,73 @@ def _similar(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return both.where(DEN * shared >= NUM * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
 
 
-def _rooted(met: DataFrame, roots: DataFrame | None) -> DataFrame:
+def _print_pairs(known: DataFrame) -> DataFrame:
+    """known: sid, fp, distinct. Pairs (a, b) of sets whose fingerprints are equal or linked, by each print's first set."""
+    firsts = known.groupBy("fp").agg(F.min("sid").alias("first"))
+    alike = known.join(firsts, "fp").where("sid <> first").select(F.col("first").alias("a"), F.col("sid").alias("b"))
+    side = lambda c: firsts.select(F.col("fp").alias(c), F.col("first").alias(f"{c}_sid"))
+    near = links(firsts.select("fp")).join(side("a"), "a").join(side("b"), "b").select(F.col("a_sid").alias("a"), F.col("b_sid").alias("b"))
+    return alike.unionByName(near)
+
+
+def _rooted(met: DataFrame, roots: DataFrame) -> DataFrame:
     """met with each set's group so far, in buckets that hold more than one group."""
-    if roots is None:
-        return met.withColumn("root", F.col("sid"))
     named = met.join(roots.withColumnRenamed("a", "sid"), "sid", "left").withColumn("root", F.coalesce("root", "sid"))
     mixed = named.groupBy("shingle").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x < y").select("shingle")
     return named.join(mixed, "shingle")
 
 
-def _pairs(left: DataFrame, right: DataFrame) -> DataFrame:
-    """Pairs (a, b), a < b, of one bucket and different groups whose sizes and places leave room for the similarity."""
+def _pairs(left: DataFrame, right: DataFrame, every: bool) -> DataFrame:
+    """Pairs (a, b), a < b, of one bucket and different groups whose sizes and places leave room for the similarity.
+    every: right holds all sets of a bucket, of which the smaller of a pair stands there with an early place."""
     other = right.select("shingle", *[F.col(c).alias(f"o_{c}") for c in ("sid", "n", "at", "root")])
     room = F.least(F.col("n") - F.col("at"), F.col("o_n") - F.col("o_at"))
     fits = (F.col("root") != F.col("o_root")) & (room * (NUM + DEN) >= NUM * (F.col("n") + F.col("o_n"))) & (DEN * F.least("n", "o_n") >= NUM * F.greatest("n", "o_n"))
+    if every:  # a pair shares 2 NUM / (NUM + DEN) of the smaller set at least, so that its place there comes so much earlier
+        other = other.where((NUM + DEN) * (F.col("o_n") - F.col("o_at")) >= 2 * NUM * F.col("o_n"))
+        fits = fits & (F.col("o_n") <= F.col("n"))
     return left.join(other, "shingle").where(fits).select(F.least("sid", "o_sid").alias("a"), F.greatest("sid", "o_sid").alias("b")).distinct()
 
 
 def classes(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, text_key, which tells rows with one id apart, and root, equal for documents that a
-    chain of similar ones connects. Texts without words are alike."""
-    keyed = docs.select("doc_id", "text", digest(F.col("text")).alias("text_key"))
-    rows = store(keyed.select("doc_id", "text_key", _heads(*_common(docs))("text").alias("h")).select("doc_id", "text_key", "h.*"), "heads")
-    own = store(rows.dropDuplicates(["sid"]).select("sid", "n", "text_key", F.posexplode("prefix").alias("at", "shingle")), "prefixes")
-    shared = own.groupBy("shingle").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("shingle")
-    met = store(own.join(shared, "shingle"), "met")
-    wanted = met.select("sid", "text_key").distinct()
-    texts = keyed.select("text_key", "text").join(wanted, "text_key").dropDuplicates(["sid"])
+    chain of similar ones connects.
+
+    Null, empty and blank texts have no shingles and are alike; a text of fewer than five words is one shingle. Repeated
+    rows each keep a row; a null id is an id like any other. Extra columns are ignored; an empty table gives no rows."""
+    key = digest(F.col("text")).alias("text_key")
+    seen = "sid long, fp long, often array<long>, texts array<int>, words array<binary>, times array<int>"
+    rows = store(docs.select("doc_id", key, F.pandas_udf(_profiles, seen)("text").alias("p")).select("doc_id", "text_key", "p.*"), "profiles")
+    top = _most(rows, "often", "texts", MOST_SHINGLES)
+    values = np.array([r[0] for r in top], np.int64)
+    order = np.argsort(values)
+    common = {bytes(r[0]): int(r[1]).bit_length() for r in _most(rows, "words", "times", MOST_WORDS)}
+    heads = _heads(values[order], np.arange(len(top), 0, -1, dtype=np.int64)[order], common)
+    own = docs.select(key, heads("text").alias("h")).select("text_key", "h.*").dropDuplicates(["sid"])
+    own = store(own, "heads")
+    spread = own.select("sid", "n", F.posexplode("prefix").alias("at", "shingle"))
+    shared = spread.groupBy("shingle").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("shingle")
+    met = store(spread.join(shared, "shingle"), "met")
+    pairs = store(_print_pairs(rows.select("sid", "fp").distinct()), "pairs")
+    wanted = met.select("sid").unionByName(pairs.select(F.explode(F.array("a", "b")).alias("sid"))).distinct().join(own.select("sid", "text_key"), "sid")
+    texts = docs.select(key, "text").join(wanted, "text_key").dropDuplicates(["text_key"])
     sets = store(texts.select("sid", F.pandas_udf(_sets, "array<long>")("text").alias("s")), "sets")
-    edges = roots = None
+    edges = store(_similar(pairs, sets), "similar")
+    roots = store(components(edges), "roots")
     for turn in range(PIVOTS + 1):
         named = store(_rooted(met, roots), "named")
         if turn < PIVOTS:
             least = named.groupBy("shingle").agg(F.min(F.struct(F.xxhash64("sid", F.lit(turn)).alias("h"), "sid", "n", "at", "root")).alias("p"))
-            right = least.select("shingle", "p.sid", "p.n", "p.at", "p.root")
+            found = _pairs(named, least.select("shingle", "p.sid", "p.n", "p.at", "p.root"), False)
         else:
-            right = named
-        new = store(_similar(_pairs(named, right), sets), "similar")
-        edges = new if edges is None else edges.unionByName(new)
+            found = _pairs(named, named, True)
+        edges = edges.unionByName(store(_similar(found, sets), "similar"))
         roots = store(components(edges), "roots")
-    found = rows.join(roots.withColumnRenamed("a", "sid"), "sid", "left")
-    return found.select("doc_id", "text_key", F.coalesce("root", "sid").alias("root"))
+    named = rows.select("doc_id", "text_key", "sid").join(roots.withColumnRenamed("a", "sid"), "sid", "left")
+    return named.select("doc_id", "text_key", F.coalesce("root", "sid").alias("root"))
 
 
 def keep_first(docs: DataFrame) -> DataFrame:
-    """The documents, all columns kept, with one document of each group left: the one with the smallest id (ties:
-    smallest text key)."""
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("keep_id"), F.col("text_key").alias("keep_key")))
-    kept = classes(docs).groupBy("root").agg(first.alias("k")).select("k.keep_id", "k.keep_key").distinct()
-    keyed = docs.withColumn("__key", digest(F.col("text")))
-    joined = keyed.join(kept, keyed["doc_id"].eqNullSafe(kept["keep_id"]) & (keyed["__key"] == kept["keep_key"]), "left_semi")
-    return joined.dropDuplicates(["doc_id", "__key"]).drop("__key")
+    """The documents, all columns kept under whatever names, with one document of each group left: the one with the
+    smallest id (ties: smallest text key)."""
+    return only_first(docs, classes(docs), F.col("root"))

@@ -16,11 +16,11 @@ import numpy as np
 import pandas as pd
 import xxhash
 from pyspark import cloudpickle
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from orbits.llm.components import components
-from orbits.llm.text import digest
+from orbits.llm.text import digest, pack, row_key
 from orbits.storage import store
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])
@@ -31,20 +31,32 @@ BITS = 2
 _CHUNK = 1 << 16
 
 
-def simhash(text: str | None, words: int = WORDS, seed: int = SEED) -> int:
-    """64 majority bits, as a signed number, over the XXH64 of a text's word shingles; 0 where there is no word."""
-    found = (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: A-Z and ASCII white space alone
+def split(text: str | None) -> list[bytes]:
+    """A text's words: A-Z lower-cased, parted by ASCII white space alone."""
+    return (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: lower() and split() know ASCII alone
+
+
+def run_hashes(found: list[bytes], words: int = WORDS, seed: int = SEED) -> np.ndarray:
+    """Unsigned XXH64 of every run of words, repeats included, in order; fewer words are one run, none has none."""
     if not found:
-        return 0
+        return np.empty(0, np.uint64)
     size, run = min(words, len(found)), xxhash.xxh64_intdigest
-    total, n = np.zeros(64, np.int64), len(found) - size + 1
-    for at in range(0, n, _CHUNK):
-        stop = min(n, at + _CHUNK)
-        parts = zip(*(found[at + k : stop + k] for k in range(size)), strict=True)
-        h = np.fromiter((run(b" ".join(p), seed) for p in parts), np.uint64, stop - at)
-        total += np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
-    bits = np.packbits(total * 2 > n, bitorder="little")
-    return int(bits.view(np.int64)[0])
+    n = len(found) - size + 1
+    parts = zip(*(found[k : n + k] for k in range(size)), strict=True)
+    return np.fromiter((run(b" ".join(p), seed) for p in parts), np.uint64, n)
+
+
+def majority(hashes: np.ndarray) -> int:
+    """The bits that over half of the hashes have set, as a signed number; 0 where there is none."""
+    total = np.zeros(64, np.int64)
+    for at in range(0, len(hashes), _CHUNK):
+        total += np.unpackbits(hashes[at : at + _CHUNK].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(total * 2 > len(hashes), bitorder="little").view(np.int64)[0]) if len(hashes) else 0
+
+
+def simhash(text: str | None, words: int = WORDS, seed: int = SEED) -> int:
+    """64 majority bits, as a signed number, over the XXH64 of a text's word shingles; 0 where there is no word."""
+    return majority(run_hashes(split(text), words, seed))
 
 
 def _fingerprints(texts: pd.Series) -> pd.Series:
@@ -85,11 +97,15 @@ def classes(docs: DataFrame, bits: int = BITS) -> DataFrame:
 
 def keep_first(docs: DataFrame, bits: int = BITS) -> DataFrame:
     """The documents, all columns kept, with one document of each component left: the one with the smallest id
-    (ties: smallest text key)."""
+    (ties: smallest text key). Other columns may have any names; repeated rows leave one."""
     held = classes(docs, bits)
-    group = F.struct("component_id", F.when(F.col("component_id").isNull(), F.col("fp")))
-    first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("keep_id"), F.col("text_key").alias("keep_key")))
-    kept = held.groupBy(group.alias("g")).agg(first.alias("k")).select("k.keep_id", "k.keep_key").distinct()
-    keyed = docs.withColumn("__key", digest(F.col("text")))
-    joined = keyed.join(kept, keyed["doc_id"].eqNullSafe(kept["keep_id"]) & (keyed["__key"] == kept["keep_key"]), "left_semi")
-    return joined.dropDuplicates(["doc_id", "__key"]).drop("__key")
+    return only_first(docs, held, F.struct("component_id", F.when(F.col("component_id").isNull(), F.col("fp"))))
+
+
+def only_first(docs: DataFrame, held: DataFrame, group: Column) -> DataFrame:
+    """The first document (smallest id, ties: smallest text key, null ids last) of each group of ``held``, which has
+    doc_id and text_key of every row. Documents are shuffled once: the join's key is also that of repeated rows."""
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), F.col("doc_id").alias("id"), F.col("text_key").alias("key")))
+    kept = held.groupBy(group.alias("g")).agg(first.alias("k")).select(row_key(F.col("k.id"), F.col("k.key")).alias("at")).distinct()
+    packed = pack(docs).withColumn("at", row_key(F.col("row.doc_id"), digest(F.col("row.text"))))
+    return packed.join(kept, "at", "left_semi").dropDuplicates(["at"]).select("row.*")

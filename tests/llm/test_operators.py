@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import hashlib
 import re
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -172,6 +173,10 @@ def test_ring_key_and_bytes(spark):
     assert {r["grown_shard"] for r in rows if r["grown_shard"] != r["shard"]} == {8}
     again = ring.shard(df.where("doc_id < 50"), law="key").collect()
     assert {r["doc_id"]: r["shard"] for r in again}.items() <= {r["doc_id"]: r["shard"] for r in rows}.items()
+    same = docs(spark, [(1, f"text {k}", "s") for k in range(6)])
+    assert len({r["shard"] for r in ring.shard(same, law="key").collect()}) == 1  # the id alone decides
+    now, more = ({r["doc_id"]: r["shard"] for r in ring.shard(df, shards=n).collect()} for n in (8, 9))
+    assert sum(now[k] != more[k] for k in now) <= 100  # of 400; a new ninth shard takes 44 at least
     sizes = Counter()
     for r in ring.shard(df, law="bytes").collect():
         sizes[r["shard"]] += r["size"]
@@ -281,36 +286,37 @@ def test_perfect_hash():
     keys = np.unique(np.random.default_rng(3).integers(-(1 << 62), 1 << 62, 5000))
     table = linedup.PerfectHash.load(linedup.PerfectHash.build(keys).dump())
     assert sorted(table.slots(keys)) == list(range(len(keys)))
-    blob = linedup._index(linedup.pd.DataFrame({"shard": 0, "hi": [5, 5, 9], "lo": [1, 2, 3], "docs": [2, 3, 4], "first": [7, 8, 9]}))["arrays"][0]
-    count, owner = linedup.Index(blob).probe(np.array([5, 5, 9, 9, 4]), np.array([1, 2, 3, 4, 1]))
-    assert list(count) == [2, 3, 4, 0, 0] and list(owner) == [7, 8, 9, 0, 0]
+    blob = linedup._index(linedup.pd.DataFrame({"shard": 0, "hi": [5, 5, 9, 5, 9, 6], "lo": [1, 2, 3, 2, 3, 8], "docs": [2, 3, 4, 1, 1, 2], "first": [7, 8, 9, 3, 20, 4], "last": [9, 9, 10, 3, 20, 4]}))["arrays"][0]
+    count, owner = linedup.Index(blob).probe(np.array([5, 5, 9, 9, 4, 6]), np.array([1, 2, 3, 4, 1, 8]))
+    assert list(count) == [2, 4, 5, 0, 0, 1] and list(owner)[:3] == [7, 3, 9]
 
 
 # ---- winnowing
 
 
-def brute_marks(t):
-    w = words(low(t))
-    h = [xxhash.xxh64_intdigest(x.encode(), 42) for x in w]
+def brute_marks(t, gram=5, window=4):
+    full, signed = (1 << 64) - 1, lambda v: v - (1 << 64) if v >> 63 else v
+    h = [xxhash.xxh64_intdigest(x.encode(), 42) for x in words(low(t))]
     if not h:
         return []
-
-    def chain(values):
+    if len(h) < gram:
         seed = 42
-        for v in values:
+        for v in h:
             seed = xxhash.xxh64_intdigest(v.to_bytes(8, "little"), seed)
-        return seed >> 23
-
-    g = [chain(h[i : i + 5]) for i in range(len(h) - 4)] if len(h) >= 5 else [chain(h)]
-    if len(g) <= 4:
-        p = max(i for i in range(len(g)) if g[i] == min(g))
-        return [(g[p], p)]
+        return [(signed(seed), 0)]
+    rolled, g = 0, []
+    turn = lambda v, k: (v << k | v >> 64 - k) & full
+    for i, v in enumerate(h):  # one word in, one word out
+        rolled = turn(rolled, 1) ^ v ^ (turn(h[i - gram], gram) if i >= gram else 0)
+        if i >= gram - 1:
+            g.append(xxhash.xxh64_intdigest(rolled.to_bytes(8, "little"), 42))
     out = []
-    for i in range(len(g) - 3):
-        p = max(j for j in range(i, i + 4) if g[j] == min(g[i : i + 4]))
-        if not out or out[-1][1] != p:
-            out.append((g[p], p))
-    return list(dict.fromkeys(out))
+    for i in range(max(1, len(g) - window + 1)):
+        near = range(i, min(i + window, len(g)))
+        p = max(j for j in near if g[j] >> 31 == min(g[x] >> 31 for x in near))
+        if (signed(g[p]), p) not in out[-window:]:
+            out.append((signed(g[p]), p))
+    return out
 
 
 def test_winnowing(spark, odd, none):
@@ -390,10 +396,8 @@ def test_page_field(spark):
     field = htmlcrf.train(htmlcrf.labelled_pages(400), rounds=200)
     writer, right, total = htmlcrf.Writer(77), 0, 0
     for _ in range(100):
-        found = htmlcrf.blocks(writer.page(), marked=True)
-        want = ['data-keep="1"' in b.path[-1] for b in found]
-        for b in found:
-            b.path = b.path[:-1]
+        found = htmlcrf.blocks(writer.page())
+        want = [b.node is not None and htmlcrf.KEPT in b.node.attrs for b in found]
         got = field.decode(found)
         right += sum(a == b for a, b in zip(want, got, strict=True))
         total += len(want)
@@ -406,7 +410,20 @@ def test_page_field(spark):
     rows = spark.createDataFrame([(1, "u", page), (2, None, None), (3, "u", ""), (3, "u", "plain < text"), (None, "u", page)], "page_id long, url string, html string")
     got = {(r["page_id"], r["n_chars"]): r["text"] for r in htmlcrf.main_texts(rows, field).collect()}
     text = "A title that says it\nFirst & foremost, a bold text of some length that goes on and on.\nSecond part of it, which is long enough too."
-    assert got[1, len(text)] == text and got[None, len(text)] == text and got[2, 0] == "" and got[3, 0] == "" and len(got) == 4
+    assert got[1, len(text)] == text and got[None, len(text)] == text and got[2, 0] == "" and got[3, 0] == "" and len(got) == 5
+
+
+def test_pages_of_odd_shape():
+    """Lists of links inside an article, prose without a frame or without tags, and depth that must not cost its square."""
+    field = htmlcrf.trained()
+    say = "Some text that is longer than the links below, of course."
+    page = f"<html><body><nav><a href=/>Home</a></nav><article><h1>Title</h1><p>{say}</p><ul><li><a href=a>One</a></li><li><a href=b>Two</a></li></ul><p>And the end of it.</p></article></body></html>"
+    assert field.extract(page) == f"Title\n{say}\nOne\nTwo\nAnd the end of it."
+    assert field.extract(f"<p>{say}</p>") == say
+    assert field.extract(f"{say} It has no tags at all, but goes on.") == f"{say} It has no tags at all, but goes on."
+    began = time.time()
+    assert len(htmlcrf.blocks("<div>x " * 40_000 + "</p>" * 40_000)) == 40_000 and len(htmlcrf.blocks("<td>x " * 40_000)) == 40_000
+    assert time.time() - began < 10
 
 
 def test_viterbi_is_the_best_path():
@@ -436,6 +453,40 @@ def test_blocks_of_odd_pages():
 # ---- conversations
 
 
+def brute_pairs(rows):
+    """(conv_id, prompt, chosen, rejected) by plain walks over the turns."""
+    by = defaultdict(list)
+    for c, t, r, x in rows:
+        by[c].append((t is not None, t or 0, r or "", x or ""))
+    convs = {c: [(r, x) for _, _, r, x in sorted(v)] for c, v in by.items()}
+    said = {c: [k for k, (r, _) in enumerate(v) if r == "assistant"] for c, v in convs.items()}
+    order = sorted((c for c in convs if said[c]), key=lambda c: (c is not None, c or 0))
+    say = lambda turns: "".join(f"<|{r}|>\n{x}<|end|>\n" for r, x in turns)
+    out = []
+    for k, c in enumerate(order):
+        other = convs[n := order[(k + 1) % len(order)]][said[n][-1]][1]
+        at = said[c][(c or 0) % len(said[c])]
+        chosen, rejected = convs[c][: said[c][-1] + 1], [*convs[c][:at], ("assistant", other)]
+        n = next((j for j, (a, b) in enumerate(zip(chosen, rejected, strict=False)) if a != b), min(len(chosen), len(rejected)))
+        out.append((c, n, say(chosen[:n]), say(chosen[n:]), say(rejected[n:])))
+    return sorted(out, key=repr)
+
+
+def test_preference_by_brute_force(spark):
+    """Repeated rows, empty and missing texts, ties in turn, and pairs that part at other turns than the last."""
+    r = np.random.default_rng(9)
+    rows = [(int(c), int(t), ["user", "assistant", "system", None][int(r.integers(0, 4))], ["", None, "yes", "no", "a\nb"][int(r.integers(0, 5))]) for c in range(60) for t in range(int(r.integers(1, 9)))]
+    rows += rows[:25] + [(70, None, "assistant", "first"), (70, 0, "assistant", "second"), (70, 0, "user", "tie"), (-3, 0, "assistant", "x"), (None, 0, "assistant", "none"), (None, 1, "assistant", "more")]
+    got = preference.format_pairs(preference.reply_pairs(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"))).collect()
+    want = brute_pairs(rows)
+    assert sorted(((x["conv_id"], x["n_common"], x["prompt"], x["chosen_text"], x["rejected_text"]) for x in got), key=repr) == want
+    assert len({n for _, n, *_ in want}) > 4
+    for x in got:
+        for spans, text in ((x["chosen_spans"], x["chosen_text"]), (x["rejected_spans"], x["rejected_text"])):
+            parts = [text[int(s.split("-")[0]) : int(s.split("-")[1])] for s in spans.split(",") if s]
+            assert len(parts) == text.count("<|assistant|>") and all(p.endswith("<|end|>") for p in parts)
+
+
 def test_preference(spark):
     rows = [
         (1, 0, "user", "q"), (1, 1, "assistant", "a1"), (2, 1, "assistant", "a2"), (2, 0, "user", "q2"), (2, 2, "user", "thanks"), (3, 0, "user", "no reply"), (4, 0, "assistant", None),
@@ -448,7 +499,7 @@ def test_preference(spark):
     assert got[1]["prompt"] == say("user", "q") and got[1]["chosen_text"] == say("assistant", "a1") and got[1]["rejected_text"] == say("assistant", "a2")
     assert got[4]["prompt"] == "" and got[4]["rejected_text"] == say("assistant", "an")
     assert got[None]["rejected_text"] == say("assistant", "a1")
-    assert got[5]["n_common"] == 4 and got[5]["chosen_text"] == got[5]["rejected_text"] == "" and got[5]["chosen_spans"] == ""
+    assert got[5]["n_common"] == 4 and got[5]["chosen_text"] == got[5]["rejected_text"] == "" and got[5]["chosen_spans"] == ""  # 5 modulo 2: its second reply
     low_, high = map(int, got[1]["chosen_spans"].split("-"))
     assert got[1]["chosen_text"][low_:high] == "a1<|end|>"
     assert preference.summary(df.limit(0)).count() == 0

@@ -7,8 +7,9 @@ from collections import Counter
 import pytest
 
 import corpus_pipeline
-from orbits.llm import decontaminate, mixing, quality, simhash
+from orbits.llm import decontaminate, mixing, quality
 from orbits.storage import store
+from tests.llm.test_shingles import kept_by_brute_force
 
 SF = "/root/testdata/sf0.001"
 
@@ -38,8 +39,8 @@ def test_each_stage_decides(spark, stages):
     labels = spark.read.parquet(f"{SF}/labels.parquet")
     rated = quality.classify(stages["documents"], labels)
     assert ids(stages["quality_filter"]) == ids(rated.where("predicted = 1"))
-    classes = simhash.classes(stages["quality_filter"])
-    assert ids(stages["near_duplicates"]) == Counter(r[0] for r in classes.select("component_id").distinct().collect())
+    rows = [(r["doc_id"], r["text"]) for r in stages["quality_filter"].collect()]
+    assert sorted(ids(stages["near_duplicates"])) == kept_by_brute_force(rows)  # near copies by the stage's own law: five words, 0.8
     items = spark.read.parquet(f"{SF}/benchmark.parquet")
     bad = decontaminate.contamination(stages["near_duplicates"], items).where("contaminated")
     assert ids(stages["decontamination"]) == ids(stages["near_duplicates"]) - ids(bad)
