@@ -25,8 +25,8 @@ from pyspark.sql import functions as F
 
 from orbits.llm.components import components
 from orbits.llm.simhash import links, majority, only_first, run_hashes, split
-from orbits.llm.text import digest
-from orbits.storage import store
+from orbits.llm.text import digest, row_key
+from orbits.storage import Stored, store
 
 cloudpickle.register_pickle_by_value(sys.modules[__name__])
 
@@ -36,8 +36,10 @@ NUM, DEN = 4, 5
 #: A shingle that so many texts of a batch hold, and a word that stands so often in one, is counted; so many of the most
 #: frequent ones are sent to every task (12 bytes each, and some 60 a word).
 TEXTS, TIMES = 2, 32
-MOST_SHINGLES, MOST_WORDS = 1 << 20, 1 << 16
+MOST_SHINGLES, MOST_WORDS = 1 << 17, 1 << 15
 PIVOTS = 2
+#: Names of sets that pairs ask for are sent to every task up to so many bytes, at so many each; more are shuffled.
+BROADCAST_BYTES, ASKED_WIDTH = 32 << 20, 64
 
 
 def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
@@ -101,11 +103,27 @@ def _heads(often: np.ndarray, ranks: np.ndarray, common: dict[bytes, int]):
     return F.pandas_udf(heads, "sid long, n int, prefix array<long>")
 
 
-def _similar(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose sets are similar enough."""
-    both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("sid").alias("b"), F.col("s").alias("sb")), "b")
-    shared = F.size(F.array_intersect("sa", "sb"))
-    return both.where(DEN * shared >= NUM * (F.size("sa") + F.size("sb") - shared)).select("a", "b")
+class _Judge:
+    """Compares pairs of sets. Only the sets that some pair asks for are made, each from one text."""
+
+    def __init__(self, docs: DataFrame, own: DataFrame):
+        """own: sid, at (the row key of one document with that set)."""
+        self.texts, self.own = docs.select(row_key(F.col("doc_id"), digest(F.col("text"))).alias("at"), "text"), own
+
+    def similar(self, pairs: DataFrame) -> DataFrame:
+        """The pairs (a, b) whose sets are similar enough."""
+        pairs = store(pairs, "pairs")
+        asked = store(pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct().join(self.own, "sid"), "asked")
+        n = asked.count()
+        wanted = F.broadcast(asked) if n * ASKED_WIDTH <= BROADCAST_BYTES else asked
+        texts = self.texts.join(wanted, "at").dropDuplicates(["sid"])
+        held = Stored(texts.select("sid", F.pandas_udf(_sets, "array<long>")("text").alias("s")), "sets")
+        sets = held.df
+        both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("sid").alias("b"), F.col("s").alias("sb")), "b")
+        shared = F.size(F.array_intersect("sa", "sb"))
+        found = store(both.where(DEN * shared >= NUM * (F.size("sa") + F.size("sb") - shared)).select("a", "b"), "similar")
+        held.drop()
+        return found
 
 
 def _print_pairs(known: DataFrame) -> DataFrame:
@@ -150,25 +168,24 @@ def classes(docs: DataFrame) -> DataFrame:
     order = np.argsort(values)
     common = {bytes(r[0]): int(r[1]).bit_length() for r in _most(rows, "words", "times", MOST_WORDS)}
     heads = _heads(values[order], np.arange(len(top), 0, -1, dtype=np.int64)[order], common)
-    own = docs.select(key, heads("text").alias("h")).select("text_key", "h.*").dropDuplicates(["sid"])
-    own = store(own, "heads")
+    at = row_key(F.col("doc_id"), digest(F.col("text"))).alias("at")
+    own = store(docs.select(at, heads("text").alias("h")).select("at", "h.*").dropDuplicates(["sid"]), "heads")
+    judge = _Judge(docs, own.select("sid", "at"))
     spread = own.select("sid", "n", F.posexplode("prefix").alias("at", "shingle"))
     shared = spread.groupBy("shingle").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("shingle")
     met = store(spread.join(shared, "shingle"), "met")
-    pairs = store(_print_pairs(rows.select("sid", "fp").distinct()), "pairs")
-    wanted = met.select("sid").unionByName(pairs.select(F.explode(F.array("a", "b")).alias("sid"))).distinct().join(own.select("sid", "text_key"), "sid")
-    texts = docs.select(key, "text").join(wanted, "text_key").dropDuplicates(["text_key"])
-    sets = store(texts.select("sid", F.pandas_udf(_sets, "array<long>")("text").alias("s")), "sets")
-    edges = store(_similar(pairs, sets), "similar")
+    edges = judge.similar(_print_pairs(rows.select("sid", "fp").distinct()))
     roots = store(components(edges), "roots")
     for turn in range(PIVOTS + 1):
-        named = store(_rooted(met, roots), "named")
+        held = Stored(_rooted(met, roots), "named")
+        named = held.df
         if turn < PIVOTS:
             least = named.groupBy("shingle").agg(F.min(F.struct(F.xxhash64("sid", F.lit(turn)).alias("h"), "sid", "n", "at", "root")).alias("p"))
             found = _pairs(named, least.select("shingle", "p.sid", "p.n", "p.at", "p.root"), False)
         else:
             found = _pairs(named, named, True)
-        edges = edges.unionByName(store(_similar(found, sets), "similar"))
+        edges = edges.unionByName(judge.similar(found))
+        held.drop()
         roots = store(components(edges), "roots")
     named = rows.select("doc_id", "text_key", "sid").join(roots.withColumnRenamed("a", "sid"), "sid", "left")
     return named.select("doc_id", "text_key", F.coalesce("root", "sid").alias("root"))
