@@ -18,6 +18,22 @@ from orbits.storage import store
 
 #: Bits after which a long chain of rounds is written out, so that plans stay short.
 CUT_ROUNDS = 5
+#: Places of one label that a query opens and sorts as they are; more of them are addressed by a second matrix.
+TIES = 256
+#: Positions that are joined as one block where stretches are opened, and blocks that one row lists.
+BLOCK, LISTED = 16, 4096
+
+
+def opened(ranges: DataFrame, array: DataFrame, lo: Column, hi: Column) -> DataFrame:
+    """The columns of ranges beside every (pos, i, label) of the array with pos in lo..hi. Stretches are cut into blocks
+    in two steps, so that one of any length is listed in short rows and spreads over all tasks."""
+    r = ranges.withColumns({"__lo": lo.cast("long"), "__hi": hi.cast("long")}).where("__lo <= __hi")
+    r = r.withColumns({"__b1": F.floor((F.col("__lo") - 1) / BLOCK).cast("long"), "__b2": F.floor((F.col("__hi") - 1) / BLOCK).cast("long")})
+    r = r.withColumn("__s", F.explode(F.sequence(F.floor(F.col("__b1") / LISTED).cast("long"), F.floor(F.col("__b2") / LISTED).cast("long"))))
+    first, last = F.greatest("__b1", F.col("__s") * LISTED), F.least("__b2", F.col("__s") * LISTED + LISTED - 1)
+    r = r.withColumn("__blk", F.explode(F.sequence(first, last)))
+    rows = array.select("pos", "i", "label", F.floor((F.col("pos") - 1) / BLOCK).cast("long").alias("__blk"))
+    return r.join(rows, "__blk").where("pos BETWEEN __lo AND __hi").drop("__lo", "__hi", "__b1", "__b2", "__s", "__blk")
 
 
 class RangeMin:
@@ -75,7 +91,7 @@ class Wavelet:
             self.zeros.append(total)
             self.orders.append(rows.select("pos", "i", "label", *extra))
             now = rows.select(F.when(F.col("b") == 0, F.col("z") + 1).otherwise(F.lit(total) + F.col("pos") - F.col("z")).alias("pos"), "i", "label", *extra)
-        self.bottom = store(now, "wavelet")
+        self.bottom, self._ties = store(now, "wavelet"), None
         self.orders.append(self.bottom)
 
     def _looked_up(self, frontier: DataFrame, level: int) -> DataFrame:
@@ -172,8 +188,23 @@ class Wavelet:
     def elements(self, leaves: DataFrame) -> DataFrame:
         """The elements (qid, elem, label, and other columns) of leaf stretches, one row each."""
         keep = [c for c in leaves.columns if c not in ("lo", "hi", "label")]
-        rows = leaves.where("lo < hi").select(*keep, F.explode(F.sequence(F.col("lo") + 1, F.col("hi"))).alias("pos"))
-        return rows.join(self.bottom, "pos").select(*keep, F.col("i").alias("elem"), "label")
+        return opened(leaves.drop("label"), self.bottom, F.col("lo") + 1, F.col("hi")).select(*keep, F.col("i").alias("elem"), "label")
+
+    @property
+    def ties(self) -> Wavelet:
+        """A second matrix over the sorted array, whose labels are the elements: the r-th element within a label without
+        opening the label. Made when a query first meets a label of more than TIES places."""
+        if self._ties is None:
+            rows = self.bottom.select("pos", "i", F.col("i").alias("label"))
+            self._ties = Wavelet(rows, rows.agg(F.max("i")).first()[0] or 1)
+        return self._ties
+
+    def _sized(self, leaves: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+        """Leaf stretches of queries with few places, and of those with many, if there are any."""
+        whole = F.sum(F.col("hi") - F.col("lo")).over(Window.partitionBy("qid"))
+        held = store(leaves.withColumn("__all", whole), "leaves")
+        many = held.where(F.col("__all") > TIES).drop("__all")
+        return held.where(F.col("__all") <= TIES).drop("__all"), None if many.isEmpty() else many.withColumn("lo", F.col("lo") + 1)
 
     def report(self, ranges: DataFrame) -> DataFrame:
         """ranges: qid, lo, hi, l1, l2. (qid, elem, label) of every element with a label in l1..l2."""
@@ -181,30 +212,43 @@ class Wavelet:
 
     def select_elements(self, ranges: DataFrame, smallest: bool = True) -> DataFrame:
         """(qid, elem, label) with the r-th label; within a label, elements in ascending order."""
-        rows = self.elements(self.select(ranges, smallest))
+        few, many = self._sized(self.select(ranges, smallest))
         nth = F.row_number().over(Window.partitionBy("qid").orderBy("elem"))
-        return rows.withColumn("nth", nth).where("nth = r").select("qid", "elem", "label")
+        found = self.elements(few).withColumn("nth", nth).where("nth = r").select("qid", "elem", "label")
+        if many is None:
+            return found
+        label = many.groupBy("qid").agg(F.max("label").alias("label"))
+        at = self.ties.select(many.drop("label")).groupBy("qid").agg(F.max("label").alias("elem"))
+        return found.unionByName(at.join(label, "qid").select("qid", "elem", "label"))
 
     def top_r(self, ranges: DataFrame, largest: bool = True) -> DataFrame:
         """ranges: qid, lo, hi, r. (qid, rank, elem, label): the r elements with the largest labels, or all where there
-        are fewer; within a label, elements in ascending order. Only labels up to the r-th are opened."""
+        are fewer; within a label, elements in ascending order. Labels before that of the r-th place are opened, fewer
+        than r elements; of that label the places left, or TIES where it has no more."""
         whole = Window.partitionBy("qid")
         sized = ranges.where("lo <= hi").withColumn("size", F.sum(F.col("hi") - F.col("lo") + 1).over(whole))
         sized = sized.withColumn("r", F.least(F.col("r").cast("long"), F.col("size"))).drop("size")
-        edge = self.select(sized, smallest=not largest).groupBy("qid").agg(F.max("label").alias("edge"), F.max("r").alias("left"))
-        bounded = sized.join(edge, "qid")
+        edge = store(self.select(sized, smallest=not largest), "edge")
+        few, many = self._sized(edge)
+        nth = F.row_number().over(Window.partitionBy("qid").orderBy("elem"))
+        last = self.elements(few).withColumn("nth", nth).where("nth <= r").select("qid", "elem", "label")
+        if many is not None:
+            label = many.groupBy("qid").agg(F.max("label").alias("edge"))
+            upto = self.ties.select(many.drop("label")).groupBy("qid").agg(F.max("label").alias("upto"))
+            taken = self.ties.leaves(many.join(upto, "qid"), F.lit(0).cast("long"), F.col("upto"))
+            last = last.unionByName(self.ties.elements(taken).join(label, "qid").select("qid", "elem", F.col("edge").alias("label")))
         top = F.lit((1 << self.bits) - 1).cast("long")
-        l1, l2 = (F.col("edge"), top) if largest else (F.lit(0).cast("long"), F.col("edge"))
-        rows = self.elements(self.leaves(bounded, l1, l2)).join(sized.select("qid", "r").distinct(), "qid")
+        bounded = sized.join(edge.groupBy("qid").agg(F.max("label").alias("edge")), "qid")
+        l1, l2 = (F.col("edge") + 1, top) if largest else (F.lit(0).cast("long"), F.col("edge") - 1)
+        rows = self.elements(self.leaves(bounded, l1, l2)).select("qid", "elem", "label").unionByName(last)
         key = F.col("label").desc() if largest else F.col("label")
         rank = F.row_number().over(Window.partitionBy("qid").orderBy(key, "elem"))
-        return rows.withColumn("rank", rank).where("rank <= r").select("qid", F.col("rank").cast("int").alias("rank"), "elem", "label")
+        return rows.select("qid", rank.cast("int").alias("rank"), "elem", "label")
 
 
 def elements(array: DataFrame, ranges: DataFrame) -> DataFrame:
     """(qid, elem, label) of every position of every stretch."""
-    rows = ranges.where("lo <= hi").select("qid", F.explode(F.sequence("lo", "hi")).alias("pos"))
-    return rows.join(array, "pos").select("qid", F.col("i").alias("elem"), "label")
+    return opened(ranges, array, F.col("lo"), F.col("hi")).select("qid", F.col("i").alias("elem"), "label")
 
 
 def sizes(ranges: DataFrame) -> DataFrame:

@@ -18,19 +18,16 @@ MAX_ROUNDS = 64
 
 def cycle_nodes(fn: DataFrame) -> DataFrame:
     """(i, f) of the elements on cycles: the image of ever more steps, until the function permutes it."""
-    held = Stored(fn.select("i", "f", F.col("f").alias("g")), "image")
-    size = held.df.count()
+    held = Stored(fn.select("i", "f", F.col("f").alias("g")), "image", F.lit(True))
     for _ in range(MAX_ROUNDS):
+        # what stays is an image of as many steps as g leads, and so are its own images: both joins keep every row of it
         image = held.df.select(F.col("g").alias("i")).distinct()
-        kept = Stored(held.df.join(image, "i"), "image")
-        now = kept.df.count()
+        ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"))
+        new = Stored(held.df.join(image, "i").join(ahead, "g").select("i", "f", F.col("h").alias("g")), "image", F.lit(True))
         held.drop()
-        if now == size:
-            return kept.df.select("i", "f")
-        ahead = kept.df.select(F.col("i").alias("g"), F.col("g").alias("h"))
-        held = Stored(kept.df.join(ahead, "g").select("i", "f", F.col("h").alias("g")), "image")
-        kept.drop()
-        size = now
+        if new.seen == held.seen:
+            return new.df.select("i", "f")
+        held = new
     raise RuntimeError("the image did not settle")
 
 
@@ -42,11 +39,11 @@ def decompose(fn: DataFrame) -> DataFrame:
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("m").alias("m2"), (F.col("d") + (1 << j)).alias("d2"))
         both = held.df.join(ahead, "g")
         take = F.col("m2") < F.col("m")
-        new = Stored(both.select("i", "f", F.col("h").alias("g"), F.when(take, F.col("m2")).otherwise(F.col("m")).alias("m"), F.when(take, F.col("d2")).otherwise(F.col("d")).alias("d")), "orbit")
+        row = both.select("i", "f", F.col("h").alias("g"), F.when(take, F.col("m2")).otherwise(F.col("m")).alias("m"), F.when(take, F.col("d2")).otherwise(F.col("d")).alias("d"), take.alias("took"))
+        new = Stored(row, "orbit", F.col("took"))
         held.drop()
         held = new
-        after = held.df.select(F.col("i").alias("f"), F.col("m").alias("mf"))
-        if held.df.join(after, "f").where("m <> mf").isEmpty():
+        if not held.seen:  # where no window grew by a smaller element, each holds its whole cycle's least one
             break
     sizes = held.df.groupBy(F.col("m").alias("comp")).agg(F.count(F.lit(1)).alias("c"))
     return held.df.select("i", F.col("m").alias("comp"), "d").join(sizes, "comp").select("i", "comp", "c", F.pmod(F.col("c") - F.col("d"), F.col("c")).alias("pos"))
@@ -61,14 +58,14 @@ def tails(fn: DataFrame, on_cycle: DataFrame) -> DataFrame:
     )
     ends = row.where("done").select(F.col("i").alias("g")).withColumn("__end", F.lit(True))
     row = row.join(ends, "g", "left").select("i", "g", "d", F.coalesce("__end", F.lit(False)).alias("done"))
-    held = Stored(row, "tails")
+    held = Stored(row, "tails", ~F.col("done"))
     for _ in range(MAX_ROUNDS):
-        going = held.df.where("not done")
-        if going.isEmpty():
+        if not held.seen:
             break
+        going = held.df.where("not done")
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("d").alias("d2"), F.col("done").alias("done2"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), (F.col("d") + F.col("d2")).alias("d"), F.col("done2").alias("done"))
-        new = Stored(held.df.where("done").unionByName(moved), "tails")
+        new = Stored(held.df.where("done").unionByName(moved), "tails", ~F.col("done"))
         held.drop()
         held = new
     return held.df.select("i", F.col("g").alias("entry"), F.col("d").alias("tail"))

@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from orbits.functions.columns import shift_right
+from orbits.operators.grids import dominance_sum
 from orbits.operators.tree import close_pos, open_pos
 from orbits.plans import prefix
 from orbits.storage import store
@@ -102,6 +103,11 @@ class Extraction:
         sums = found.groupBy("qid").agg(F.sum(F.col("sign") * F.coalesce("node.gdepth", F.lit(0))).alias("cnt"))
         return paths.select("qid").distinct().join(sums, "qid", "left").select("qid", F.coalesce("cnt", F.lit(0)).cast("long").alias("cnt"))
 
+    def parent_labelled(self, probes: DataFrame) -> DataFrame:
+        """probes: qid, i, a. (qid, anc): the lowest ancestor-or-self labelled a, of any element; null if there is none."""
+        found = self.nearest(probes.select("qid", "i", F.lit(0).alias("lev"), F.col("a").cast("long").alias("grp")))
+        return found.select("qid", F.col("node.i").alias("anc"))
+
     def frontier(self, probes: DataFrame) -> DataFrame:
         """(qid, calls): lookups a query needs."""
         return probes.select("qid", F.size(dyadic(F.col("l1"), F.col("l2"), self.bits)).alias("calls"))
@@ -115,10 +121,10 @@ def extract(coords: DataFrame, l1: int, l2: int) -> DataFrame:
 
 
 def pre_rank(coords: DataFrame, probes: DataFrame) -> DataFrame:
-    """probes: qid, i, a. (qid, cnt): elements labelled a with a preorder at most the element's."""
+    """probes: qid, i, a. (qid, cnt): elements labelled a that precede the element in preorder, itself not counted."""
     n = coords.count()
     ranked = prefix.before(coords.select("label", "pre"), ["label"], "pre", F.lit(1), n, "r").select(F.col("label").alias("a"), "pre", (F.col("r") + 1).alias("cnt"))
-    asked = probes.join(coords.select("i", "pre"), "i")
+    asked = probes.join(coords.select("i", (F.col("pre") - 1).alias("pre")), "i")
     found = prefix.last_before(asked, ranked, ["a"], "pre", "cnt", n, "cnt")
     return found.select("qid", F.coalesce("cnt", F.lit(0)).cast("long").alias("cnt"))
 
@@ -130,9 +136,9 @@ def pre_select(coords: DataFrame, probes: DataFrame) -> DataFrame:
     return probes.join(ranked, ["a", "nth"], "left").select("qid", "elem")
 
 
-def pre_count(coords: DataFrame) -> DataFrame:
-    """(a, cnt): elements with each label."""
-    return coords.groupBy(F.col("label").alias("a")).agg(F.count(F.lit(1)).alias("cnt"))
+def pre_count(coords: DataFrame, probes: DataFrame) -> DataFrame:
+    """probes: qid, place, beta. (qid, cnt): elements with a preorder of at most ``place`` and a label of at most beta."""
+    return dominance_sum(coords.select(F.col("pre").alias("x"), F.col("label").alias("y")), probes.select("qid", F.col("place").alias("x"), F.col("beta").alias("y"))).withColumnRenamed("total", "cnt")
 
 
 def clusters(coords: DataFrame, most: int) -> DataFrame:

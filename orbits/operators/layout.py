@@ -61,29 +61,29 @@ def hang(known: DataFrame, rows: DataFrame, layers: list[int], values: dict) ->
 def _sizes(tree: DataFrame, n: int) -> DataFrame:
     """(i, size): nodes below and at each node, where a node counts for as many as its ``size`` says. A round adds up
     what lies 2^j steps below."""
-    held = Stored(tree.select("i", F.col("parent").alias("g"), "size"), "sizes")
+    held = Stored(tree.select("i", F.col("parent").alias("g"), "size"), "sizes", F.col("g").isNotNull())
     for _ in range(max(1, n).bit_length() + 1):
         below = held.df.where("g is not null").groupBy(F.col("g").alias("i")).agg(F.sum("size").alias("more"))
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"))
         rows = held.df.join(below, "i", "left").join(ahead, "g", "left")
-        new = Stored(rows.select("i", F.col("h").alias("g"), (F.col("size") + F.coalesce("more", F.lit(0))).alias("size")), "sizes")
+        new = Stored(rows.select("i", F.col("h").alias("g"), (F.col("size") + F.coalesce("more", F.lit(0))).alias("size")), "sizes", F.col("g").isNotNull())
         held.drop()
         held = new
-        if held.df.where("g is not null").isEmpty():
+        if not held.seen:
             break
     return held.df.select("i", "size")
 
 
 def _path_sums(tree: DataFrame, value: str, n: int) -> DataFrame:
     """(i, total): the sum of a column over a node and all its ancestors. Finished walks leave the rounds."""
-    held = Stored(tree.select("i", F.col("parent").alias("g"), F.col(value).cast("long").alias("total")), "sums")
+    held = Stored(tree.select("i", F.col("parent").alias("g"), F.col(value).cast("long").alias("total")), "sums", F.col("g").isNotNull())
     for _ in range(max(1, n).bit_length() + 1):
-        going = held.df.where("g is not null")
-        if going.isEmpty():
+        if not held.seen:
             break
+        going = held.df.where("g is not null")
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("total").alias("more"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), (F.col("total") + F.col("more")).alias("total"))
-        new = Stored(held.df.where("g is null").unionByName(moved), "sums")
+        new = Stored(held.df.where("g is null").unionByName(moved), "sums", F.col("g").isNotNull())
         held.drop()
         held = new
     return held.df.select("i", "total")
@@ -176,15 +176,14 @@ def heavy_paths(coords: DataFrame) -> DataFrame:
     rows = coords.join(heavy, "i", "left").withColumn("is_head", F.coalesce(~F.col("is_heavy"), F.lit(True))).drop("is_heavy")
     heads = rows.where("is_head").select("comp", "pre", "pre_end", F.struct("i", "depth", "pre").alias("h"))
     # the head of a node's path is its deepest ancestor-or-self that is a head: walk up the heavy edges by doubling
-    up = store(rows.select("i", F.when(~F.col("is_head"), F.col("f")).alias("g"), F.col("i").alias("top")), "heavy")
-    held = Stored(up, "heavy")
+    held = Stored(rows.select("i", F.when(~F.col("is_head"), F.col("f")).alias("g"), F.col("i").alias("top")), "heavy", F.col("g").isNotNull())
     for _ in range(max(1, n).bit_length() + 1):
-        going = held.df.where("g is not null")
-        if going.isEmpty():
+        if not held.seen:
             break
+        going = held.df.where("g is not null")
         ahead = held.df.select(F.col("i").alias("g"), F.col("g").alias("h"), F.col("top").alias("t2"))
         moved = going.join(ahead, "g").select("i", F.col("h").alias("g"), F.col("t2").alias("top"))
-        new = Stored(held.df.where("g is null").unionByName(moved), "heavy")
+        new = Stored(held.df.where("g is null").unionByName(moved), "heavy", F.col("g").isNotNull())
         held.drop()
         held = new
     tops = heads.select(F.col("h.i").alias("head"), F.col("h.depth").alias("head_depth"), F.col("h.pre").alias("head_pre"))

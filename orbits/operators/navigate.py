@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from orbits.functions.columns import power_of_two, shift_left
+from orbits.functions.columns import shift_left, shift_right
 from orbits.operators import arrays, tree
 from orbits.operators.extraction import Extraction
 from orbits.operators.grids import Grid
@@ -103,8 +103,9 @@ class Successors:
         """next_labelled() for fewer than 64 labels: powers of two are taken while their labels' bits miss the range."""
         if sigma >= 64:
             raise ValueError("a bit per label needs fewer than 64 of them")
-        full = power_of_two(F.least("l2", F.lit(62)) - F.col("l1") + 1) - 1
-        rows = queries.select("qid", F.col("i").alias("at"), shift_left(full, F.col("l1")).alias("want"), F.lit(0).cast("long").alias("k"))
+        l1, l2 = F.greatest("l1", F.lit(0)), F.least("l2", F.lit(63))
+        want = F.when(l1 > l2, F.lit(0).cast("long")).otherwise(shift_left(shift_right(F.lit(-1).cast("long"), 63 - l2 + l1), l1))
+        rows = queries.select("qid", F.col("i").alias("at"), want.alias("want"), F.lit(0).cast("long").alias("k"))
         for j in range(len(levels) - 1, -1, -1):
             step = levels[j].select(F.col("i").alias("at"), F.col("g").alias("__g"), "mask")
             miss = F.col("mask").bitwiseAND(F.col("want")) == 0

@@ -4,8 +4,10 @@ from __future__ import annotations
 
 from orbits.sources.workloads import WORKLOADS
 
-#: Steps after which a walk has met all it ever meets, on the tables the checks use.
-HORIZON = 700
+#: Common tables on fn: r0, which elements each one reaches, and lim, after how many steps any walk has met all it meets.
+REACH = """r0(i, x) AS (SELECT i, f FROM fn UNION SELECT r0.i, fn.f FROM r0 JOIN fn ON fn.i = r0.x),
+lim AS (SELECT max(n) + 1 AS h FROM (SELECT count(*) AS n FROM r0 GROUP BY i) z),
+"""
 
 
 def _head(name: str, batch: str, **knobs) -> str:
@@ -69,15 +71,15 @@ pl AS (SELECT qid, r.i AS elem, label FROM s JOIN r ON r.user_id = s.user_id AND
 {SUMMARY["min"]}"""
 
 
-def forward_all(name: str, starts: str, horizon: int = HORIZON) -> str:
-    return f"""w(qid, x, k) AS (
-  SELECT qid, i, CAST(0 AS BIGINT) FROM ({starts}) s UNION ALL SELECT qid, f, k + 1 FROM w JOIN fn ON fn.i = x WHERE k < {horizon}
+def forward_all(starts: str, laps: int = 1) -> str:
+    return REACH + f"""w(qid, x, k) AS (
+  SELECT qid, i, CAST(0 AS BIGINT) FROM ({starts}) s UNION ALL SELECT qid, f, k + 1 FROM w JOIN fn ON fn.i = x WHERE k < {laps} * (SELECT h FROM lim)
 )"""
 
 
-def meeting(name: str, batch: str, horizon: int = 260) -> str:
-    return _head(name, batch) + f"""w1(qid, x, k) AS (SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w1 JOIN fn ON fn.i = x WHERE k < {horizon}),
-w2(qid, x, k) AS (SELECT qid, i2, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w2 JOIN fn ON fn.i = x WHERE k < {horizon}),
+def meeting(name: str, batch: str) -> str:
+    return _head(name, batch) + REACH + """w1(qid, x, k) AS (SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w1 JOIN fn ON fn.i = x WHERE k < (SELECT h FROM lim)),
+w2(qid, x, k) AS (SELECT qid, i2, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w2 JOIN fn ON fn.i = x WHERE k < (SELECT h FROM lim)),
 a AS (SELECT qid, x, min(k) AS k FROM w1 GROUP BY qid, x), b AS (SELECT qid, x, min(k) AS k FROM w2 GROUP BY qid, x),
 m AS (SELECT a.qid, a.x AS elem, a.k, b.k AS k2 FROM a JOIN b ON a.qid = b.qid AND a.x = b.x)
 """
@@ -101,30 +103,30 @@ def nav_meeting_labelled(name: str, batch: str) -> str:
 
 
 def nav_next(name: str, batch: str) -> str:
-    return _head(name, batch) + forward_all(name, "SELECT qid, i FROM q") + """,
+    return _head(name, batch) + forward_all("SELECT qid, i FROM q") + """,
 h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND l2)
 SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = 1"""
 
 
 def nav_nth(name: str, batch: str, single: bool) -> str:
     last = "l1" if single else "l2"
-    return _head(name, batch) + forward_all(name, "SELECT qid, i FROM q") + f""",
+    return _head(name, batch) + forward_all("SELECT qid, i FROM q", 6) + f""",
 h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND {last})
 SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = q.m"""
 
 
 def nav_prev(name: str, batch: str) -> str:
-    return _head(name, batch) + f"""w(qid, x, k) AS (
-  SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, fn.i, k + 1 FROM w JOIN fn ON fn.f = x WHERE k < {HORIZON}
+    return _head(name, batch) + REACH + """w(qid, x, k) AS (
+  SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, fn.i, k + 1 FROM w JOIN fn ON fn.f = x WHERE k < (SELECT h FROM lim)
 ), h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k, x) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND l2)
 SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = 1"""
 
 
-def coords(name: str, horizon: int = 400) -> str:
+def coords(name: str) -> str:
     """Common tables: cyc (i, comp, c, pos), rows (i, f, label, comp, c, on_cycle, pos, tail, entry, depth)."""
     return f"""WITH RECURSIVE fn AS ({WORKLOADS[name].duck()}),
-r0(i, x, k) AS (SELECT i, f, 1 FROM fn UNION ALL SELECT r0.i, fn.f, k + 1 FROM r0 JOIN fn ON fn.i = r0.x WHERE k < {horizon} AND r0.x <> r0.i),
-cyc0 AS (SELECT i, k AS c FROM r0 WHERE x = i),
+r0(i, x) AS (SELECT i, f FROM fn UNION SELECT r0.i, fn.f FROM r0 JOIN fn ON fn.i = r0.x),
+cyc0 AS (SELECT i, count(*) AS c FROM r0 WHERE i IN (SELECT i FROM r0 WHERE x = i) GROUP BY i),
 cw(i, x, k) AS (SELECT i, i, 0 FROM cyc0 UNION ALL SELECT cw.i, fn.f, k + 1 FROM cw JOIN fn ON fn.i = cw.x JOIN cyc0 ON cyc0.i = cw.i WHERE k + 1 < c),
 cyc AS (SELECT m.i, m.comp, c, (c - k) % c AS pos FROM (SELECT i, min(x) AS comp, arg_min(k, x) AS k FROM cw GROUP BY i) m JOIN cyc0 ON cyc0.i = m.i),
 tw(i, x, k) AS (SELECT i, i, 0 FROM fn UNION ALL SELECT tw.i, fn.f, k + 1 FROM tw JOIN fn ON fn.i = tw.x WHERE tw.x NOT IN (SELECT i FROM cyc)),

@@ -124,6 +124,8 @@ class FunctionIndex:
         queries = self._checked(queries, 1)
         if plan == "iterate":
             return baselines.iterate_back(self.coords, queries, summary)
+        if plan not in ("auto", "regions"):
+            raise ValueError(f"{plan} is no plan for negative paths")
         return self.grids.answer(queries, summary)
 
     def power(self, queries: DataFrame) -> DataFrame:

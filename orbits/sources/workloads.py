@@ -31,7 +31,8 @@ class Workload:
         return spark.sql(self.sql, **{t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in self.tables})
 
 
-_KINDS = "CAST(dense_rank() OVER (ORDER BY event_type) AS BIGINT)"
+# Labels of few values are numbered in a list of the values alone, which is joined back: no task orders all rows.
+_KINDS = "(SELECT event_type AS kind, CAST(row_number() OVER (ORDER BY event_type) AS BIGINT) AS label FROM (SELECT DISTINCT event_type FROM {events}) v) k"  # in an f-string its braces stay
 
 _ALL = [
     Workload(
@@ -58,8 +59,8 @@ FROM {part} LEFT JOIN (
         "order_hop",
         """SELECT CAST(o_orderkey + 1 AS BIGINT) AS i,
   CAST((10 * o_custkey + CAST(floor(o_totalprice) AS BIGINT)) % n + 1 AS BIGINT) AS f,
-  CAST(dense_rank() OVER (ORDER BY o_orderpriority) AS BIGINT) AS label
-FROM {orders}, (SELECT count(*) AS n FROM {orders}) s""",
+  label
+FROM {orders} JOIN (SELECT o_orderpriority AS kind, CAST(row_number() OVER (ORDER BY o_orderpriority) AS BIGINT) AS label FROM (SELECT DISTINCT o_orderpriority FROM {orders}) v) k ON kind = o_orderpriority, (SELECT count(*) AS n FROM {orders}) s""",
         5,
         ("orders",),
     ),
@@ -67,8 +68,8 @@ FROM {orders}, (SELECT count(*) AS n FROM {orders}) s""",
         "user_ring",
         f"""SELECT CAST(event_id + 1 AS BIGINT) AS i,
   CAST(coalesce(lead(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id), first_value(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id)) + 1 AS BIGINT) AS f,
-  {_KINDS} AS label
-FROM {{events}}""",
+  label
+FROM {{events}} JOIN {_KINDS} ON kind = event_type""",
         5,
         ("events",),
     ),
@@ -91,8 +92,8 @@ FROM {customer} JOIN {orders} ON o_orderkey = c_custkey""",
     Workload(
         "event_hop",
         f"""SELECT CAST(event_id + 1 AS BIGINT) AS i,
-  CAST((37 * user_id + CAST(floor(100 * value) AS BIGINT)) % n + 1 AS BIGINT) AS f, {_KINDS} AS label
-FROM {{events}}, (SELECT count(*) AS n FROM {{events}}) s""",
+  CAST((37 * user_id + CAST(floor(100 * value) AS BIGINT)) % n + 1 AS BIGINT) AS f, label
+FROM {{events}} JOIN {_KINDS} ON kind = event_type, (SELECT count(*) AS n FROM {{events}}) s""",
         5,
         ("events",),
     ),
@@ -118,22 +119,22 @@ SELECT CAST(i AS BIGINT) AS i, CAST(coalesce(lead(i) OVER (PARTITION BY conv_id
     Workload(
         "square_map",
         """SELECT CAST(p_partkey + 1 AS BIGINT) AS i, CAST(((p_partkey + 1) * (p_partkey + 1) + 7) % n + 1 AS BIGINT) AS f,
-  CAST(dense_rank() OVER (ORDER BY p_brand) AS BIGINT) AS label
-FROM {part}, (SELECT count(*) AS n FROM {part}) s""",
+  label
+FROM {part} JOIN (SELECT p_brand AS kind, CAST(row_number() OVER (ORDER BY p_brand) AS BIGINT) AS label FROM (SELECT DISTINCT p_brand FROM {part}) v) k ON kind = p_brand, (SELECT count(*) AS n FROM {part}) s""",
         25,
         ("part",),
     ),
     Workload(
         "doc_ring",
         """WITH q AS (SELECT doc_id, max(quality) AS quality FROM {labels} GROUP BY doc_id),
-d AS (SELECT d.doc_id, source, row_number() OVER (ORDER BY d.doc_id) AS i, coalesce(CAST(quality AS BIGINT) + 1, 3) AS label FROM {documents} d LEFT JOIN q ON q.doc_id = d.doc_id)
+d AS (SELECT d.doc_id, source, d.doc_id + 1 AS i, coalesce(CAST(quality AS BIGINT) + 1, 3) AS label FROM {documents} d LEFT JOIN q ON q.doc_id = d.doc_id)
 SELECT CAST(i AS BIGINT) AS i, CAST(coalesce(lead(i) OVER (PARTITION BY source ORDER BY i), min(i) OVER (PARTITION BY source)) AS BIGINT) AS f, CAST(label AS BIGINT) AS label FROM d""",
         3,
         ("documents", "labels"),
     ),
     Workload(
         "page_ring",
-        """WITH p AS (SELECT row_number() OVER (ORDER BY page_id) AS i, split_part(split_part(url, '://', 2), '/', 1) AS host, length(html) AS size FROM {pages})
+        """WITH p AS (SELECT page_id + 1 AS i, split_part(split_part(url, '://', 2), '/', 1) AS host, length(html) AS size FROM {pages})
 SELECT CAST(i AS BIGINT) AS i, CAST(coalesce(lead(i) OVER (PARTITION BY host ORDER BY i), i) AS BIGINT) AS f, least(CAST(16 AS BIGINT), CAST(floor(size / 1000) AS BIGINT) + 1) AS label FROM p""",
         16,
         ("pages",),
@@ -174,17 +175,17 @@ def _by(column: str):
 
 POSITIVE = """SELECT i AS qid, i, i % 11 AS k1, i % 11 + (7 * i) % 97 AS k2, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 5) AS l2,
   1 + i % 7 AS r, CASE i % 4 WHEN 0 THEN 0 WHEN 2 THEN 1 ELSE 1 END AS num, CASE i % 4 WHEN 0 THEN 1 WHEN 1 THEN 10 WHEN 2 THEN 4 ELSE 2 END AS den
-FROM fn WHERE i % 37 = 5"""
-FAR = """SELECT i AS qid, i, 1000000000 + i AS k1, 1000000000 + i + i % 50 AS k2 FROM fn WHERE i % 37 = 5"""
+FROM fn"""
+FAR = """SELECT i AS qid, i, 1000000000 + i AS k1, 1000000000 + i + i % 50 AS k2 FROM fn"""
 POINT = """SELECT i AS qid, i, 1 + i % 23 AS k, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 5) AS l2,
   1 + i % 7 AS r, CASE i % 4 WHEN 0 THEN 0 WHEN 2 THEN 1 ELSE 1 END AS num, CASE i % 4 WHEN 0 THEN 1 WHEN 1 THEN 10 WHEN 2 THEN 4 ELSE 2 END AS den
-FROM fn WHERE {where}"""
+FROM fn"""
 NEGATIVE = """SELECT i AS qid, i, 1 + i % 5 AS k1, 1 + i % 5 + (7 * i) % 23 AS k2, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 5) AS l2,
   1 + i % 7 AS r, CASE i % 4 WHEN 0 THEN 0 WHEN 2 THEN 1 ELSE 1 END AS num, CASE i % 4 WHEN 0 THEN 1 WHEN 1 THEN 10 WHEN 2 THEN 4 ELSE 2 END AS den
-FROM fn WHERE {where}"""
+FROM fn"""
 PAIRS = """SELECT i * 3 + w AS qid, i, CASE w WHEN 0 THEN 1 + (31 * i + 17) % n WHEN 1 THEN i ELSE f END AS i2, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 5) AS l2
-FROM fn, (SELECT count(*) AS n FROM fn) s, (SELECT CAST(0 AS BIGINT) AS w UNION ALL SELECT CAST(1 AS BIGINT) UNION ALL SELECT CAST(2 AS BIGINT)) v WHERE i % 37 = 5"""
-LABELLED = """SELECT i AS qid, i, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 3) AS l2, 1 + i % 6 AS m FROM fn WHERE i % 37 = 5"""
+FROM fn, (SELECT count(*) AS n FROM fn) s, (SELECT CAST(0 AS BIGINT) AS w UNION ALL SELECT CAST(1 AS BIGINT) UNION ALL SELECT CAST(2 AS BIGINT)) v"""
+LABELLED = """SELECT i AS qid, i, 1 + i % {sigma} AS l1, least(CAST({sigma} AS BIGINT), 1 + i % {sigma} + i % 3) AS l2, 1 + i % 6 AS m FROM fn"""
 
 
 def batch(fn: DataFrame, text: str, **knobs) -> DataFrame:

@@ -11,7 +11,8 @@ import contextlib
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
+from pyspark.sql import functions as F
 
 _written: list[tuple[SparkSession, str]] = []
 
@@ -39,13 +40,20 @@ def delete(spark: SparkSession, path: str) -> None:
 
 
 class Stored:
-    """A written table: ``df`` reads it, ``drop()`` removes it once nothing needs it any more."""
+    """A written table: ``df`` reads it, ``drop()`` removes it once nothing needs it any more. count: a condition; seen
+    tells how many of the rows written meet it, without another job."""
 
-    def __init__(self, df: DataFrame, name: str = "part"):
+    def __init__(self, df: DataFrame, name: str = "part", count: Column | None = None):
         self.spark = df.sparkSession
         self.path = f"{shared_dir(self.spark)}/orbits-{name}-{uuid.uuid4().hex}"
         schema = df.schema
-        df.write.parquet(self.path)
+        self.seen = None
+        if count is None:
+            df.write.parquet(self.path)
+        else:
+            seen = Observation()
+            df.observe(seen, F.count_if(count).alias("n")).write.parquet(self.path)
+            self.seen = seen.get.get("n") or 0
         _written.append((self.spark, self.path))
         self.df = self.spark.read.schema(schema).parquet(self.path)
 

@@ -72,7 +72,7 @@ add("index_save_load", _saved, oracles.coords(CUST) + "SELECT i, depth FROM rows
 add("proj_columns", lambda s, d: WORKLOADS[PART].frame(s, d).select(F.col("i").alias("element"), (F.col("label") * 2).alias("twice")), _fn(PART) + " SELECT i AS element, label * 2 AS twice FROM fn")
 add("filter_original", lambda s, d: QUERIES["unrolled_tree"](s, d).where("not is_copy").select("i"), _fn(PART) + " SELECT i FROM fn")
 add("filter_label_range", lambda s, d: WORKLOADS[PART].frame(s, d).where(F.col("label").between(10, 20)).select("i", "label"), _fn(PART) + " SELECT i, label FROM fn WHERE label BETWEEN 10 AND 20")
-add("filter_subtree", lambda s, d: (c := index(s, d, PART).coords).select("pre", F.col("i").alias("x")).join(c.where("i % 37 = 5").select(F.col("i").alias("top"), F.col("pre").alias("a"), "pre_end"), F.expr("pre BETWEEN a AND pre_end")).groupBy("top").agg(F.count(F.lit(1)).alias("size")), oracles.coords(PART) + "SELECT i AS top, size FROM below WHERE i % 37 = 5")
+add("filter_subtree", lambda s, d: (c := index(s, d, PART).coords).select("pre", F.col("i").alias("x")).join(c.select(F.col("i").alias("top"), F.col("pre").alias("a"), "pre_end"), F.expr("pre BETWEEN a AND pre_end")).groupBy("top").agg(F.count(F.lit(1)).alias("size")), oracles.coords(PART) + "SELECT i AS top, size FROM below")
 add("filter_residue", lambda s, d: WORKLOADS[ORDER].frame(s, d).where(F.pmod(F.col("i") - 7, F.lit(5)) <= 1).groupBy("label").count(), _fn(ORDER) + " SELECT label, count(*) AS count FROM fn WHERE ((i - 7) % 5 + 5) % 5 <= 1 GROUP BY label")
 add("filter_on_cycle", lambda s, d: index(s, d, CUST).coords.where("on_cycle").select("i"), oracles.coords(CUST) + "SELECT i FROM cyc")
 add("filter_empty_answers", lambda s, d: QUERIES["negpt_min"](s, d).where("elem is null").select("qid"), f"SELECT qid FROM ({SQL['negpt_min']}) z WHERE elem IS NULL")
@@ -106,13 +106,13 @@ add("join_theta", lambda s, d: _t(s, d, "nation").alias("a").join(_t(s, d, "nati
 def _interval(s, d):
     """Stretches of part keys against keys: both sides cut into bins, equal bins joined, the first common bin counted."""
     part, width = _t(s, d, "part").select(F.col("p_partkey").alias("k")), 64
-    spans = part.where("k % 37 = 5").select("k", F.col("k").alias("lo"), (F.col("k") + F.col("k") % 211).alias("hi"))
+    spans = part.select("k", F.col("k").alias("lo"), (F.col("k") + F.col("k") % 211).alias("hi"))
     cut = spans.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
     keys = part.select(F.col("k").alias("x"), F.floor(F.col("k") / width).alias("bin"))
     return cut.join(keys, "bin").where("x between lo and hi").groupBy("k").count()
 
 
-add("join_interval", _interval, "SELECT a.p_partkey AS k, count(*) AS count FROM part a JOIN part b ON b.p_partkey BETWEEN a.p_partkey AND a.p_partkey + a.p_partkey % 211 WHERE a.p_partkey % 37 = 5 GROUP BY a.p_partkey")
+add("join_interval", _interval, "SELECT a.p_partkey AS k, count(*) AS count FROM part a JOIN part b ON b.p_partkey BETWEEN a.p_partkey AND a.p_partkey + a.p_partkey % 211 GROUP BY a.p_partkey")
 
 
 def _asof(s, d):
@@ -120,11 +120,11 @@ def _asof(s, d):
 
     o = _t(s, d, "orders").select((F.col("o_orderkey") + 1).alias("at"), "o_orderpriority")
     urgent = o.where("o_orderpriority = '1-URGENT'").select(F.lit(1).alias("one"), "at", F.col("at").alias("hit"))
-    asked = o.where("at % 37 = 5").select(F.lit(1).alias("one"), "at")
+    asked = o.select(F.lit(1).alias("one"), "at")
     return prefix.last_before(asked, urgent, ["one"], "at", "hit", o.count(), "hit").select("at", "hit")
 
 
-add("join_asof", _asof, "SELECT a.o_orderkey + 1 AS at, max(b.o_orderkey) + 1 AS hit FROM orders a LEFT JOIN orders b ON b.o_orderkey <= a.o_orderkey AND b.o_orderpriority = '1-URGENT' WHERE (a.o_orderkey + 1) % 37 = 5 GROUP BY a.o_orderkey")
+add("join_asof", _asof, "SELECT a.o_orderkey + 1 AS at, max(b.o_orderkey) + 1 AS hit FROM orders a LEFT JOIN orders b ON b.o_orderkey <= a.o_orderkey AND b.o_orderpriority = '1-URGENT' GROUP BY a.o_orderkey")
 add("join_left_outer", lambda s, d: _t(s, d, "orders").join(_t(s, d, "lineitem").groupBy("l_orderkey").count(), F.col("o_orderkey") == F.col("l_orderkey"), "left").select("o_orderkey", F.coalesce("count", F.lit(0)).alias("items")), "SELECT o_orderkey, count(l_orderkey) AS items FROM orders LEFT JOIN lineitem ON o_orderkey = l_orderkey GROUP BY o_orderkey")
 add("join_semi", lambda s, d: _t(s, d, "orders").join(_t(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"), "left_semi").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey IN (SELECT l_orderkey FROM lineitem)")
 add("join_anti", lambda s, d: _t(s, d, "orders").join(_t(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"), "left_anti").select("o_orderkey"), "SELECT o_orderkey FROM orders WHERE o_orderkey NOT IN (SELECT l_orderkey FROM lineitem)")
@@ -196,8 +196,8 @@ add("fn_map", lambda s, d: WORKLOADS[ORDER].frame(s, d).groupBy("label").count()
 add("fn_json", lambda s, d: _t(s, d, "events").groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).count(), "SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, count(*) AS count FROM events GROUP BY 1")
 add("fn_vector", lambda s, d: _t(s, d, "embeddings").select("vec_id", F.round(F.aggregate(F.zip_with("embedding", "embedding", lambda a, b: a.cast("double") * b), F.lit(0.0), lambda x, y: x + y), 4).alias("n")), "SELECT vec_id, round(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)), 4) AS n FROM embeddings")
 add("fn_conditional", lambda s, d: WORKLOADS[PART].frame(s, d).select("i", F.coalesce(F.nullif(F.col("i") % 3, F.lit(0)), F.lit(-1)).alias("c"), F.when(F.col("label") > 25, "high").otherwise("low").alias("w")), _fn(PART) + " SELECT i, coalesce(nullif(i % 3, 0), -1) AS c, CASE WHEN label > 25 THEN 'high' ELSE 'low' END AS w FROM fn")
-_STEP = "WITH RECURSIVE fn AS ({fn}), w(i, x, k) AS (SELECT i, i, 0 FROM fn WHERE i % 37 = 5 UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.x WHERE k < 9) "
-add("udf_walk_series", lambda s, d: (f := WORKLOADS[PART].frame(s, d)).where("i % 37 = 5").select("i", udf.walk_series(s, f)("i", F.lit(9)).alias("elem")), _STEP.format(fn=WORKLOADS[PART].duck()) + "SELECT i, x AS elem FROM w WHERE k = 9")
+_STEP = "WITH RECURSIVE fn AS ({fn}), w(i, x, k) AS (SELECT i, i, 0 FROM fn UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.x WHERE k < 9) "
+add("udf_walk_series", lambda s, d: (f := WORKLOADS[PART].frame(s, d)).select("i", udf.walk_series(s, f)("i", F.lit(9)).alias("elem")), _STEP.format(fn=WORKLOADS[PART].duck()) + "SELECT i, x AS elem FROM w WHERE k = 9")
 add("udaf_misra_gries", lambda s, d: _misra(s, d), "SELECT user_id, event_type FROM (SELECT user_id, event_type, count(*) AS n, sum(count(*)) OVER (PARTITION BY user_id) AS t FROM events GROUP BY 1, 2) x WHERE 4 * n > t")
 
 
@@ -212,7 +212,7 @@ def _misra(s, d):
 def _udtf(s, d):
     f = WORKLOADS[CUST].frame(s, d)
     udf.register_walk(s, f, "orbit_walk")
-    return s.sql("SELECT q.i, w.k, w.elem FROM {q} q, LATERAL orbit_walk(q.i, CAST(2 AS BIGINT), CAST(4 AS BIGINT)) w", q=f.where("i % 37 = 5").select("i"))
+    return s.sql("SELECT q.i, w.k, w.elem FROM {q} q, LATERAL orbit_walk(q.i, CAST(2 AS BIGINT), CAST(4 AS BIGINT)) w", q=f.select("i"))
 
 
 def _sql_pos_min(s, d):
@@ -221,7 +221,7 @@ def _sql_pos_min(s, d):
     return s.sql("SELECT a.qid, a.label, c.depth FROM orbits_part_answers a JOIN orbits_part_coords c ON c.i = a.qid")
 
 
-add("udtf_walk", _udtf, f"WITH RECURSIVE fn AS ({WORKLOADS[CUST].duck()}), w(i, elem, k) AS (SELECT i, i, CAST(0 AS BIGINT) FROM fn WHERE i % 37 = 5 UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.elem WHERE k < 4) SELECT i, k, elem FROM w WHERE k >= 2")
+add("udtf_walk", _udtf, f"WITH RECURSIVE fn AS ({WORKLOADS[CUST].duck()}), w(i, elem, k) AS (SELECT i, i, CAST(0 AS BIGINT) FROM fn UNION ALL SELECT w.i, fn.f, k + 1 FROM w JOIN fn ON fn.i = w.elem WHERE k < 4) SELECT i, k, elem FROM w WHERE k >= 2")
 add("sql_pos_min", _sql_pos_min, f"SELECT a.qid, a.label, r.depth FROM ({SQL['pos_min']}) a JOIN ({oracles.coords(PART)} SELECT i, depth FROM rows) r ON r.i = a.qid")
 add("sql_recursive_walk", lambda s, d: sqlapi.recursive_walk(WORKLOADS[CUST].frame(s, d), 5, 30), f"WITH RECURSIVE fn AS ({WORKLOADS[CUST].duck()}), w(k, elem) AS (SELECT CAST(0 AS BIGINT), CAST(5 AS BIGINT) UNION ALL SELECT k + 1, f FROM w JOIN fn ON fn.i = w.elem WHERE k < 30) SELECT k, elem FROM w")
 
