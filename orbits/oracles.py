@@ -71,15 +71,9 @@ pl AS (SELECT qid, r.i AS elem, label FROM s JOIN r ON r.user_id = s.user_id AND
 {SUMMARY["min"]}"""
 
 
-def forward_all(starts: str, laps: int = 1) -> str:
-    return REACH + f"""w(qid, x, k) AS (
-  SELECT qid, i, CAST(0 AS BIGINT) FROM ({starts}) s UNION ALL SELECT qid, f, k + 1 FROM w JOIN fn ON fn.i = x WHERE k < {laps} * (SELECT h FROM lim)
-)"""
-
-
 def meeting(name: str, batch: str) -> str:
-    return _head(name, batch) + REACH + """w1(qid, x, k) AS (SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w1 JOIN fn ON fn.i = x WHERE k < (SELECT h FROM lim)),
-w2(qid, x, k) AS (SELECT qid, i2, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, f, k + 1 FROM w2 JOIN fn ON fn.i = x WHERE k < (SELECT h FROM lim)),
+    return _head(name, batch) + REACH + """w1(qid, x, k, h) AS (SELECT qid, i, CAST(0 AS BIGINT), h FROM q, lim UNION ALL SELECT qid, f, k + 1, h FROM w1 JOIN fn ON fn.i = x WHERE k < h),
+w2(qid, x, k, h) AS (SELECT qid, i2, CAST(0 AS BIGINT), h FROM q, lim UNION ALL SELECT qid, f, k + 1, h FROM w2 JOIN fn ON fn.i = x WHERE k < h),
 a AS (SELECT qid, x, min(k) AS k FROM w1 GROUP BY qid, x), b AS (SELECT qid, x, min(k) AS k FROM w2 GROUP BY qid, x),
 m AS (SELECT a.qid, a.x AS elem, a.k, b.k AS k2 FROM a JOIN b ON a.qid = b.qid AND a.x = b.x)
 """
@@ -102,24 +96,29 @@ def nav_meeting_labelled(name: str, batch: str) -> str:
     return meeting(name, batch) + f", l AS (SELECT m.* FROM m JOIN fn ON fn.i = m.elem JOIN q ON q.qid = m.qid WHERE label BETWEEN l1 AND l2)\nSELECT qid, elem, k, k2 FROM ({best}) z"
 
 
-def nav_next(name: str, batch: str) -> str:
-    return _head(name, batch) + forward_all("SELECT qid, i FROM q") + """,
-h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND l2)
+def _until(name: str, batch: str, step: str) -> str:
+    """h (qid, x, k): hits on walks that go on from every element but a hit. step: the join to the next element."""
+    return _head(name, batch) + REACH + f"""w(qid, x, k, hit, a, b, h) AS (
+  SELECT qid, q.i, CAST(0 AS BIGINT), label BETWEEN l1 AND l2, l1, l2, h FROM q JOIN fn ON fn.i = q.i, lim
+  UNION ALL SELECT w.qid, n.i, k + 1, n.label BETWEEN a AND b, a, b, h FROM w {step} WHERE NOT hit AND k < h
+), h AS (SELECT qid, x, k, row_number() OVER (PARTITION BY qid ORDER BY k, x) AS nth FROM w WHERE hit)
 SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = 1"""
 
 
-def nav_nth(name: str, batch: str, single: bool) -> str:
-    last = "l1" if single else "l2"
-    return _head(name, batch) + forward_all("SELECT qid, i FROM q", 6) + f""",
-h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND {last})
-SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = q.m"""
+def nav_next(name: str, batch: str) -> str:
+    return _until(name, batch, "JOIN fn p ON p.i = w.x JOIN fn n ON n.i = p.f")
 
 
 def nav_prev(name: str, batch: str) -> str:
-    return _head(name, batch) + REACH + """w(qid, x, k) AS (
-  SELECT qid, i, CAST(0 AS BIGINT) FROM q UNION ALL SELECT qid, fn.i, k + 1 FROM w JOIN fn ON fn.f = x WHERE k < (SELECT h FROM lim)
-), h AS (SELECT w.qid, x, k, row_number() OVER (PARTITION BY w.qid ORDER BY k, x) AS nth FROM w JOIN fn ON fn.i = x JOIN q ON q.qid = w.qid WHERE label BETWEEN l1 AND l2)
-SELECT q.qid, h.x AS elem, h.k FROM q LEFT JOIN h ON h.qid = q.qid AND nth = 1"""
+    return _until(name, batch, "JOIN fn n ON n.f = w.x")
+
+
+def nav_nth(name: str, batch: str, single: bool) -> str:
+    last = "l1" if single else "l2"
+    return _head(name, batch) + REACH + f"""w(qid, x, k, hits, a, b, t, h) AS (
+  SELECT qid, q.i, CAST(0 AS BIGINT), CAST(label BETWEEN l1 AND {last} AS BIGINT), l1, {last}, m, h FROM q JOIN fn ON fn.i = q.i, lim
+  UNION ALL SELECT w.qid, n.i, k + 1, hits + CAST(n.label BETWEEN a AND b AS BIGINT), a, b, t, h FROM w JOIN fn p ON p.i = w.x JOIN fn n ON n.i = p.f WHERE hits < t AND k < t * h
+) SELECT q.qid, w.x AS elem, w.k FROM q LEFT JOIN w ON w.qid = q.qid AND hits = m"""
 
 
 def coords(name: str) -> str:
