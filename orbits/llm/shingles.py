@@ -13,11 +13,14 @@ decides how many pairs are compared, never which are found.
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import sys
 from collections import Counter
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import xxhash
 from pyspark import cloudpickle
 from pyspark.sql import DataFrame
@@ -42,13 +45,22 @@ PIVOTS = 2
 BROADCAST_BYTES, ASKED_WIDTH = 32 << 20, 64
 
 
-def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
+def _release() -> None:
+    """Hands memory that a batch no longer needs back to the machine: a worker that waits keeps its peak otherwise."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(OSError, AttributeError):  # other C libraries lack it
+        ctypes.CDLL(None).malloc_trim(0)
+
+
+def shingles(text: str | bytes | None, words: int = WORDS) -> np.ndarray:
     """Distinct XXH64 of a text's word runs in ascending order, as signed numbers; a text of fewer words is one run."""
     return np.unique(run_hashes(split(text), words).view(np.int64))
 
 
 def _sets(texts: pd.Series) -> pd.Series:
-    return pd.Series([shingles(t) for t in texts], dtype="object")
+    out = pd.Series([shingles(t) for t in texts], dtype="object")
+    _release()
+    return out
 
 
 def _name(s: np.ndarray) -> int:
@@ -57,22 +69,30 @@ def _name(s: np.ndarray) -> int:
 
 def _profiles(texts: pd.Series) -> pd.DataFrame:
     """A text's set by name and size, its fingerprint, and, with the batch's first text, what recurs in the batch."""
-    out, sets, uses = [], {}, Counter()
+    out, names, sets, uses = [], set(), [np.empty(0, np.int64)], Counter()
     for t in texts:
         found = split(t)
         h = run_hashes(found, WORDS)
         s = np.unique(h.view(np.int64))
         name = _name(s)
-        if name not in sets:
-            sets[name] = s
+        if name not in names:
+            names.add(name)
+            sets.append(s)
             uses.update(found)
         out.append((name, majority(h)))
     frame = pd.DataFrame(out, columns=["sid", "fp"])
-    values, held = np.unique(np.concatenate([*sets.values(), np.empty(0, np.int64)]), return_counts=True)
+    values = np.concatenate(sets)
+    del sets
+    values.sort()
+    starts = np.flatnonzero(np.concatenate([[True], values[1:] != values[:-1]])[: len(values)])
+    held = np.diff(starts, append=len(values))
+    often = held >= TEXTS
     words = [(w, n) for w, n in uses.items() if n >= TIMES]
     none = [[]] * (len(out) - 1)
-    for column, first in (("often", values[held >= TEXTS]), ("texts", held[held >= TEXTS].astype(np.int32)), ("words", [w for w, _ in words]), ("times", [n for _, n in words])):
+    for column, first in (("often", values[starts[often]]), ("texts", held[often].astype(np.int32)), ("words", [w for w, _ in words]), ("times", [n for _, n in words])):
         frame[column] = pd.Series([first, *none][: len(out)], dtype="object")
+    del uses, values
+    _release()
     return frame
 
 
@@ -98,6 +118,7 @@ def _heads(often: np.ndarray, ranks: np.ndarray, common: dict[bytes, int]):
                 spot = np.minimum(np.searchsorted(often, s), len(often) - 1)
                 late = np.where(often[spot] == s, ranks[spot], 0)
             out.append((_name(s), n, s[np.lexsort((s, usual, late))][: n - -(-NUM * n // DEN) + 1]))
+        _release()
         return pd.DataFrame(out, columns=["sid", "n", "prefix"])
 
     return F.pandas_udf(heads, "sid long, n int, prefix array<long>")
@@ -117,7 +138,7 @@ class _Judge:
         n = asked.count()
         wanted = F.broadcast(asked) if n * ASKED_WIDTH <= BROADCAST_BYTES else asked
         texts = self.texts.join(wanted, "at").dropDuplicates(["sid"])
-        held = Stored(texts.select("sid", F.pandas_udf(_sets, "array<long>")("text").alias("s")), "sets")
+        held = Stored(texts.select("sid", F.pandas_udf(_sets, "array<long>")(F.col("text").cast("binary")).alias("s")), "sets")
         sets = held.df
         both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("sid").alias("b"), F.col("s").alias("sb")), "b")
         shared = F.size(F.array_intersect("sa", "sb"))
@@ -162,14 +183,14 @@ def classes(docs: DataFrame) -> DataFrame:
     rows each keep a row; a null id is an id like any other. Extra columns are ignored; an empty table gives no rows."""
     key = digest(F.col("text")).alias("text_key")
     seen = "sid long, fp long, often array<long>, texts array<int>, words array<binary>, times array<int>"
-    rows = store(docs.select("doc_id", key, F.pandas_udf(_profiles, seen)("text").alias("p")).select("doc_id", "text_key", "p.*"), "profiles")
+    rows = store(docs.select("doc_id", key, F.pandas_udf(_profiles, seen)(F.col("text").cast("binary")).alias("p")).select("doc_id", "text_key", "p.*"), "profiles")
     top = _most(rows, "often", "texts", MOST_SHINGLES)
     values = np.array([r[0] for r in top], np.int64)
     order = np.argsort(values)
     common = {bytes(r[0]): int(r[1]).bit_length() for r in _most(rows, "words", "times", MOST_WORDS)}
     heads = _heads(values[order], np.arange(len(top), 0, -1, dtype=np.int64)[order], common)
     at = row_key(F.col("doc_id"), digest(F.col("text"))).alias("at")
-    own = store(docs.select(at, heads("text").alias("h")).select("at", "h.*").dropDuplicates(["sid"]), "heads")
+    own = store(docs.select(at, heads(F.col("text").cast("binary")).alias("h")).select("at", "h.*").dropDuplicates(["sid"]), "heads")
     judge = _Judge(docs, own.select("sid", "at"))
     spread = own.select("sid", "n", F.posexplode("prefix").alias("at", "shingle"))
     shared = spread.groupBy("shingle").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("shingle")

@@ -31,9 +31,10 @@ BITS = 2
 _CHUNK = 1 << 16
 
 
-def split(text: str | None) -> list[bytes]:
-    """A text's words: A-Z lower-cased, parted by ASCII white space alone."""
-    return (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: lower() and split() know ASCII alone
+def split(text: str | bytes | None) -> list[bytes]:
+    """The words of a text or of its UTF-8: A-Z lower-cased, parted by ASCII white space alone."""
+    raw = text.encode("utf-8", "surrogatepass") if isinstance(text, str) else text or b""
+    return raw.lower().split()  # bytes: lower() and split() know ASCII alone
 
 
 def run_hashes(found: list[bytes], words: int = WORDS, seed: int = SEED) -> np.ndarray:
