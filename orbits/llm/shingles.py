@@ -137,8 +137,8 @@ class _Judge:
         asked = store(pairs.select(F.explode(F.array("a", "b")).alias("sid")).distinct().join(self.own, "sid"), "asked")
         n = asked.count()
         wanted = F.broadcast(asked) if n * ASKED_WIDTH <= BROADCAST_BYTES else asked
-        texts = self.texts.join(wanted, "at").dropDuplicates(["sid"])
-        held = Stored(texts.select("sid", F.pandas_udf(_sets, "array<long>")(F.col("text").cast("binary")).alias("s")), "sets")
+        made = self.texts.join(wanted, "at").select("sid", F.pandas_udf(_sets, "array<long>")(F.col("text").cast("binary")).alias("s"))
+        held = Stored(made.dropDuplicates(["sid"]), "sets")  # after the sets: few coalesced tasks would make them in large batches
         sets = held.df
         both = pairs.join(sets.select(F.col("sid").alias("a"), F.col("s").alias("sa")), "a").join(sets.select(F.col("sid").alias("b"), F.col("s").alias("sb")), "b")
         shared = F.size(F.array_intersect("sa", "sb"))
