@@ -218,16 +218,26 @@ def sampled_levels(coords: DataFrame, t: int) -> DataFrame:
     return nth.where(F.pmod("nth", F.lit(t)) == 0)
 
 
+def walk_level(found: DataFrame, coords: DataFrame, t: int) -> DataFrame:
+    """found: place (of a sampled entry in the level array, or null), high (place of its level's last entry), pre, and
+    columns that tell rows apart. Adds steps: the entries behind the sampled one at or before pre, fewer than t. Only the
+    places that can hold them are looked up, each by an equi-join on a place that one element has."""
+    tries = F.sequence(F.lit(0).cast("long"), F.least(F.lit(t - 1).cast("long"), F.col("high") - F.col("place")))
+    asked = found.withColumn("__on", F.explode_outer(F.when(F.col("place").isNotNull(), tries))).withColumn("__at", F.col("place") + F.col("__on"))
+    near = coords.select(F.col("lvl_pos").alias("__at"), F.col("pre").alias("__pre"))
+    met = asked.join(near, "__at", "left").groupBy(*found.columns).agg(F.count_if(F.col("__pre") <= F.col("pre")).alias("__met"))
+    return met.select(*found.columns, F.greatest(F.col("__met") - 1, F.lit(0)).alias("steps"))
+
+
 def rho_inverse_sampled(coords: DataFrame, probes: DataFrame, t: int) -> DataFrame:
-    """probes: i. Adds nth (place in its level, from 0) and steps: from the element backwards along its level to the
-    nearest sampled one, fewer than t steps."""
+    """probes: i. Adds nth (place in its level, from 0) and steps: along its level from the nearest sampled element
+    before it, fewer than t steps."""
     n = coords.count()
-    sample = sampled_levels(coords, t).withColumn("mark", F.struct(F.col("nth").alias("s"), F.col("pre").alias("sp")))
+    ends = level_directory(coords).select("comp", "depth", "low", "high")
     own = probes.join(coords.select("i", "comp", "depth", "pre"), "i")
-    found = prefix.last_before(own, sample, ["comp", "depth"], "pre", "mark", n, "m").select("i", "comp", "depth", "pre", "m.s", "m.sp")
-    between = coords.select(F.col("comp").alias("c2"), F.col("depth").alias("d2"), F.col("pre").alias("p2"))
-    hops = found.join(between, (F.col("comp") == F.col("c2")) & (F.col("depth") == F.col("d2")) & (F.col("p2") > F.col("sp")) & (F.col("p2") <= F.col("pre")), "left")
-    return hops.groupBy("i", "s").agg(F.count("p2").alias("steps")).select("i", (F.col("s") + F.col("steps")).alias("nth"), "steps")
+    found = prefix.last_before(own, sampled_levels(coords, t), ["comp", "depth"], "pre", "nth", n, "s").join(ends, ["comp", "depth"])
+    walked = walk_level(found.select("i", "s", "pre", (F.col("low") + F.col("s")).alias("place"), "high"), coords, t)
+    return walked.select("i", (F.col("s") + F.col("steps")).alias("nth"), "steps")
 
 
 def rho_inverse_hashed(coords: DataFrame, probes: DataFrame) -> DataFrame:
@@ -239,9 +249,11 @@ def rho_inverse_hashed(coords: DataFrame, probes: DataFrame) -> DataFrame:
 
 
 def rho_sampled(coords: DataFrame, places: DataFrame, t: int) -> DataFrame:
-    """places: qid, comp, depth, nth. Adds i and steps: the element at a place of a level, from the sample before it."""
+    """places: qid, comp, depth, nth. Adds i and steps: the element at a place of a level, from the sample before it.
+    Places that a level lacks give no rows."""
     n = coords.count()
-    sample = sampled_levels(coords, t).withColumn("mark", F.struct("nth", "pre"))
-    found = prefix.last_before(places, sample, ["comp", "depth"], "nth", "mark", n, "m").withColumn("steps", F.col("nth") - F.col("m.nth"))
-    nth = prefix.before(coords.select("comp", "depth", "pre", "i"), ["comp", "depth"], "pre", F.lit(1), n, "nth")
-    return found.drop("m").join(nth.select("comp", "depth", "nth", "i"), ["comp", "depth", "nth"])
+    ends = level_directory(coords).select("comp", "depth", "low", "high")
+    sample = sampled_levels(coords, t).withColumn("mark", F.col("nth"))
+    found = prefix.last_before(places, sample, ["comp", "depth"], "nth", "mark", n, "m").join(ends, ["comp", "depth"])
+    asked = found.withColumn("lvl_pos", F.col("low") + F.col("nth")).where("lvl_pos <= high").withColumn("steps", F.col("nth") - F.col("m"))
+    return asked.join(coords.select("lvl_pos", "i"), "lvl_pos").select(*places.columns, "i", "steps")

@@ -31,13 +31,12 @@ def point_ranges(coords: DataFrame, queries: DataFrame, rho: str = "stored", t:
     rows = queries.select("qid", "i", F.col("k").cast("long").alias("k")).join(own, "i").withColumn("depth", F.col("depth") + F.col("k")).drop("k")
     levels = store(layout.level_directory(coords), "levels")
     points = coords.select("comp", "depth", "pre", "lvl_pos")
-    lows = levels.select("comp", "depth", "low")
-    rows = rows.join(lows, ["comp", "depth"], "left")
+    rows = rows.join(levels.select("comp", "depth", "low"), ["comp", "depth"], "left")
     # the last node of the level at or before the subtree's end, and the last before its start
     ends = rows.select("qid", "comp", "depth", F.col("pre_end").alias("pre"))
     starts = rows.select("qid", "comp", "depth", (F.col("pre") - 1).alias("pre"))
     both = starts.withColumn("side", F.lit(0)).unionByName(ends.withColumn("side", F.lit(1)))
-    both = store(_place(coords, both, points, lows, n, rho, t), "places")
+    both = store(_place(coords, both, points, levels, n, rho, t), "places")
     side = lambda s: both.where(F.col("side") == s).select("qid", F.col("at").alias(f"at{s}"), F.col("steps").alias(f"steps{s}"))
     rows = rows.join(side(0), "qid").join(side(1), "qid")
     groups = levels.groupBy("comp", "residue").agg(F.min("low").alias("group_low"), F.max("depth").alias("deepest"))
@@ -52,7 +51,7 @@ def point_ranges(coords: DataFrame, queries: DataFrame, rho: str = "stored", t:
     return rows.select("qid", lo.cast("long").alias("lo"), hi.cast("long").alias("hi"), (F.coalesce("steps0", F.lit(0)) + F.coalesce("steps1", F.lit(0))).alias("steps"))
 
 
-def _place(coords, asked: DataFrame, points: DataFrame, lows: DataFrame, n: int, rho: str, t: int) -> DataFrame:
+def _place(coords: DataFrame, asked: DataFrame, points: DataFrame, levels: DataFrame, n: int, rho: str, t: int) -> DataFrame:
     """Adds at, the level-array place of the last node of (comp, depth) at or before pre, and the level steps used."""
     if rho == "stored":
         return prefix.last_before(asked, points, ["comp", "depth"], "pre", "lvl_pos", n, "at").withColumn("steps", F.lit(0))
@@ -64,12 +63,10 @@ def _place(coords, asked: DataFrame, points: DataFrame, lows: DataFrame, n: int,
         return joined.select(*asked.columns, "at", F.lit(0).alias("steps"))
     if rho != "sampled":
         raise ValueError(f"rho must be one of {RHO}")
-    sample = layout.sampled_levels(coords, t).withColumn("mark", F.struct("nth", F.col("pre").alias("sp")))
-    found = prefix.last_before(asked, sample, ["comp", "depth"], "pre", "mark", n, "m").select(*asked.columns, "m.nth", "m.sp")
-    near = points.select(F.col("comp").alias("pc"), F.col("depth").alias("pd"), F.col("pre").alias("pp"))
-    walked = found.join(near, (F.col("comp") == F.col("pc")) & (F.col("depth") == F.col("pd")) & (F.col("pp") > F.col("sp")) & (F.col("pp") <= F.col("pre")), "left")
-    walked = walked.groupBy(*asked.columns, "nth").agg(F.count("pp").alias("steps"))
-    return walked.join(lows, ["comp", "depth"], "left").select(*asked.columns, (F.col("low") + F.col("nth") + F.col("steps")).alias("at"), "steps")
+    found = prefix.last_before(asked, layout.sampled_levels(coords, t), ["comp", "depth"], "pre", "nth", n, "nth")
+    found = found.join(levels.select("comp", "depth", "low", "high"), ["comp", "depth"], "left")
+    walked = layout.walk_level(found.select(*asked.columns, (F.col("low") + F.col("nth")).alias("place"), "high"), coords, t)
+    return walked.select(*asked.columns, (F.col("place") + F.col("steps")).alias("at"), "steps")
 
 
 class LevelArray:

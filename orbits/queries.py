@@ -236,6 +236,12 @@ for _k, _name, _key in (
 for _key in ("count", "report"):
     add(f"negpt_{_key}_unlabelled", _point("customer_hop", _key, labels=None), oracles.path("customer_hop", "point", _key, wl.POINT, identity=True))
 add("negpt_sampled_t4", lambda s, d: negative.LevelArray.answer((x := index(s, d, "order_hop")).level_array, batch(x, wl.POINT, 5), Min(), "sampled", 4), oracles.path("order_hop", "point", "min", wl.POINT))
+_NTHS = oracles.preorder("part_hop") + ", ls AS (SELECT i, comp, depth, row_number() OVER (PARTITION BY comp, depth ORDER BY pre) - 1 AS nth FROM pre)"
+add("rho_inverse_sampled", lambda s, d: layout.rho_inverse_sampled(c := index(s, d, "part_hop").coords, c.select("i"), 4), _NTHS + " SELECT i, nth, nth % 4 AS steps FROM ls")
+add("rho_inverse_hashed", lambda s, d: layout.rho_inverse_hashed(c := index(s, d, "part_hop").coords, c.select("i")), _NTHS + " SELECT i, nth FROM ls")
+add("rho_sampled", lambda s, d: _rho_sampled(index(s, d, "part_hop").coords), _NTHS + " SELECT comp, depth, nth, i, nth % 4 AS steps FROM ls")
+_UNDER = "(SELECT count(*) FROM pre p WHERE p.comp = t.comp AND p.depth = t.d AND p.pre "
+add("negpt_steps_histogram", lambda s, d: negative.point_ranges((x := index(s, d, "part_hop")).coords, batch(x, wl.POINT, 50), "sampled", 4).groupBy("steps").count(), oracles.preorder("part_hop") + f", q AS ({wl.POINT.format(sigma=50)}), t AS (SELECT qid, pre.comp, pre.depth + q.k AS d, pre.pre, pre.pre + below.size - 1 AS pre_end FROM q JOIN pre ON pre.i = q.i JOIN below ON below.i = q.i), s AS (SELECT {_UNDER} < t.pre) AS a, {_UNDER} <= t.pre_end) AS b FROM t) SELECT CAST(greatest(a - 1, 0) % 4 + greatest(b - 1, 0) % 4 AS BIGINT) AS steps, count(*) AS count FROM s GROUP BY ALL")
 add("negpt_hashed", _point("order_hop", "min", rho="hashed"), oracles.path("order_hop", "point", "min", wl.POINT))
 _LONG = "SELECT i AS qid, i, 3 * CAST(49 AS BIGINT) + 1 + i % 5 AS k FROM fn"
 add("negpt_cycle_long_k", _point("customer_hop", "size", text=_LONG), oracles.path("customer_hop", "point", "size", _LONG))
@@ -309,6 +315,11 @@ add("mismatches_pos_min", lambda s, d: costs.mismatches(QUERIES["pos_min"](s, d)
 add("mismatches_neg_count", lambda s, d: costs.mismatches(QUERIES["neg_count"](s, d), (x := index(s, d, "order_hop")).negative(batch(x, wl.NEGATIVE, 5), Count(), "iterate")), "SELECT CAST(0 AS BIGINT) AS differing")
 
 
+def _rho_sampled(coords: DataFrame) -> DataFrame:
+    """Every place of every level."""
+    return layout.rho_sampled(coords, layout.sampled_levels(coords, 1).select("comp", "depth", "nth"), 4)
+
+
 def _steps_histogram(s, d) -> DataFrame:
     """Steps of sampled inverses for several t: never over t."""
     ring = WORKLOADS["user_ring"].frame(s, d)

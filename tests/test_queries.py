@@ -11,7 +11,7 @@ from orbits.sources.workloads import TABLES
 SF = "/root/testdata/sf0.001"
 CHOSEN = (
     "fn_sim_states fn_page_ring coords_preorder coords_subtree_size level_sizes cut_tree bit_rank perm_inverse_sampled lca_pairs leftmost_leaf arr_majority grid_select grid_dominance tree_cover "
-    "pos_min pos_count_extraction pos_select_unrolled pos_huge_k negpt_majority negpt_cycle_long_k neg_select neg_wide_window nav_meeting_labelled nav_same_time nav_next_labelled_parts nav_nth_labelled_range "
+    "pos_min pos_count_extraction pos_select_unrolled pos_huge_k negpt_majority negpt_sampled_t4 negpt_steps_histogram rho_inverse_sampled rho_inverse_hashed rho_sampled negpt_cycle_long_k neg_select neg_wide_window nav_meeting_labelled nav_same_time nav_next_labelled_parts nav_nth_labelled_range "
     "nav_prev_labelled extract_forest pre_rank_labelled base_all_answers scan_csv source_generator join_interval join_asof agg_cube_shape udtf_walk sql_recursive_walk alg_power stream_tumbling stream_transitions stream_stream_join"
 ).split()
 
