@@ -18,3 +18,10 @@ def test_lateral_order_is_the_windows_own(spark, tmp_path):
     assert sorted(map(tuple, found.collect())) == sorted(want)
     plan = found._jdf.queryExecution().executedPlan().toString()
     assert "row_number() windowspecdefinition(o_custkey" in plan and "o_totalprice" in plan.split("row_number() windowspecdefinition(o_custkey")[1].split("specifiedwindowframe")[0]
+
+
+def test_types_that_cancel_out(spark, tmp_path):
+    rows = [(1, "a"), (1, "b"), (1, "c"), (1, "d"), (2, "a"), (2, None), (2, None), (3, "b")]
+    spark.createDataFrame(rows, "user_id long, event_type string").coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
+    found = QUERIES["udaf_misra_gries"](spark, str(tmp_path))
+    assert sorted(map(tuple, found.collect()), key=repr) == [(2, "a"), (2, None), (3, "b")]
