@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from orbits import surface  # noqa: F401  registers its queries
+from orbits.functions import udf
 from orbits.queries import QUERIES
 
 
@@ -25,3 +26,19 @@ def test_types_that_cancel_out(spark, tmp_path):
     spark.createDataFrame(rows, "user_id long, event_type string").coalesce(1).write.parquet(f"{tmp_path}/events.parquet")
     found = QUERIES["udaf_misra_gries"](spark, str(tmp_path))
     assert sorted(map(tuple, found.collect()), key=repr) == [(2, "a"), (2, None), (3, "b")]
+
+
+def test_walks_of_functions_too_large_to_broadcast(spark, monkeypatch):
+    n = 500
+    f = {i: (37 * i * i + 11) % n + 1 if i % 3 else 7 for i in range(1, n + 1)}  # a third goes to one element
+    fn = spark.createDataFrame(list(f.items()), "i long, f long")
+    rows = fn.selectExpr("i", "i % 10 AS k")
+    want = []
+    for i in f:
+        x = i
+        for _ in range(i % 10):
+            x = f[x]
+        want.append((i, x))
+    held = sorted(map(tuple, udf.walks(spark, fn, rows).collect()))
+    monkeypatch.setattr(udf, "MOST_ROWS", 100)
+    assert held == sorted(want) == sorted(map(tuple, udf.walks(spark, fn, rows, 64).collect()))
