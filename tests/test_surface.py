@@ -2,9 +2,13 @@
 
 from __future__ import annotations
 
+import duckdb
+import pytest
+
 from orbits import surface  # noqa: F401  registers its queries
 from orbits.functions import udf
-from orbits.queries import QUERIES
+from orbits.queries import QUERIES, SQL
+from orbits.sources.workloads import TABLES
 
 
 def test_lateral_order_is_the_windows_own(spark, tmp_path):
@@ -42,3 +46,16 @@ def test_walks_of_functions_too_large_to_broadcast(spark, monkeypatch):
     held = sorted(map(tuple, udf.walks(spark, fn, rows).collect()))
     monkeypatch.setattr(udf, "MOST_ROWS", 100)
     assert held == sorted(want) == sorted(map(tuple, udf.walks(spark, fn, rows, 64).collect()))
+
+
+@pytest.mark.parametrize("name", ["inverse_ackermann_table", "source_generator", "source_range", "workload_names"])
+def test_reads_a_given_table(name, spark):
+    sf = "/root/testdata/sf0.001"
+    found = QUERIES[name](spark, sf)
+    assert found.inputFiles()
+    con = duckdb.connect()
+    for t in TABLES:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('{sf}/{t}.parquet')")
+    want = con.execute(SQL[name])
+    at = [found.columns.index(d[0]) for d in want.description]
+    assert sorted(tuple(r[k] for k in at) for r in found.collect()) == sorted(want.fetchall())
