@@ -59,3 +59,12 @@ def test_reads_a_given_table(name, spark):
     want = con.execute(SQL[name])
     at = [found.columns.index(d[0]) for d in want.description]
     assert sorted(tuple(r[k] for k in at) for r in found.collect()) == sorted(want.fetchall())
+
+
+def test_subtrees_are_counted_without_comparing_all_pairs(spark):
+    found = QUERIES["filter_subtree"](spark, "/root/testdata/sf0.001")
+    assert "NestedLoop" not in found._jdf.queryExecution().executedPlan().toString()
+    con = duckdb.connect()
+    for t in ("part", "lineitem"):
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('/root/testdata/sf0.001/{t}.parquet')")
+    assert sorted((r["top"], r["size"]) for r in found.collect()) == sorted(con.execute(SQL["filter_subtree"]).fetchall())
