@@ -68,3 +68,8 @@ def test_subtrees_are_counted_without_comparing_all_pairs(spark):
     for t in ("part", "lineitem"):
         con.execute(f"CREATE VIEW {t} AS SELECT * FROM read_parquet('/root/testdata/sf0.001/{t}.parquet')")
     assert sorted((r["top"], r["size"]) for r in found.collect()) == sorted(con.execute(SQL["filter_subtree"]).fetchall())
+
+
+def test_paths_between_nodes_are_stored_before_they_are_summarised(spark):
+    plan = QUERIES["tree_path_count"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("FileScan") < 10
