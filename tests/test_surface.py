@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import duckdb
+import numpy as np
 import pytest
 
 from orbits import surface  # noqa: F401  registers its queries
 from orbits.functions import udf
 from orbits.queries import QUERIES, SQL
-from orbits.sources.workloads import TABLES
+from orbits.sources.workloads import TABLES, vector_nn
 
 
 def test_lateral_order_is_the_windows_own(spark, tmp_path):
@@ -73,3 +74,21 @@ def test_subtrees_are_counted_without_comparing_all_pairs(spark):
 def test_paths_between_nodes_are_stored_before_they_are_summarised(spark):
     plan = QUERIES["tree_path_count"](spark, "/root/testdata/sf0.001")._jdf.queryExecution().executedPlan().toString()
     assert plan.count("FileScan") < 10
+
+
+def test_nearest_others_in_blocks(spark, tmp_path):
+    rng = np.random.default_rng(5)
+    kinds = rng.normal(size=(60, 8)).astype(np.float32)
+    rows = [(3 * k, kinds[k * k % 60].tolist(), k % 4) for k in range(150)]  # copies of most
+    rows += [(1000, (2 * kinds[1]).tolist(), 0), (1001, (-kinds[59]).tolist(), 1)]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int").repartition(3).write.parquet(f"{tmp_path}/embeddings.parquet")
+    units = []
+    for _, v, _ in rows:
+        norm = sum(float(x) * float(x) for x in v) ** 0.5
+        units.append([float(x) / norm for x in v])
+    want = []
+    for i, u in enumerate(units):
+        near = [(-sum(x * y for x, y in zip(u, v)), j + 1) for j, v in enumerate(units) if j != i]
+        want.append((i + 1, min(near)[1], rows[i][2] + 1))
+    for block in (1 << 15, 47):
+        assert sorted(map(tuple, vector_nn(spark, str(tmp_path), block).collect())) == want
