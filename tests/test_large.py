@@ -10,8 +10,13 @@ import pytest
 from pyspark.sql import functions as F
 
 from orbits.operators import arrays, shares
+from orbits.operators.grids import Grid
 from orbits.plans import prefix
-from orbits.storage import store
+from orbits.storage import shared_dir, store
+
+
+def folders(spark, name):
+    return set(glob.glob(f"{shared_dir(spark).removeprefix('file://')}/orbits-{name}-*"))
 
 
 def table(spark, labels):
@@ -54,3 +59,16 @@ def test_shuffle_files_go_with_the_write(spark):
     before = files()
     store(spark.range(1000).groupBy((F.col("id") % 7).alias("k")).count(), "swept")
     assert files() <= before
+
+
+def test_rectangles_come_without_a_chain_of_joins(spark):
+    points = spark.createDataFrame([(p, p * 7 % 53, p, p % 5) for p in range(1, 101)], "pos long, value long, i long, label long")
+    grid = Grid(points, 52)
+    boxes = spark.createDataFrame([(1, 3, 70, 10, 40), (2, 1, 100, 0, 52), (3, 50, 49, 0, 9)], "qid long, p1 long, p2 long, v1 long, v2 long")
+    before = folders(spark, "boxes")
+    found = grid.ranges(boxes)
+    plan = found._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and folders(spark, "boxes") == before
+    met = arrays.elements(store(grid.payload, "payload"), found)
+    want = [(q, p, p % 5) for q, a, b, c, d in ((1, 3, 70, 10, 40), (2, 1, 100, 0, 52)) for p in range(a, b + 1) if c <= p * 7 % 53 <= d]
+    assert sorted(map(tuple, met.collect())) == sorted(want)
