@@ -9,8 +9,9 @@ from collections import Counter
 import pytest
 from pyspark.sql import functions as F
 
-from orbits.operators import arrays, shares
+from orbits.operators import arrays, baselines, shares
 from orbits.operators.grids import Grid
+from orbits.operators.summaries import Count
 from orbits.plans import prefix
 from orbits.storage import shared_dir, store
 
@@ -49,6 +50,23 @@ def test_majorities_of_several_stretches_beside_one(spark):
     assert sorted(map(tuple, arrays.Wavelet(table(spark, labels), 37).majorities(rows).collect())) == sorted(want)
 
 
+def test_levels_walked_back_go(spark, monkeypatch):
+    monkeypatch.setattr(baselines, "SLICE", 20)
+    n = 60
+    f = {i: i * i % n // 2 + 1 for i in range(1, n + 1)}
+    fn = spark.createDataFrame([(i, x, i % 3) for i, x in f.items()], "i long, f long, label long")
+    queries = fn.selectExpr("i AS qid", "i", "1 + i % 3 AS k1", "1 + i % 3 + i % 20 AS k2", "1L AS l1", "2L AS l2")
+    before = folders(spark, "back") | folders(spark, "met")
+    got = {r["qid"]: r["cnt"] for r in baselines.iterate_back(fn, queries, Count()).collect()}
+    assert folders(spark, "back") | folders(spark, "met") == before
+    for i in f:
+        now, met = {i}, set()
+        for k in range(1, 1 + i % 3 + i % 20 + 1):
+            now = {x for x in f if f[x] in now}
+            met |= now if k > i % 3 else set()
+        assert got[i] == sum(x % 3 in (1, 2) for x in met)
+
+
 def test_shuffle_files_go_with_the_write(spark):
     root = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
     spots = [d.getPath() for d in root.localDirs()]
