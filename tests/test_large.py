@@ -3,8 +3,10 @@
 from __future__ import annotations
 
 import glob
+import os
 import random
 from collections import Counter
+from urllib.parse import unquote, urlparse
 
 import pytest
 from pyspark.sql import functions as F
@@ -50,6 +52,27 @@ def test_majorities_of_several_stretches_beside_one(spark):
     assert sorted(map(tuple, arrays.Wavelet(table(spark, labels), 37).majorities(rows).collect())) == sorted(want)
 
 
+@pytest.mark.parametrize("all_", [4, 0])
+def test_long_ties_are_opened_where_they_are_few_in_all(spark, monkeypatch, all_):
+    monkeypatch.setattr(arrays, "TIES", 16)
+    monkeypatch.setattr(arrays, "OPENED_ALL", all_)
+    n = 400
+    r = random.Random(3)
+    ids = list(range(1, n + 1))
+    r.shuffle(ids)
+    rows = [(p, i, 1 if p % 9 else 2) for p, i in enumerate(ids, 1)]
+    matrix = arrays.Wavelet(spark.createDataFrame(rows, "pos long, i long, label long"), 2)
+    asked = [(1, 1, 300, 120), (2, 100, 400, 3), (3, 5, 9, 2), (3, 50, 150, 2)]
+    q = spark.createDataFrame(asked, "qid long, lo long, hi long, r long")
+    held = {k: [(x, i) for p, i, x in rows for a, lo, hi, _ in asked if a == k and lo <= p <= hi] for k in (1, 2, 3)}
+    places = {k: v for k, _, _, v in asked}
+    want = [(k, *sorted(held[k])[places[k] - 1][::-1]) for k in held]
+    assert sorted(map(tuple, matrix.select_elements(q).collect())) == want
+    tops = [(k, nth, i, x) for k in held for nth, (x, i) in enumerate(sorted(held[k], key=lambda v: (-v[0], v[1]))[: places[k]], 1)]
+    assert sorted(map(tuple, matrix.top_r(q).collect())) == tops
+    assert (matrix._ties is None) == (all_ > 0)
+
+
 def test_levels_walked_back_go(spark, monkeypatch):
     monkeypatch.setattr(baselines, "SLICE", 20)
     n = 60
@@ -90,3 +113,12 @@ def test_rectangles_come_without_a_chain_of_joins(spark):
     met = arrays.elements(store(grid.payload, "payload"), found)
     want = [(q, p, p % 5) for q, a, b, c, d in ((1, 3, 70, 10, 40), (2, 1, 100, 0, 52)) for p in range(a, b + 1) if c <= p * 7 % 53 <= d]
     assert sorted(map(tuple, met.collect())) == sorted(want)
+
+
+def test_numbers_are_packed(spark):
+    n = 50_000
+    rows = spark.range(n).select("id", (F.col("id") % 3).alias("k"), F.struct((n - F.col("id")).alias("a"), F.lit(None).cast("int").alias("b")).alias("s"), (F.col("id") % 2 == 0).alias("even"), F.array("id").alias("list"), (F.col("id") / 7).alias("x"))
+    held = store(rows.coalesce(1), "packed")
+    assert sorted(map(tuple, held.collect())) == sorted(map(tuple, rows.collect()))
+    plain = store(spark.range(n).coalesce(1), "ids")
+    assert sum(os.path.getsize(unquote(urlparse(f).path)) for f in plain.inputFiles()) < n
