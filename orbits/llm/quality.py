@@ -146,8 +146,9 @@ def learn(docs: DataFrame, labels: DataFrame, limit: int = TRAINING_ROWS) -> Mod
     chosen = known.orderBy(F.xxhash64("doc_id"), "label").limit(limit)
     vector = F.pandas_udf(_vectors, "array<float>")
     rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").groupBy("doc_id", "label").agg(F.min_by("text", digest(F.col("text"))).alias("text"))  # of rows with one id, one text
-    got = sorted(rows.select(vector("text").alias("x"), "label", "doc_id").collect(), key=lambda r: (r["doc_id"], r["label"]))  # bounded by limit; sorted, so reruns agree
-    return fit(np.array([r["x"] for r in got]), np.array([r["label"] for r in got]))
+    # bounded by limit; as columns, since rows of Python numbers take ten times the memory; sorted, so reruns agree
+    got = rows.select(vector("text").alias("x"), "label", "doc_id").toArrow().sort_by([("doc_id", "ascending"), ("label", "ascending")])
+    return fit(got["x"].combine_chunks().flatten().to_numpy(zero_copy_only=False).astype(float), got["label"].to_numpy())
 
 
 def classify(docs: DataFrame, labels: DataFrame, model: Model | None = None) -> DataFrame:

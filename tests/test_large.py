@@ -11,6 +11,7 @@ from urllib.parse import unquote, urlparse
 import pytest
 from pyspark.sql import functions as F
 
+from orbits.llm import quality
 from orbits.operators import arrays, baselines, shares
 from orbits.operators.grids import Grid
 from orbits.operators.summaries import Count
@@ -122,3 +123,12 @@ def test_numbers_are_packed(spark):
     assert sorted(map(tuple, held.collect())) == sorted(map(tuple, rows.collect()))
     plain = store(spark.range(n).coalesce(1), "ids")
     assert sum(os.path.getsize(unquote(urlparse(f).path)) for f in plain.inputFiles()) < n
+
+
+@pytest.mark.parametrize("rows", [40, 0])
+def test_training_rows_come_as_columns(spark, monkeypatch, rows):
+    docs = spark.range(rows).selectExpr("id AS doc_id", "repeat(concat('word ', id, ' '), 5) AS text")
+    labels = docs.selectExpr("doc_id", "CAST(doc_id % 2 AS INT) AS quality")
+    monkeypatch.setattr(type(docs), "collect", lambda *_: pytest.fail("rows of Python numbers"))
+    model = quality.learn(docs, labels)
+    assert model.weight.shape == (quality.FEATURES,) and model.weight.any() == (rows > 0)
