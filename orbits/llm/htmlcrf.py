@@ -428,6 +428,10 @@ def labelled_pages(count: int = TRAINING_PAGES, seed: int = 11) -> list[tuple[li
             found = blocks(writer.prose(1, 8))
         if found:
             out.append((page_features(found), [b.node is None or KEPT in b.node.attrs for b in found]))
+    writer = Writer(seed + 1)
+    for k in range(count // 24):  # a few words are a page, too, where no tag says that they are anything else
+        found = blocks(writer.words(1, 8) if k % 2 else writer.sentence(1, 8))
+        out.append((page_features(found), [True] * len(found)))
     return out
 
 

@@ -426,6 +426,14 @@ def test_pages_of_odd_shape():
     assert time.time() - began < 10
 
 
+def test_short_pages_without_tags():
+    """A few words without any tag are the page's text; links in a menu stay out however short the page is."""
+    field = htmlcrf.trained()
+    for text in ("plain < text", "plain text", "hi", "A few words."):
+        assert field.extract(text) == text
+    assert field.extract("<nav><a href=/>Home</a></nav>") == ""
+
+
 def test_viterbi_is_the_best_path():
     from itertools import product
 
