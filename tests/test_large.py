@@ -11,6 +11,7 @@ from urllib.parse import unquote, urlparse
 import pytest
 from pyspark.sql import functions as F
 
+from orbits.functions import costs
 from orbits.llm import quality
 from orbits.operators import arrays, baselines, shares
 from orbits.operators.grids import Grid
@@ -91,6 +92,60 @@ def test_levels_walked_back_go(spark, monkeypatch):
         assert got[i] == sum(x % 3 in (1, 2) for x in met)
 
 
+def test_walked_back_hits_alone_are_kept_and_count_once(spark, monkeypatch):
+    kept = []
+
+    class Seen(baselines.Stored):
+        def __init__(self, df, name="part", *more):
+            super().__init__(df, name, *more)
+            if name == "met":
+                kept.append(self.df.count())
+
+    monkeypatch.setattr(baselines, "Stored", Seen)
+    f = {1: 2, 2: 3, 3: 1, 4: 3, 5: 4, 6: 4, 7: 7, 8: 7}
+    fn = spark.createDataFrame([(i, x, i % 4) for i, x in f.items()], "i long, f long, label long")
+    asked = [(i, i, 1, 11, 1 + i % 2, 2) for i in f] + [(3, 3, 2, 9, 2, 2), (20, 6, 1, 4, 0, 3), (21, 1, 3, 3, 0, 0)]  # query 3 comes twice, 6 has nothing before it
+    want = {}
+    for q, i, k1, k2, l1, l2 in asked:
+        now, met = {i}, set()
+        for k in range(1, k2 + 1):
+            now = {x for x in f if f[x] in now}
+            met |= now if k >= k1 else set()
+        want.setdefault(q, set()).update(x for x in met if l1 <= x % 4 <= l2)
+    queries = spark.createDataFrame(asked, "qid long, i long, k1 long, k2 long, l1 long, l2 long")
+    got = baselines.iterate_back(fn, queries, Count()).collect()
+    assert sorted(map(tuple, got)) == sorted((q, len(want[q])) for q, *_ in asked)
+    once = spark.createDataFrame([(i, i, 1, 1, 2, 2) for i in f], queries.schema)
+    kept.clear()
+    baselines.iterate_back(fn, once, Count()).collect()
+    assert sum(kept) == sum(i % 4 == 2 for i in f)
+
+
+@pytest.mark.parametrize("n", [1, 63, 64, 300])
+def test_few_labels_are_counted_without_a_wavelet_matrix(spark, monkeypatch, n):
+    r = random.Random(n)
+    labels = [r.choice([0, 1, 1, 5, None]) for _ in range(n)]
+    asked = [(r.randint(0, 20), lo, r.randint(lo - 1, n), *r.choice([(0, 0), (1, 4), (3, 2), (1, 9), (5, 5), (-2, 7), (0, None)])) for lo in (r.randint(1, n) for _ in range(60))]
+    queries = spark.createDataFrame(asked, "qid long, lo long, hi long, l1 long, l2 long")
+    monkeypatch.setattr(prefix, "LEAST_BLOCK", 8)
+    monkeypatch.setattr(arrays, "Wavelet", lambda *_: pytest.fail("a matrix is made to count few labels"))
+    want = Counter()
+    for q, lo, hi, l1, l2 in asked:
+        want[q] += sum(None not in (x, l2) and l1 <= x <= l2 for x in labels[lo - 1 : hi])
+    whole = spark.createDataFrame([(p, p, x) for p, x in enumerate(labels, 1)], "pos long, i long, label long")
+    got = {q: c for q, c in arrays.ArrayIndex(whole, 5).count(queries).collect()}
+    assert {q: got.get(q, 0) for q in want} == dict(want)
+
+
+def test_mismatches_read_each_table_once(spark):
+    a = store(spark.createDataFrame([(1, None), (1, None), (2, 5), (3, 4)], "qid long, cnt long"), "a")
+    b = store(spark.createDataFrame([(None, 1), (5, 2), (5, 2), (7, 9)], "cnt long, qid long"), "b")
+    found = costs.mismatches(a, b)
+    assert found.collect() == [(4,)] and found.dtypes == [("differing", "bigint")]
+    assert costs.mismatches(a, a).collect() == [(0,)] == costs.mismatches(a.limit(0), b.limit(0)).collect()
+    assert found._jdf.queryExecution().executedPlan().toString().count("FileScan") == 2
+
+
 def test_shuffle_files_go_with_the_write(spark):
     root = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager()
     spots = [d.getPath() for d in root.localDirs()]
